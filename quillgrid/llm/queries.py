@@ -16,6 +16,12 @@ def vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_retrieval_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quillgrid.llm import packing
+
+    return packing.pack(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
+
+
 def op2_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quillgrid.llm import bpe
 
