@@ -5,9 +5,13 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from quillgrid.session import table
 
+#: The key of the registered pseudonym query; a real run passes a secret one.
+KEY = b"registered query"
+
 
 def vocabulary(name: str) -> str:
     """A public tokenizer file."""
@@ -34,12 +38,25 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents"))
 
 
+def op4_voronoi_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quillgrid.llm import voronoi
+
+    return voronoi.knn_join(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quillgrid.llm import wordpiece
 
     return wordpiece.token_counts(table(spark, sf_dir, "documents"), vocabulary("piece_bpe_32k.model"))
 
 
+def op6_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quillgrid.llm import pii
+
+    found = pii.pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), KEY, counts_col="found")
+    return found.select("doc_id", "text", *(F.col("found")[k].alias(f"n_{k}") for k in pii.KINDS))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and k[2].isdigit()}
 
