@@ -57,6 +57,23 @@ def op6_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "text", *(F.col("found")[k].alias(f"n_{k}") for k in pii.KINDS))
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quillgrid.llm import toxicity
+
+    docs = table(spark, sf_dir, "documents")
+    scored = toxicity.score(docs.select("doc_id", "text"), toxicity.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", F.col("toxicity.severity").alias("severity"), F.col("toxicity.p_toxic").alias("p_toxic"), F.col("toxicity.grade").alias("grade"), (F.col("toxicity.p_toxic") >= 0.5).alias("toxic"))
+
+
+def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quillgrid.llm import langid
+
+    docs = table(spark, sf_dir, "documents")
+    held = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 3 == 1, F.lit(False))
+    labelled = langid.label(docs.select("doc_id", "text"), langid.fit(docs, ~held), spans=False)
+    return labelled.select("doc_id", held.alias("held_out"), F.col("language.lang").alias("lang_pred"), F.col("language.score").alias("score"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and k[2].isdigit()}
 
