@@ -57,6 +57,12 @@ def op6_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "text", *(F.col("found")[k].alias(f"n_{k}") for k in pii.KINDS))
 
 
+def op7_chosen_path_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quillgrid.llm import chosenpath
+
+    return chosenpath.join(table(spark, sf_dir, "documents"))
+
+
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quillgrid.llm import toxicity
 
