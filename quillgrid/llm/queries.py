@@ -71,6 +71,12 @@ def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", F.col("toxicity.severity").alias("severity"), F.col("toxicity.p_toxic").alias("p_toxic"), F.col("toxicity.grade").alias("grade"), (F.col("toxicity.p_toxic") >= 0.5).alias("toxic"))
 
 
+def op9_suffix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quillgrid.llm import suffixtree
+
+    return suffixtree.score(table(spark, sf_dir, "documents"), F.crc32(F.col("doc_id").cast("string")) % 10 == 0)
+
+
 def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quillgrid.llm import langid
 
