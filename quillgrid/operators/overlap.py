@@ -22,6 +22,7 @@ class OverlapGrid:
         self.shape, self.buffer = (rows, cols), buffer
         self.d = [np.zeros((rows + 1, cols + 1)) for _ in range(4)]
         self.recent: list[tuple[Rect, float]] = []
+        self.known: dict[tuple[int, int, int, int], float] = {}
         self._sum()
 
     def _sum(self) -> None:
@@ -34,7 +35,25 @@ class OverlapGrid:
         self.p3[1:] = self.c3.cumsum(0)
         self.p4[1:, 1:] = self.c4.cumsum(0).cumsum(1)
 
+    def weights(self) -> dict[tuple[int, int, int, int], float]:
+        """Logged rectangles with their weights: what is flushed to disk."""
+        return self.known
+
+    def scale(self, factor: float) -> None:
+        """Counters are linear in the queries' weights."""
+        for d in self.d:
+            d *= factor
+        self.known = {k: w * factor for k, w in self.known.items()} if factor else {}
+
+    def take(self, other: OverlapGrid) -> None:
+        for d, e in zip(self.d, other.d, strict=True):
+            d += e
+        for k, w in other.known.items():
+            self.known[k] = self.known.get(k, 0.0) + w
+
     def _write(self, q: Rect, w: float) -> None:
+        key = (q.r0, q.r1, q.c0, q.c1)
+        self.known[key] = self.known.get(key, 0.0) + w
         d1, d2, d3, d4 = self.d
         for r, c, s in ((q.r0, q.c0, w), (q.r1 + 1, q.c0, -w), (q.r0, q.c1 + 1, -w), (q.r1 + 1, q.c1 + 1, w)):
             d1[r, c] += s
@@ -90,14 +109,13 @@ class FadingOverlap:
     def tick(self) -> None:
         self.new.settle()
         self.old.settle()
-        for o, n in zip(self.old.d, self.new.d, strict=True):
-            if self.order == "decay_then_add":
-                o /= self.c
-                o += n
-            else:
-                o += n
-                o /= self.c
-            n[:] = 0
+        if self.order == "decay_then_add":
+            self.old.scale(1 / self.c)
+            self.old.take(self.new)
+        else:
+            self.old.take(self.new)
+            self.old.scale(1 / self.c)
+        self.new.scale(0.0)
         self.old._sum()
         self.new._sum()
 
