@@ -26,6 +26,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -36,46 +37,75 @@ from quillgrid.session import materialize, ship
 BLOCK = 16
 
 
+#: How the tokenizer's file splits normalised text into pieces (a fixed value).
+PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+
+
 class ChunkedTokenizer:
-    """Ids by the tokenizers library; memory: ids of chunks between white space seen lately.
+    """Ids by the tokenizers library, each piece encoded once and kept.
 
-    For a tokenizer that drops white space and whose pieces don't cross it. Texts with rare white
-    space or control characters go to the library whole.
+    For a tokenizer that drops white space, writes small letters and marks a piece's last token.
+    A text falls into chunks at white space, a chunk into pieces; ``memory`` bounds what is kept
+    of both. Texts with rare white space or control characters go to the library whole, as do
+    chunks with letters beyond Latin ones or with what may be a special token.
     """
 
-    def __init__(self, path: str, memory: int = 300_000):
+    def __init__(self, path: str, memory: int = 700_000):
         from tokenizers import Tokenizer
 
         self.inner = Tokenizer.from_file(path)
         self.inner.no_truncation()
         self.inner.no_padding()
-        self.memory, self.known, self.odd = memory, {}, re.compile("[\\x00-\\x08\\x0e-\\x1f\\x7f-\\xa0\\u1680\\u2000-\\u200f\\u2028-\\u202f\\u205f\\u2060\\u3000\\ufeff]")
+        self.memory, self.chunks, self.pieces = memory, {}, {}
+        self.odd = re.compile("[\\x00-\\x08\\x0e-\\x1f\\x7f-\\xa0\\u1680\\u2000-\\u200f\\u2028-\\u202f\\u205f\\u2060\\u3000\\ufeff]")
+        self.plain = re.compile("(?:(?!<\\|)[!-~\\xa1-\\xff])+")
+        self.split = regex.compile(PIECES)
+        vocab = self.inner.get_vocab(True)
+        self.last = np.zeros(max(vocab.values()) + 1, bool)
+        self.last[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
 
     def encode(self, texts: list[str | None], end: int) -> list[np.ndarray]:
         """Ids of each text, with the end mark."""
-        known, out = self.known, []
         split = [None if self.odd.search(t or "") else (t or "").split() for t in texts]
-        new = list({w for ws in split if ws for w in ws if w not in known})
-        if len(known) + len(new) > self.memory:
-            known.clear()
-            new = list({w for ws in split if ws for w in ws})
-        for i in range(0, len(new), 1000):
-            self._learn(new[i : i + 1000])
-        tail = np.array([end], "<u4")
+        present = set().union(*(ws for ws in split if ws))
+        new = present - self.chunks.keys()
+        if len(self.chunks) + len(new) > self.memory:
+            self.chunks.clear()
+            new = present
+        self._learn(new)
+        known, tail, out = self.chunks, np.array([end], "<u4").tobytes(), []
         for t, ws in zip(texts, split, strict=True):
             if ws is None:
-                ids = np.array(self.inner.encode(t, add_special_tokens=False).ids, "<u4")
+                out.append(np.array([*self.inner.encode(t, add_special_tokens=False).ids, end], "<u4"))
             else:
-                ids = np.frombuffer(b"".join(map(known.__getitem__, ws)), "<u4")
-            out.append(np.concatenate([ids, tail]))
+                out.append(np.frombuffer(b"".join([*map(known.__getitem__, ws), tail]), "<u4"))
         return out
 
-    def _learn(self, words: list[str]) -> None:
-        got = self.inner.encode(" ".join(words), add_special_tokens=False)
-        ids = np.array(got.ids, "<u4")
-        begins = np.cumsum([0, *[len(w) + 1 for w in words]])
-        at = np.searchsorted([o[0] for o in got.offsets], begins)
-        self.known.update((w, ids[at[i] : at[i + 1]].tobytes()) for i, w in enumerate(words))
+    def _learn(self, chunks: set[str]) -> None:
+        cut = {c: self.split.findall(c.lower()) if self.plain.fullmatch(c) else None for c in chunks}
+        present = {p for ps in cut.values() if ps for p in ps}
+        new = present - self.pieces.keys()
+        if len(self.pieces) + len(new) > self.memory:
+            self.pieces.clear()
+            new = present
+        todo = list(new)
+        for i in range(0, len(todo), 1000):
+            ids = np.array(self.inner.encode_batch_fast([" ".join(todo[i : i + 1000])], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.flatnonzero(self.last[ids]) + 1
+            some = todo[i : i + 1000]
+            if len(ends) == len(some):
+                self.pieces.update((p, ids[a:b].tobytes()) for p, a, b in zip(some, [0, *ends[:-1]], ends, strict=True))
+            else:
+                self._one_by_one(some)
+        for c, ps in cut.items():
+            self.chunks[c] = self._whole(c) if ps is None else b"".join([self.pieces[p] for p in ps])
+
+    def _whole(self, text: str) -> bytes:
+        return np.array(self.inner.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _one_by_one(self, pieces: list[str]) -> None:
+        """Where a piece's end can't be told from the ids."""
+        self.pieces.update((p, self._whole(p)) for p in pieces)
 
 
 _LOADED: dict[str, ChunkedTokenizer] = {}
