@@ -32,15 +32,21 @@ class View:
     duck_sql: str
 
 
-def _hot(cast: str) -> str:
+def _hot(once: str = "{}") -> str:
+    """once: how to keep an expression from being worked out again wherever it is used (Spark: by a generator of one row)."""
+    cast = "bigint"
     terms = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", f"CAST(l_quantity AS {cast})", f"CAST(floor(l_extendedprice * 100 + 0.5) AS {cast})")
     h = " + ".join(f"CAST({m} AS {cast}) * {t}" for m, t in zip(HASH, terms, strict=True))
-    hashed = f"SELECT *, ({h}) % {PRIME} AS h FROM {{source}}"
+    hashed = f"SELECT l_orderkey, l_linenumber, l_returnflag, {once.format(f'({h}) % {PRIME}')} AS h FROM {{source}}"
     parts = ", ".join(f"(h * {m}) % {PRIME} AS r{i}" for i, m in enumerate(REHASH, 1))
-    picks = lambda at, first: "CASE " + " ".join(f"WHEN h % 100 < {s} THEN {c[at]} + {k} * (r{first} % 1001 + r{first + 1} % 1001 + r{first + 2} % 1001 - 1500)" for s, c, k in zip(SHARES, CENTRES, SCALES, strict=True))
-    x = f"{picks(0, 1)} ELSE r1 % 1000000 END"
-    y = f"{picks(1, 4)} ELSE r4 % 1000000 END"
-    return f"SELECT h AS pid, CAST({x} AS DOUBLE) AS x, CAST({y} AS DOUBLE) AS y, l_orderkey, l_linenumber, l_returnflag FROM (SELECT *, {parts} FROM ({hashed}))"
+    spot = "CASE " + " ".join(f"WHEN h % 100 < {s} THEN {i}" for i, s in enumerate(SHARES)) + " ELSE -1 END AS spot"
+    pick = lambda values: "CASE spot " + " ".join(f"WHEN {i} THEN {v}" for i, v in enumerate(values)) + " ELSE 0 END"
+    places = f"{pick(c[0] for c in CENTRES)} AS cx, {pick(c[1] for c in CENTRES)} AS cy, {pick(SCALES)} AS scale"
+    at = lambda c, a: f"CAST(CASE WHEN spot < 0 THEN r{a} % 1000000 ELSE {c} + scale * (r{a} % 1001 + r{a + 1} % 1001 + r{a + 2} % 1001 - 1500) END AS DOUBLE)"
+    inner = f"SELECT *, {places} FROM (SELECT *, {parts}, {spot} FROM ({hashed}))"
+    xs = f"SELECT h, l_orderkey, l_linenumber, l_returnflag, cy, scale, spot, r4, r5, r6, {once.format(at('cx', 1))} AS x FROM ({inner})"
+    ys = f"SELECT h, l_orderkey, l_linenumber, l_returnflag, x, {once.format(at('cy', 4))} AS y FROM ({xs})"
+    return f"SELECT h AS pid, x, y, l_orderkey, l_linenumber, l_returnflag FROM ({ys})"
 
 
 _DAY0, _DAY1 = 9131.0, 11688.0  # 1995-01-01 and 2002-01-01 as days
@@ -58,7 +64,7 @@ VIEWS = {
         "SELECT l_orderkey AS pid, l_extendedprice AS x, CAST(unix_date(CAST(l_shipdate AS date)) AS DOUBLE) AS y, l_linenumber, l_returnflag, l_quantity FROM {source}",
         "SELECT l_orderkey AS pid, l_extendedprice AS x, CAST(date_diff('day', DATE '1970-01-01', CAST(l_shipdate AS DATE)) AS DOUBLE) AS y, l_linenumber, l_returnflag, l_quantity FROM {source}",
     ),
-    "hot": View("lineitem", Space(0.0, 1_000_000.0, 0.0, 1_000_000.0), _hot("bigint"), _hot("bigint")),
+    "hot": View("lineitem", Space(0.0, 1_000_000.0, 0.0, 1_000_000.0), _hot("explode(array({}))"), _hot()),
     "orders": View(
         "orders", Space(_DAY0, _DAY1, 1000.0, 500000.0),
         "SELECT o_orderkey AS pid, CAST(unix_date(CAST(o_orderdate AS date)) AS DOUBLE) AS x, o_totalprice AS y, o_orderpriority FROM {source}",
