@@ -19,7 +19,7 @@ def full_scan_range(points: DataFrame, xlo: float, xhi: float, ylo: float, yhi:
 
 
 def full_scan_knn(points: DataFrame, space: Space, qx: float, qy: float, k: int) -> DataFrame:
-    return points.withColumn("d2", distance2(qx, qy, space)).orderBy("d2", "pid").limit(max(0, k))
+    return points.withColumn("d2", distance2(qx, qy, space)).where("d2 IS NOT NULL").orderBy("d2", "pid").limit(max(0, k))
 
 
 def static_grid(points: DataFrame, space: Space, path: str, n_parts: int) -> AdaptiveLayout:
@@ -45,7 +45,7 @@ def iterative_knn(layout: AdaptiveLayout, qx: float, qy: float, k: int) -> tuple
     leaves, rounds = set(tiling.overlapping(box)), 0
     while True:
         rounds += 1
-        answer = layout._read(sorted(leaves)).withColumn("d2", distance2(qx, qy, space)).orderBy("d2", "pid").limit(max(0, k))
+        answer = layout._read(sorted(leaves)).withColumn("d2", distance2(qx, qy, space)).where("d2 IS NOT NULL").orderBy("d2", "pid").limit(max(0, k))
         found = answer.select("d2").collect()  # k rows
         everything = len(leaves) == len(tiling.leaves)
         if everything or k < 1:

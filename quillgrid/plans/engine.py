@@ -156,13 +156,13 @@ class AdaptiveLayout:
         return rect, self.model.tiling.overlapping(rect)
 
     def knn(self, qx: float, qy: float, k: int, log: bool = True) -> DataFrame:
-        """The k nearest points with d2 (squared distance in units of the bounds' sides), ties by pid: one job."""
+        """The k nearest points with d2 (squared distance in units of the bounds' sides), ties by pid: one job. Points with a null coordinate have no distance."""
         with self.guard:
             rect, leaves = self._nearest_leaves(qx, qy, k)
             found = self._read(leaves)
             if log and rect:
                 self._log(rect)
-        return found.withColumn("d2", distance2(qx, qy, self.space)).orderBy("d2", "pid").limit(max(0, k))
+        return found.withColumn("d2", distance2(qx, qy, self.space)).where("d2 IS NOT NULL").orderBy("d2", "pid").limit(max(0, k))
 
     def knn_batch(self, queries: DataFrame, log: bool = True) -> DataFrame:
         """qid, rk (from 1), pid, d2 for queries (qid, qx, qy, k) of bounded number: one scan, one shuffle by qid after a limit in each task."""
@@ -179,7 +179,7 @@ class AdaptiveLayout:
         table = self.spark.createDataFrame(rows, "qid long, qx double, qy double, k long, r0 int, r1 int, c0 int, c1 int")
         inner = table.select("qid", "qx", "qy", "k", "c0", "c1", F.explode(F.sequence("r0", "r1")).alias("row"))
         outer = table.select("qid", "qx", "qy", "k", F.lit(-1).alias("c0"), F.lit(-1).alias("c1"), F.lit(-1).alias("row"))
-        met = points.join(F.broadcast(inner.union(outer)), "row").where("col BETWEEN c0 AND c1").withColumn("d2", distance2(F.col("qx"), F.col("qy"), self.space))
+        met = points.join(F.broadcast(inner.union(outer)), "row").where("col BETWEEN c0 AND c1").withColumn("d2", distance2(F.col("qx"), F.col("qy"), self.space)).where("d2 IS NOT NULL")
         w = Window.partitionBy("qid").orderBy("d2", "pid")
         most = max([r[3] for r in rows], default=0)
         return met.select("qid", "k", "pid", "d2").withColumn("rk", F.row_number().over(w)).where(F.col("rk") <= most).where("rk <= k").select("qid", "rk", "pid", "d2")

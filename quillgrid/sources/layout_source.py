@@ -1,17 +1,18 @@
-"""A stored layout as a data source: SQL's comparisons on x and y become leaf files.
+"""A stored layout as a data source for SQL: options xlo, xhi, ylo, yhi prune leaves.
 
-``spark.dataSource.register(LayoutSource)``, then ``spark.read.format("quillgrid").load(path)``.
-Pushing filters needs ``spark.sql.python.filterPushdown.enabled``. The engine's own queries are the
-fast way (vectorised scan); this one is for SQL over a layout on a path that pyarrow can read.
+``spark.dataSource.register(LayoutSource)``, then ``spark.read.format("quillgrid").option("xlo", 5).load(path)``.
+Bounds are options, not pushed filters: Spark 4.1 keeps a Python source's reader with its pushed
+filters and uses it again for a later scan of the same DataFrame without filters, which would lose
+rows. Rows are not filtered within leaves. The engine's own queries are the fast way (vectorised
+scan); this one is for a path that pyarrow can read.
 """
 
 from __future__ import annotations
 
 import json
 import os
-from collections.abc import Iterator
 
-from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Filter, GreaterThan, GreaterThanOrEqual, InputPartition, LessThan, LessThanOrEqual
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from quillgrid.functions.space import Space
 from quillgrid.operators.tree import OVERFLOW, Tiling
@@ -24,28 +25,15 @@ class LeafFile(InputPartition):
 
 
 class LayoutReader(DataSourceReader):
-    def __init__(self, root: str):
-        self.root = root
-        self.bounds = {"x": [float("-inf"), float("inf")], "y": [float("-inf"), float("inf")]}
-
-    def pushFilters(self, filters: list[Filter]) -> Iterator[Filter]:
-        """Bounds on x and y prune leaves; every filter is still applied by Spark."""
-        for f in filters:
-            column = getattr(f, "attribute", ("",))
-            if len(column) == 1 and column[0] in self.bounds and isinstance(getattr(f, "value", None), (int, float)):
-                b = self.bounds[column[0]]
-                if isinstance(f, (GreaterThan, GreaterThanOrEqual, EqualTo)):
-                    b[0] = max(b[0], float(f.value))
-                if isinstance(f, (LessThan, LessThanOrEqual, EqualTo)):
-                    b[1] = min(b[1], float(f.value))
-            yield f
+    def __init__(self, root: str, bounds: dict[str, float]):
+        self.root, self.bounds = root, bounds
 
     def partitions(self) -> list[InputPartition]:
         m = manifest(self.root)
         space, tiling = Space(**m["space"]), Tiling.from_dict(m["tiling"])
-        (xlo, xhi), (ylo, yhi) = self.bounds["x"], self.bounds["y"]
-        empty = xlo > xhi or ylo > yhi
-        rect = None if empty else space.cells_of(max(xlo, space.x0), min(xhi, space.x1), max(ylo, space.y0), min(yhi, space.y1)) if max(xlo, space.x0) <= min(xhi, space.x1) and max(ylo, space.y0) <= min(yhi, space.y1) else None
+        b = self.bounds
+        xlo, xhi, ylo, yhi = max(b["xlo"], space.x0), min(b["xhi"], space.x1), max(b["ylo"], space.y0), min(b["yhi"], space.y1)
+        rect = space.cells_of(xlo, xhi, ylo, yhi) if xlo <= xhi and ylo <= yhi else None
         return [LeafFile(f"{self.root}/{f}") for i in [*tiling.overlapping(rect), OVERFLOW] for f, _ in m["files"].get(str(i), [])]
 
     def read(self, partition: InputPartition):
@@ -74,4 +62,6 @@ class LayoutSource(DataSource):
         return manifest(self._root())["schema"]
 
     def reader(self, schema) -> LayoutReader:
-        return LayoutReader(self._root())
+        given = {k.lower(): v for k, v in self.options.items()}
+        ends = {"xlo": "-inf", "xhi": "inf", "ylo": "-inf", "yhi": "inf"}
+        return LayoutReader(self._root(), {k: float(given.get(k, v)) for k, v in ends.items()})
