@@ -7,7 +7,7 @@ import threading
 import pytest
 from pyspark.sql import functions as F
 
-from quillgrid.functions.space import Space, in_rect
+from quillgrid.functions.space import Rect, Space, in_rect
 from quillgrid.operators import joins
 from quillgrid.operators.adapt import Config
 from quillgrid.operators.baselines import full_scan_knn, iterative_knn
@@ -117,8 +117,10 @@ def test_locks_are_all_or_nothing():
 
 def test_a_split_of_a_taken_leaf_is_cancelled(points, layout):
     layout.append(copies(points, 4, 70_000))
-    for _ in range(40):
-        layout.range(151.0, 152.0, 201.0, 202.0)
+    model = layout.model
+    for leaf in sorted((r for r in model.tiling.leaves.values() if r.cells > 1), key=model.prefix.count)[-20:]:
+        for _ in range(40):
+            model.log(Rect(leaf.r0, leaf.r0, leaf.c0, leaf.c0))
     before = dict(layout.model.tiling.leaves)
     assert layout.locks.try_acquire(list(before))
     assert layout.adapt() == 0 and layout.cancelled and layout.model.tiling.leaves == before
