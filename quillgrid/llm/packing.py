@@ -41,16 +41,20 @@ BLOCK = 16
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 
+#: Stands between chunks among ids; no id is that large, nor do two ids make it.
+_MARK = b"\xff\xff\xff\xff"
+
+
 class ChunkedTokenizer:
     """Ids by the tokenizers library, each piece encoded once and kept.
 
     For a tokenizer that drops white space, writes small letters and marks a piece's last token.
     A text falls into chunks at white space, a chunk into pieces; ``memory`` bounds what is kept
-    of both. Texts with rare white space or control characters go to the library whole, as do
+    (so many chunks, twice as many pieces). Texts with rare white space or control characters go to the library whole, as do
     chunks with letters beyond Latin ones or with what may be a special token.
     """
 
-    def __init__(self, path: str, memory: int = 700_000):
+    def __init__(self, path: str, memory: int = 400_000):
         from tokenizers import Tokenizer
 
         self.inner = Tokenizer.from_file(path)
@@ -59,7 +63,7 @@ class ChunkedTokenizer:
         self.memory, self.chunks, self.pieces = memory, {}, {}
         self.odd = re.compile("[\\x00-\\x08\\x0e-\\x1f\\x7f-\\xa0\\u1680\\u2000-\\u200f\\u2028-\\u202f\\u205f\\u2060\\u3000\\ufeff]")
         self.plain = re.compile("(?:(?!<\\|)[!-~\\xa1-\\xff])+")
-        self.split = regex.compile(PIECES)
+        self.split = regex.compile(PIECES + "| ")
         vocab = self.inner.get_vocab(True)
         self.last = np.zeros(max(vocab.values()) + 1, bool)
         self.last[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
@@ -68,12 +72,13 @@ class ChunkedTokenizer:
         """Ids of each text, with the end mark."""
         split = [None if self.odd.search(t or "") else (t or "").split() for t in texts]
         present = set().union(*(ws for ws in split if ws))
-        new = present - self.chunks.keys()
-        if len(self.chunks) + len(new) > self.memory:
-            self.chunks.clear()
-            new = present
+        known = self.chunks
+        new = [c for c in present if c not in known]
+        if len(known) + len(new) > self.memory:
+            known.clear()
+            new = list(present)
         self._learn(new)
-        known, tail, out = self.chunks, np.array([end], "<u4").tobytes(), []
+        tail, out = np.array([end], "<u4").tobytes(), []
         for t, ws in zip(texts, split, strict=True):
             if ws is None:
                 out.append(np.array([*self.inner.encode(t, add_special_tokens=False).ids, end], "<u4"))
@@ -81,32 +86,35 @@ class ChunkedTokenizer:
                 out.append(np.frombuffer(b"".join([*map(known.__getitem__, ws), tail]), "<u4"))
         return out
 
-    def _learn(self, chunks: set[str]) -> None:
-        cut = {c: self.split.findall(c.lower()) if self.plain.fullmatch(c) else None for c in chunks}
-        present = {p for ps in cut.values() if ps for p in ps}
-        new = present - self.pieces.keys()
-        if len(self.pieces) + len(new) > self.memory:
-            self.pieces.clear()
-            new = present
-        todo = list(new)
-        for i in range(0, len(todo), 1000):
-            ids = np.array(self.inner.encode_batch_fast([" ".join(todo[i : i + 1000])], add_special_tokens=False)[0].ids, "<u4")
-            ends = np.flatnonzero(self.last[ids]) + 1
-            some = todo[i : i + 1000]
+    def _learn(self, chunks: list[str]) -> None:
+        """All chunks as one text: pieces and the blanks between chunks become ids and marks, which are then split at the marks."""
+        plain = [c for c in chunks if self.plain.fullmatch(c)]
+        if len(plain) < len(chunks):
+            self.chunks.update((c, self._whole(c)) for c in chunks if not self.plain.fullmatch(c))
+        if not plain:
+            return
+        cut, known = self.split.findall(" ".join(plain).lower()), self.pieces
+        present = set(cut)
+        new = [p for p in present if p not in known]
+        if len(known) + len(new) > 2 * self.memory:
+            known.clear()
+            new = list(present)
+        known[" "] = _MARK
+        for i in range(0, len(new), 1000):
+            some = [p for p in new[i : i + 1000] if p != " "]
+            ids = np.array(self.inner.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
+            ends = (np.flatnonzero(self.last[ids]) + 1) * 4
             if len(ends) == len(some):
-                self.pieces.update((p, ids[a:b].tobytes()) for p, a, b in zip(some, [0, *ends[:-1]], ends, strict=True))
-            else:
-                self._one_by_one(some)
-        for c, ps in cut.items():
-            self.chunks[c] = self._whole(c) if ps is None else b"".join([self.pieces[p] for p in ps])
+                raw = ids.tobytes()
+                known.update((p, raw[a:b]) for p, a, b in zip(some, [0, *ends[:-1].tolist()], ends.tolist(), strict=True))
+            else:  # a piece's end can't be told from the ids
+                known.update((p, self._whole(p)) for p in some)
+        ids_of = b"".join(map(known.__getitem__, cut)).split(_MARK)
+        self.chunks.update(zip(plain, ids_of, strict=True))
 
     def _whole(self, text: str) -> bytes:
         return np.array(self.inner.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _one_by_one(self, pieces: list[str]) -> None:
-        """Where a piece's end can't be told from the ids."""
-        self.pieces.update((p, self._whole(p)) for p in pieces)
-
 
 _LOADED: dict[str, ChunkedTokenizer] = {}
 
