@@ -185,3 +185,20 @@ def test_an_empty_table(spark, points, tmp_path):
     empty = AdaptiveLayout.init(points.limit(0), SPACE, str(tmp_path / "e"), Config(min_count=5))
     assert empty.range(*BOX).count() == 0 and empty.knn(1.0, 1.0, 3).count() == 0
     assert empty.append(points.limit(0)) == 0
+
+
+def test_scan_metrics_show_pruning(layout):
+    from quillgrid.plans.measure import balance, scan_metrics
+
+    some, every = scan_metrics(layout.range(*BOX)), scan_metrics(layout.points())
+    assert 0 < some["numFiles"] < every["numFiles"] and some["numOutputRows"] < every["numOutputRows"]
+    stats = balance(layout.model.tiling.to_df(layout.spark, layout.model.prefix)).first()
+    assert stats["smallest"] > 60 and stats["largest"] >= stats["mean"]
+
+
+def test_knn_cells_as_a_table_function(spark, layout):
+    from quillgrid.functions.udtf import register_knn_cells
+
+    register_knn_cells(spark, layout.model.prefix, layout.space)
+    got = spark.sql("SELECT sum(n) AS n FROM knn_cells(160.0D, 210.0D, 10)").first()
+    assert got["n"] >= 10
