@@ -5,7 +5,8 @@
    1 / (0.7 n), decided by a hash of the token and the path so far, so similar sets follow the same
    tokens. Sets that share a path of two tokens meet in a bucket. Small buckets are compared in
    full by sketches (one bit of 128 least hashes); the sets of larger buckets follow two tokens
-   more, and two more again. Buckets that are large even then become one candidate group.
+   more, and two more again, but for those near one of the bucket's leaders, which are joined
+   to it. Buckets that are large even then become one candidate group.
    Runs are repeated (12 by default): a pair of similarity 0.8 is missed with probability under
    1 in 1000, a more similar one more rarely.
 3. The comparisons' forests join to candidate groups (connected components), and each group's sets
@@ -35,6 +36,8 @@ from quillgrid.session import materialize, ship
 LAMBDA = 0.7
 DEPTHS = (2, 4, 6)
 SKETCH_BITS = 128
+#: Differing bits of sketches: up to about similarity 0.8, and up to what two steps of 0.8 leave, with 4.5 deviations.
+CLOSE, FAR = 12, 44
 _SEEDS = mix64(np.arange(1, SKETCH_BITS + 1, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93)) | np.uint64(1)
 
 
@@ -108,8 +111,31 @@ def bucket_links(sketches: np.ndarray, n: np.ndarray, similarity: float) -> tupl
     return np.nonzero(np.triu(near, 1))
 
 
+def lead(sketches: np.ndarray, limit: int) -> tuple[list[tuple[int, int]], np.ndarray]:
+    """For a large bucket: edges (leader, other), and the places that are left to a deeper level.
+
+    The next place becomes a leader and is compared with all others. Those within CLOSE bits are its
+    members and need no further comparison in this bucket: what is similar to a member differs from
+    the leader by at most FAR bits (distances add up), and all within FAR bits get an edge. After
+    ``limit`` leaders the rest is left.
+    """
+    rest, edges, todo = np.ones(len(sketches), bool), [], np.arange(len(sketches))
+    for _ in range(limit):
+        todo = np.flatnonzero(rest)
+        if not len(todo):
+            break
+        bits = _ONES[sketches ^ sketches[todo[0]]].sum(1, dtype=np.int32)
+        edges += [(int(todo[0]), x) for x in np.flatnonzero(bits <= FAR).tolist() if x != todo[0]]
+        rest &= bits > CLOSE
+        rest[todo[0]] = False
+    return edges, np.flatnonzero(rest)
+
+
 def meet(members: DataFrame, similarity: float, limit: int, last: bool) -> DataFrame:
-    """Edges (a, b) of the buckets' forests; of a bucket over the limit, its members with b null, or, if it is the last depth, all joined to one."""
+    """Edges (a, b) of the buckets' forests; of a bucket over the limit, the members that are left with b null, or, if it is the last depth, all joined to one.
+
+    Edges join labels (a set's group as far as it is known, or its digest), so a group that is joined already returns none.
+    """
 
     def run(batches):
         forest, deeper = Forest(), set()
@@ -118,27 +144,29 @@ def meet(members: DataFrame, similarity: float, limit: int, last: bool) -> DataF
                 continue
             keys = table.column("digest").to_pylist()
             unique = sorted({k: i for i, k in enumerate(keys)}.items())
-            if len(unique) > limit:
-                names = [k for k, _ in unique]
-                if last:
-                    for k in names[1:]:
-                        forest.join(names[0], k)
-                else:
-                    deeper.update(names)
+            at = [i for _, i in unique]
+            raw, label = table.column("sketch").to_pylist(), table.column("label").to_pylist()
+            names = [label[i] or k for k, i in unique]
+            bits = np.frombuffer(b"".join(raw[i] for i in at), np.uint8).reshape(len(at), -1)
+            if len(unique) > limit and last:
+                for k in names[1:]:
+                    forest.join(names[0], k)
+            elif len(unique) > limit:
+                found, rest = lead(bits, limit)
+                for x, y in found:
+                    forest.join(names[x], names[y])
+                deeper.update(unique[x][0] for x in rest.tolist())
             elif len(unique) > 1:
-                at = [i for _, i in unique]
-                raw = table.column("sketch").to_pylist()
-                bits = np.frombuffer(b"".join(raw[i] for i in at), np.uint8).reshape(len(at), -1)
                 i, j = bucket_links(bits, table.column("n").to_numpy()[at], similarity)
                 for x, y in zip(i.tolist(), j.tolist(), strict=True):
-                    forest.join(unique[x][0], unique[y][0])
+                    forest.join(names[x], names[y])
         rows = [*forest.edges(), *((k, None) for k in sorted(deeper))]
         for at in range(0, len(rows), 10_000):
             a, b = zip(*rows[at : at + 10_000], strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], names=["a", "b"])
 
     dealt = members.repartition("path").sortWithinPartitions("path")
-    return dealt.select("path", "digest", "n", "sketch").mapInArrow(run, "a binary, b binary")
+    return dealt.select("path", "digest", "n", "sketch", "label").mapInArrow(run, "a binary, b binary")
 
 
 def unpacked(df: DataFrame, paths: str) -> DataFrame:
@@ -146,27 +174,29 @@ def unpacked(df: DataFrame, paths: str) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            keys = [np.frombuffer(b, "<i8") for b in batch.column(3).to_pylist()]
+            keys = [np.frombuffer(b, "<i8") for b in batch.column(4).to_pylist()]
             where = np.repeat(np.arange(len(keys)), [len(k) for k in keys])
             if len(where):
                 part = batch.take(pa.array(where))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys), pa.int64()), *part.columns[:3]], names=["path", "digest", "n", "sketch"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys), pa.int64()), *part.columns[:4]], names=["path", "digest", "n", "sketch", "label"])
 
-    return df.select("digest", "n", "sketch", paths).mapInArrow(run, "path long, digest binary, n int, sketch binary")
+    return df.select("digest", "n", "sketch", "label", paths).mapInArrow(run, "path long, digest binary, n int, sketch binary, label binary")
 
 
 def candidates(reps: DataFrame, similarity: float, limit: int) -> DataFrame:
     """digest, root: the candidate groups of two sets or more."""
-    edges, todo = None, reps
+    edges, groups = None, None
+    todo = reps.withColumn("label", F.lit(None).cast("binary"))
     for depth in DEPTHS:
         found = materialize(meet(unpacked(todo, f"paths{depth}"), similarity, limit, depth == DEPTHS[-1]))
         linked = found.where("b IS NOT NULL")
         edges = linked if edges is None else edges.union(linked)
+        groups = components(edges).withColumnsRenamed({"node": "digest"})
         deeper = found.where("b IS NULL").select(F.col("a").alias("digest")).distinct()
         if depth == DEPTHS[-1] or not deeper.limit(1).count():
             break
-        todo = reps.join(deeper, "digest", "left_semi")
-    return components(edges).withColumnsRenamed({"node": "digest"})
+        todo = reps.join(deeper, "digest", "left_semi").join(groups.withColumnRenamed("root", "label"), "digest", "left")
+    return groups
 
 
 def overlaps(left: list[np.ndarray], right: list[np.ndarray] | None) -> np.ndarray:
