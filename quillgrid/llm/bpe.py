@@ -28,7 +28,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from quillgrid.llm.textcore import slices
+from quillgrid.llm.textcore import slices, sole
 from quillgrid.session import ship
 
 #: The usual pre-splitting pattern of byte-level BPE (a fixed value).
@@ -144,6 +144,9 @@ class ByteBpe:
         self.begin = np.cumsum([0, *self.length[:-1]])
         self.emitted = np.frombuffer(b"".join(flat.get(i, b"") for i in range(top)), np.uint8)
 
+    def forget(self) -> None:
+        self.pieces, self.chunks, self.automaton.arcs = {}, {}, {}
+
     def _piece(self, piece: str) -> list[int]:
         found = self.pieces.get(piece)
         if found is None:
@@ -204,7 +207,7 @@ def loaded(path: str) -> ByteBpe:
     """One coder a worker process."""
     if path not in _LOADED:
         _LOADED[path] = ByteBpe(path)
-    return _LOADED[path]
+    return sole(_LOADED[path])
 
 
 def encode(df: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

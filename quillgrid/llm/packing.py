@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quillgrid.llm.textcore import mix64, slices
+from quillgrid.llm.textcore import mix64, slices, sole
 from quillgrid.session import materialize, ship
 
 BLOCK = 16
@@ -68,6 +68,9 @@ class ChunkedTokenizer:
         self.last = np.zeros(max(vocab.values()) + 1, bool)
         self.last[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
 
+    def forget(self) -> None:
+        self.chunks, self.pieces = {}, {}
+
     def encode(self, texts: list[str | None], end: int) -> list[np.ndarray]:
         """Ids of each text, with the end mark."""
         split = [None if self.odd.search(t or "") else (t or "").split() for t in texts]
@@ -122,7 +125,7 @@ _LOADED: dict[str, ChunkedTokenizer] = {}
 def _tokenizer(path: str) -> ChunkedTokenizer:
     if path not in _LOADED:
         _LOADED[path] = ChunkedTokenizer(path)
-    return _LOADED[path]
+    return sole(_LOADED[path])
 
 
 # --- checksums of concatenations -------------------------------------------------------------

@@ -29,7 +29,7 @@ from collections.abc import Callable
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from quillgrid.llm.textcore import slices
+from quillgrid.llm.textcore import slices, sole
 from quillgrid.session import ship
 
 KINDS = ("secret", "email", "card", "iban", "ssn", "phone", "ip", "date")
@@ -194,6 +194,9 @@ class Scrubber:
     def __init__(self, key: bytes, back: bool = False, memory: int = 100_000):
         self.names, self.memory, self.known = Pseudonyms(key, back), memory, {}
 
+    def forget(self) -> None:
+        self.known = {}
+
     def pseudonym(self, kind: str, text: str) -> str | None:
         if (kind, text) not in self.known:
             if len(self.known) >= self.memory:
@@ -223,7 +226,7 @@ _LOADED: dict[bytes, Scrubber] = {}
 def _scrubber(key: bytes) -> Scrubber:
     if key not in _LOADED:
         _LOADED[key] = Scrubber(key)
-    return _LOADED[key]
+    return sole(_LOADED[key])
 
 
 def pseudonymise(df: DataFrame, key: bytes, text_col: str = "text", counts_col: str | None = None) -> DataFrame:

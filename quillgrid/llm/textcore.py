@@ -20,6 +20,18 @@ _INVERSE = pow(_BASE, -1, 1 << 64)
 _POWERS: dict[str, np.ndarray] = {}
 
 
+_HOLDER: list = []
+
+
+def sole(holder):
+    """Let one operator's memory of recent words fill a worker process at a time: the last holder forgets, unless it is this one."""
+    if _HOLDER and _HOLDER[0] is not holder:
+        _HOLDER.pop().forget()
+    if not _HOLDER:
+        _HOLDER.append(holder)
+    return holder
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective scrambling of 64-bit integers (the usual xor-multiply finaliser)."""
     x = np.asarray(x, np.uint64)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quillgrid.llm.textcore import slices
+from quillgrid.llm.textcore import slices, sole
 from quillgrid.session import materialize, ship
 
 _LETTERS = re.compile(r"[^\W\d_]+")
@@ -134,6 +134,9 @@ class Scorer:
         self.w = np.array(list(model.weights.values()))
         self.known: dict[str, tuple[int, ...]] = {}
 
+    def forget(self) -> None:
+        self.known = {}
+
     def _chunk(self, chunk: str) -> tuple[int, ...]:
         if len(self.known) >= self.memory:
             self.known.clear()
@@ -162,7 +165,7 @@ def score(df: DataFrame, model: OrdinalModel, text_col: str = "text", out_col: s
     top = len(model.thresholds)
 
     def run(batches):
-        scorer = Scorer(model)
+        scorer = sole(Scorer(model))
         for part, texts in slices(batches, text_col):
             chance = model.chances(np.array([scorer.eta(t) for t in texts]))
             each = -np.diff(np.c_[np.ones(len(texts)), chance, np.zeros(len(texts))], axis=1)

@@ -17,7 +17,7 @@ from collections import deque
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from quillgrid.llm.textcore import WORD, slices
+from quillgrid.llm.textcore import WORD, slices, sole
 from quillgrid.session import ship
 
 
@@ -73,6 +73,9 @@ class LongestMatch:
                 return 0
         return n
 
+    def forget(self) -> None:
+        self.known = {}
+
     def counted(self, word: str) -> int:
         found = self.known.get(word)
         if found is None:
@@ -94,7 +97,7 @@ def from_sentencepiece(path: str) -> LongestMatch:
         pieces = [model.id_to_piece(i) for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))]
         mark = "▁"
         _LOADED[path] = LongestMatch({p[1:] for p in pieces if p[0] == mark}, {p for p in pieces if p[0] != mark})
-    return _LOADED[path]
+    return sole(_LOADED[path])
 
 
 def token_counts(df: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
