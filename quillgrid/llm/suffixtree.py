@@ -1,19 +1,21 @@
 """Language-model scores by a probabilistic suffix tree, beside a smoothed unigram base.
 
 Symbols are bytes: a text is its words (capital A-Z made small) with one blank between, and an end
-mark; contexts of up to DEPTH symbols reach back over words to the text's start. A context is a
-state if it is frequent enough (``least`` of all training symbols; so there are at most
-DEPTH / least states, however much is read) and its next symbols diverge from those of its longest
-suffix that is a state by at least ``divergence`` nats (relative entropy). A state's distribution
-is its counts mixed with that suffix's distribution (weight: its number of different next
-symbols), down to the uniform one, so each sums to 1. A text's score is the log10 probability of
-all its symbols, each by its longest state.
-
-1. Training texts' 6-grams are counted in each task and summed by shards, all lower orders from
-   them; what is frequent enough for the tree comes to the driver, whose model is broadcast.
-2. Texts are read in slices of about a megabyte. Their scores are worked out on the spot; their
-   words go to shards by hash, each word once a slice with the slice's documents that hold it.
-3. A shard sums the training counts of its words and returns each slice's part of the base score.
+mark; contexts of up to ``depth`` symbols reach back over words to the text's start. A context is a
+state if it occurs ``least`` times, a number that does not grow with the corpus, and its next symbols
+diverge from those of its longest suffix that is a state by at least ``divergence`` nats (relative
+entropy). A state's distribution is its counts mixed with that suffix's distribution (weight: its
+number of different next symbols), down to the uniform one, so each sums to 1. A text's score is the
+log10 probability of all its symbols, each by its longest state.
+
+1. Training texts' grams are counted in each task and summed by shards, a shard having all grams whose
+   latest TOP context symbols are its own. Contexts shorter than that (256**TOP arcs at most) come to
+   the driver and are broadcast; all longer ones are decided and kept in their shard.
+2. Texts are read in slices of about a megabyte, and in chunks of slices. A chunk's distinct grams go
+   to the tree's shards, which return their log10 probabilities (as 32-bit floats); its texts then
+   meet the answers and are scored. Words go to shards by hash, each word once a slice with the
+   slice's documents that hold it.
+3. A shard of words sums their training counts and returns each slice's part of the base score.
 
 Words are told apart by 64-bit hashes. Null text is empty: its only token is the end. A row with a
 null id is trained on; each row is a text of its own, also where ids repeat.
@@ -21,6 +23,8 @@ null id is trained on; each row is a text of its own, also where ids repeat.
 
 from __future__ import annotations
 
+import zlib
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,12 +32,16 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from quillgrid.llm.components import runs
 from quillgrid.llm.textcore import hashed_words, mix64, slices
 from quillgrid.session import materialize, ship
 
 DEPTH = 5
+#: Longest contexts that a gram of 64 bits holds beside its next symbol; the scores' default.
+REACH = 7
+TOP = 3
 _SYMBOLS = bytes([1, *(b + 32 if 65 <= b <= 90 else b for b in range(1, 256))])
 _END_WORD = np.uint64(0xE5D0E5D0E5D0E5D1)
 
@@ -44,16 +52,16 @@ def symbols(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"\0".join([b"", *parts, b""]), np.uint8), np.cumsum([0, *[len(p) + 1 for p in parts]])
 
 
-def grams(s: np.ndarray) -> np.ndarray:
-    """For each symbol but the first: it and the DEPTH before it as an integer, the latest in the highest byte; before a text's start there are end marks only."""
+def grams(s: np.ndarray, depth: int = DEPTH) -> np.ndarray:
+    """For each symbol but the first: it and the ``depth`` before it as an integer, the latest in the highest byte; before a text's start there are end marks only."""
     n = len(s) - 1
-    padded = np.concatenate([np.zeros(DEPTH, np.uint8), s])
-    key = s[1:].astype(np.uint64) << np.uint64(8 * DEPTH)
+    padded = np.concatenate([np.zeros(depth, np.uint8), s])
+    key = s[1:].astype(np.uint64) << np.uint64(8 * depth)
     alive = np.ones(n, bool)
-    for d in range(1, DEPTH + 1):
-        b = np.where(alive, padded[DEPTH + 1 - d : DEPTH + 1 - d + n], 0)
+    for d in range(1, depth + 1):
+        b = np.where(alive, padded[depth + 1 - d : depth + 1 - d + n], 0)
         alive &= b != 0
-        key |= b.astype(np.uint64) << np.uint64(8 * (DEPTH - d))
+        key |= b.astype(np.uint64) << np.uint64(8 * (depth - d))
     return key
 
 
@@ -64,14 +72,47 @@ def _summed(keys: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return keys[edge], np.add.reduceat(n, edge) if len(edge) else n[:0]
 
 
+def _distinct(keys: np.ndarray) -> np.ndarray:
+    keys = np.sort(keys)
+    return keys[np.concatenate([[True], keys[1:] != keys[:-1]])] if len(keys) else keys
+
+
+def _lower(keys: np.ndarray, n: np.ndarray, steps: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Counts of arcs at the last ``steps`` + 1 depths, from those of the deepest."""
+    out = [(keys, n)]
+    for _ in range(steps):
+        out.insert(0, _summed(out[0][0] >> np.uint64(8), out[0][1]))
+    return out
+
+
+def _dealt(keys: np.ndarray, depth: int, shards: int) -> Iterator[tuple[int, np.ndarray]]:
+    """Shards and the places of their keys, by the latest TOP symbols of the context, so a shard knows all next symbols of its longer contexts."""
+    latest = keys >> np.uint64(8 * (depth - TOP)) & np.uint64((1 << 8 * TOP) - 1)
+    shard = (mix64(latest) % np.uint64(shards)).astype(np.int64)
+    order = np.argsort(shard, kind="stable")
+    edge = np.flatnonzero(np.diff(shard[order], prepend=-1))
+    for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(order)], strict=True):
+        yield int(shard[order[a]]), order[a:b]
+
+
+def _packed(keys: np.ndarray) -> bytes:
+    """Ascending keys by their differences."""
+    return zlib.compress(np.diff(keys, prepend=np.uint64(0)).astype("<u8").tobytes(), 1)
+
+
+def _unpacked(raw: bytes) -> np.ndarray:
+    return np.cumsum(np.frombuffer(zlib.decompress(raw), "<u8"), dtype=np.uint64)
+
+
 @dataclass
 class SuffixTree:
-    """By depth: states (contexts) with the weight of their suffix, and arcs (context and next symbol) with their probability."""
+    """By depth: states (contexts) with the weight of their suffix, and arcs (context and next symbol) with their probability. depth: of the grams it is asked for."""
 
     states: list[np.ndarray]
     back: list[np.ndarray]
     arcs: list[np.ndarray]
     chance: list[np.ndarray]
+    depth: int = DEPTH
 
     def log10(self, keys: np.ndarray) -> np.ndarray:
         """Log10 probability of each gram's latest symbol after the others."""
@@ -79,7 +120,7 @@ class SuffixTree:
         for d in range(len(self.states)):
             if not len(self.states[d]):
                 continue
-            short = keys >> np.uint64(8 * (DEPTH - d))
+            short = keys >> np.uint64(8 * (self.depth - d))
             context = short & np.uint64((1 << 8 * d) - 1)
             at = np.minimum(np.searchsorted(self.states[d], context), len(self.states[d]) - 1)
             on = np.flatnonzero(self.states[d][at] == context)
@@ -88,84 +129,109 @@ class SuffixTree:
         return np.log10(p)
 
     @staticmethod
-    def grown(counts: list[tuple[np.ndarray, np.ndarray]], least: float, divergence: float) -> SuffixTree:
-        """counts: by depth, arcs (context and next symbol, ascending) and how often they occur."""
-        tree = SuffixTree([], [], [], [])
-        total = counts[0][1].sum()
-        for d, (keys, n) in enumerate(counts):
+    def grown(counts: list[tuple[np.ndarray, np.ndarray]], least: int, divergence: float, depth: int = DEPTH, top: SuffixTree | None = None) -> SuffixTree:
+        """counts: by depth, from the first that top hasn't, arcs (context and next symbol, ascending) and how often they occur."""
+        tree = SuffixTree(*([*x] for x in ((top.states, top.back, top.arcs, top.chance) if top else [()] * 4)), depth)
+        for d, (keys, n) in enumerate(counts, len(tree.states)):
             context = keys & np.uint64((1 << 8 * d) - 1)
             order = np.argsort(context, kind="stable")
-            edge = np.flatnonzero(np.concatenate([[True], np.diff(context[order]) != 0])) if len(keys) else np.zeros(0, np.int64)
+            context, keys, n = context[order], keys[order], n[order]
+            edge = np.flatnonzero(np.concatenate([[True], context[1:] != context[:-1]])) if len(keys) else np.zeros(0, np.int64)
             sizes = np.diff(np.append(edge, len(keys)))
-            of = np.empty(len(keys), np.int64)
-            of[order] = np.repeat(np.arange(len(edge)), sizes)
-            all_ = np.bincount(of, n, len(edge))
-            before = 10 ** tree.log10(keys << np.uint64(8 * (DEPTH - d)))
+            all_ = np.add.reduceat(n, edge) if len(edge) else n[:0]
+            often = (all_ >= least) | (d == 0)
+            on = np.repeat(often, sizes)
+            context, keys, n, sizes, all_ = context[edge[often]], keys[on], n[on], sizes[often], all_[often]
+            of = np.repeat(np.arange(len(all_)), sizes)
+            before = 10 ** tree.log10(keys << np.uint64(8 * (depth - d)))
             share = n / all_[of]
-            apart = np.bincount(of, share * np.log(share / before), len(edge))
-            keep = (all_ >= least * total) & ((apart >= divergence) | (d == 0))
-            on = keep[of]
+            keep = (np.bincount(of, share * np.log(share / before), len(all_)) >= divergence) | (d == 0)
             chance = (n + sizes[of] * before) / (all_ + sizes)[of]
-            tree.states.append(context[order][edge][keep])
+            on = np.flatnonzero(keep[of])
+            on = on[np.argsort(keys[on], kind="stable")]
+            tree.states.append(context[keep])
             tree.back.append((sizes / (all_ + sizes))[keep])
             tree.arcs.append(keys[on])
             tree.chance.append(chance[on])
         return tree
 
 
-def learn(docs: DataFrame, trains: Column, least: float = 3e-6, arc_least: float = 1e-7, divergence: float = 0.01, text_col: str = "text") -> SuffixTree:
-    """The tree of all training texts. arc_least: arcs under this share of all symbols are left to the suffix's distribution; so there are at most 1 / arc_least arcs at a depth."""
-    ship(docs.sparkSession)
+def counted(docs: DataFrame, trains: Column, depth: int, shards: int, least: int, text_col: str) -> DataFrame:
+    """shard, part, keys, n: by shard and depth d (part -d), counts of all arcs of contexts that occur ``least`` times; and what the shards add to the arcs below TOP, by their context's latest symbol (part)."""
     taught = docs.where(trains).select(F.col(text_col).alias("_text"))
-    bulk = taught.agg(F.sum(F.octet_length("_text"))).first()[0] or 0
-    few = arc_least * bulk
-    shards = max(1, bulk >> 24)
 
     def count(batches):
         held, size = [], 0
         for _, texts in slices(batches, "_text"):
-            held.append(np.unique(grams(symbols(texts)[0]), return_counts=True))
+            held.append(np.unique(grams(symbols(texts)[0], depth), return_counts=True))
             size += len(held[-1][0])
             if size > 4_000_000:
                 held = [_summed(*map(np.concatenate, zip(*held, strict=True)))]
                 size = len(held[0][0])
                 if size > 3_000_000:
-                    yield from dealt(*held[0])
+                    yield from rows(*held[0])
                     held, size = [], 0
         if held:
-            yield from dealt(*_summed(*map(np.concatenate, zip(*held, strict=True))))
+            yield from rows(*_summed(*map(np.concatenate, zip(*held, strict=True))))
 
-    def dealt(keys, n):
-        """By the latest three symbols, so a shard knows all of the longer contexts of its arcs."""
-        shard = (mix64(keys >> np.uint64(8 * (DEPTH - 2))) % np.uint64(shards)).astype(np.int64)
-        order = np.argsort(shard, kind="stable")
-        bounds = np.searchsorted(shard[order], np.arange(shards + 1))
-        for i in np.flatnonzero(np.diff(bounds)).tolist():
-            part = order[bounds[i] : bounds[i + 1]]
-            yield pa.RecordBatch.from_arrays([pa.array([i], pa.int32()), pa.array([(keys[part] >> np.uint64(16)).astype("<u4").tobytes()], pa.binary()), pa.array([keys[part].astype("<u2").tobytes()], pa.binary()), pa.array([n[part].astype("<u4").tobytes()], pa.binary())], names=["shard", "high", "low", "n"])
+    def rows(keys, n):
+        for i, at in _dealt(keys, depth, shards):
+            yield pa.RecordBatch.from_arrays([pa.array([i], pa.int32()), pa.array([_packed(keys[at])], pa.binary()), pa.array([zlib.compress(n[at].astype("<u4").tobytes(), 1)], pa.binary())], names=["shard", "keys", "n"])
 
     def add(batches):
         for table in runs(batches, 1):
-            keys, n = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-            for high, low, some in zip(*(table.column(c).to_pylist() for c in ("high", "low", "n")), strict=True):
-                more = np.frombuffer(high, "<u4").astype(np.uint64) << np.uint64(16) | np.frombuffer(low, "<u2")
-                keys, n = _summed(np.concatenate([keys, more]), np.concatenate([n, np.frombuffer(some, "<u4")]))
-            for d in range(DEPTH, -1, -1):
-                if d < DEPTH:
-                    keys, n = _summed(keys >> np.uint64(8), n)
-                on = (n >= few) | (d < 2)
-                yield pa.RecordBatch.from_arrays([pa.array([d], pa.int32()), pa.array([keys[on].astype("<u8").tobytes()], pa.binary()), pa.array([n[on].astype("<i8").tobytes()], pa.binary())], names=["depth", "keys", "n"])
-
-    counted = taught.mapInArrow(count, "shard int, high binary, low binary, n binary")
-    summed = counted.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(add, "depth int, keys binary, n binary")
-    rows = summed.collect()  # at most 1 / arc_least arcs at a depth
-    found = []
-    for d in range(DEPTH + 1):
-        mine = [r for r in rows if r["depth"] == d]
-        keys = np.concatenate([np.zeros(0, "<u8"), *(np.frombuffer(r["keys"], "<u8") for r in mine)])
-        n = np.concatenate([np.zeros(0, "<i8"), *(np.frombuffer(r["n"], "<i8") for r in mine)])
-        found.append(_summed(keys.astype(np.uint64), n))
-    return SuffixTree.grown(found, least, divergence)
+            held, size = [], 0
+            for keys, n in zip(table.column("keys"), table.column("n"), strict=True):
+                held.append((_unpacked(keys.as_py()), np.frombuffer(zlib.decompress(n.as_py()), "<u4").astype(np.int64)))
+                size += len(held[-1][0])
+                if size > 4_000_000:
+                    held = [_summed(*map(np.concatenate, zip(*held, strict=True)))]
+                    size = len(held[0][0]) // 2
+            keys, n = _summed(*map(np.concatenate, zip(*held, strict=True)))
+            shard = table.column("shard")[0].as_py()
+            for d in range(depth, TOP - 1, -1):
+                _, place, all_ = np.unique(keys & np.uint64((1 << 8 * d) - 1), return_inverse=True, return_counts=True)
+                on = np.flatnonzero(np.bincount(place, n, len(all_))[place] >= least)
+                for at in range(0, len(on), 1_000_000):
+                    yield out(shard, -d, keys[on[at : at + 1_000_000]], n[on[at : at + 1_000_000]])
+                keys, n = _summed(keys >> np.uint64(8), n)
+            latest = keys >> np.uint64(8 * (TOP - 2)) & np.uint64(255)
+            for first in np.unique(latest).tolist():
+                yield out(shard, first, keys[latest == first], n[latest == first])
+
+    def out(shard, part, keys, n):
+        return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([part], pa.int32()), pa.array([_packed(keys)], pa.binary()), pa.array([zlib.compress(n.astype("<i8").tobytes(), 1)], pa.binary())], names=["shard", "part", "keys", "n"])
+
+    return materialize(taught.mapInArrow(count, "shard int, keys binary, n binary").repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(add, "shard int, part int, keys binary, n binary"))
+
+
+def _counts(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    keys = [_unpacked(k) for k in table.column("keys").to_pylist()]
+    n = [np.frombuffer(zlib.decompress(x), "<i8") for x in table.column("n").to_pylist()]
+    return _summed(np.concatenate([np.zeros(0, np.uint64), *keys]), np.concatenate([np.zeros(0, np.int64), *n]))
+
+
+def top_tree(counts: DataFrame, least: int, divergence: float, depth: int) -> SuffixTree:
+    """The contexts below TOP symbols."""
+
+    def add(batches):
+        for table in runs(batches, 1):
+            keys, n = _counts(table)
+            yield pa.RecordBatch.from_arrays([pa.array([_packed(keys)], pa.binary()), pa.array([zlib.compress(n.tobytes(), 1)], pa.binary())], names=["keys", "n"])
+
+    short = counts.where("part >= 0").select("part", "keys", "n").repartition("part").sortWithinPartitions("part").mapInArrow(add, "keys binary, n binary")
+    return SuffixTree.grown(_lower(*_counts(short.toArrow()), TOP - 1), least, divergence, depth)  # 256 rows and 256 ** TOP arcs at most
+
+
+def learn(docs: DataFrame, trains: Column, least: int = 10, divergence: float = 0.01, text_col: str = "text", depth: int = DEPTH, tree_bytes: int = 1 << 24) -> SuffixTree:
+    """The whole tree in one piece, for corpora whose tree fits the driver; score() leaves it in shards."""
+    ship(docs.sparkSession)
+    bulk = docs.where(trains).agg(F.sum(F.octet_length(text_col))).first()[0] or 0
+    counts = counted(docs, trains, depth, max(1, bulk // tree_bytes), least, text_col)
+    rows = counts.where("part < 0").toArrow()
+    part = rows.column("part").to_numpy()
+    longer = [_counts(rows.filter(pa.array(part == -d))) for d in range(TOP, depth + 1)]
+    return SuffixTree.grown(longer, least, divergence, depth, top_tree(counts, least, divergence, depth))
 
 
 def slice_requests(texts: list[str | None], shards: int) -> tuple[np.ndarray, list[tuple]]:
@@ -194,32 +260,87 @@ def slice_requests(texts: list[str | None], shards: int) -> tuple[np.ndarray, li
     return tokens, out
 
 
-def score(docs: DataFrame, held_out: Column, tree: SuffixTree | None = None, shard_bytes: int = 1 << 24, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score(docs: DataFrame, held_out: Column, shard_bytes: int = 1 << 24, id_col: str = "doc_id", text_col: str = "text", least: int = 10, divergence: float = 0.01, depth: int = REACH, tree_bytes: int = 1 << 24, chunk_bytes: int = 1 << 24) -> DataFrame:
     """One row per row of docs: id, held_out, n_tokens, n_known, train_tokens (long), base_score, score (double)."""
     spark = docs.sparkSession
     ship(spark)
     held_out = F.coalesce(held_out, F.lit(False))
-    tree = tree or learn(docs, ~held_out, text_col=text_col)
-    shared = spark.sparkContext.broadcast(tree)
     bulk = docs.agg(F.sum(F.octet_length(text_col))).first()[0] or 0
-    shards = max(1, bulk // shard_bytes)
+    shards, tree_shards = max(1, bulk // shard_bytes), max(1, bulk // tree_bytes)
+    counts = counted(docs, ~held_out, depth, tree_shards, least, text_col)
+    shared = spark.sparkContext.broadcast(top_tree(counts, least, divergence, depth))
     kind = docs.schema[id_col].dataType.simpleString()
     request = pa.list_(pa.struct([("shard", pa.int32()), ("words", pa.binary()), ("per", pa.binary()), ("docs", pa.binary()), ("tf", pa.binary())]))
+    asks = pa.list_(pa.struct([("shard", pa.int32()), ("keys", pa.binary())]))
 
     def read(batches):
-        model, base, k = shared.value, TaskContext.get().partitionId() << 32, 0
+        base, k, first_k, new, size = TaskContext.get().partitionId() << 32, 0, 0, [], 0
         for part, texts in slices(batches, "_text"):
-            s, first = symbols(texts)
-            unique, place = np.unique(grams(s), return_inverse=True)
-            scores = np.add.reduceat(model.log10(unique)[place], first[:-1])
+            s, _ = symbols(texts)
+            new.append(_distinct(grams(s, depth)))
+            size += len(s)
+            if sum(map(len, new)) > 4_000_000:
+                new = [_distinct(np.concatenate(new))]
             tokens, requests = slice_requests(texts, shards)
             held = part.column(1).to_numpy(zero_copy_only=False)
             rows = [dict(zip(("shard", "words", "per", "docs", "tf"), r, strict=True)) for r in requests]
-            yield pa.RecordBatch.from_arrays([pa.array([base + k], pa.int64()), pa.array([part.column(0).to_pylist()], pa.list_(part.column(0).type)), pa.array([held.astype(np.uint8).tobytes()], pa.binary()), pa.array([tokens.astype("<i8").tobytes()], pa.binary()), pa.array([scores.astype("<f8").tobytes()], pa.binary()), pa.array([rows], request)], names=["slice", "ids", "held", "tokens", "scores", "requests"])
+            yield slice_row(base + k, base + first_k, part.column(0), held, tokens, s, rows, [])
             k += 1
+            if size >= chunk_bytes:
+                yield chunk_row(base + first_k, new)
+                first_k, new, size = k, [], 0
+        if new:
+            yield chunk_row(base + first_k, new)
+
+    def slice_row(slice_, chunk, ids, held, tokens, s, rows, keys):
+        return pa.RecordBatch.from_arrays([pa.array([slice_], pa.int64()), pa.array([chunk], pa.int64()), pa.array([ids.to_pylist()], pa.list_(ids.type)), pa.array([held.astype(np.uint8).tobytes()], pa.binary()), pa.array([tokens.astype("<i8").tobytes()], pa.binary()), pa.array([zlib.compress(s.tobytes(), 1)], pa.binary()), pa.array([rows], request), pa.array([keys], asks)], names=names)
 
+    def chunk_row(chunk, new):
+        keys = _distinct(np.concatenate(new))
+        rows = [{"shard": i, "keys": _packed(keys[at])} for i, at in _dealt(keys, depth, tree_shards)]
+        return pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([chunk], pa.int64()), pa.nulls(1, pa.list_(id_kind)), *[pa.nulls(1, pa.binary())] * 3, pa.nulls(1, request), pa.array([rows], asks)], names=names)
+
+    names = ["slice", "chunk", "ids", "held", "tokens", "symbols", "requests", "grams"]
     texts = docs.select(id_col, held_out.alias("_held"), F.col(text_col).alias("_text"))
-    cut = materialize(texts.mapInArrow(read, f"slice long, ids array<{kind}>, held binary, tokens binary, scores binary, requests array<struct<shard: int, words: binary, per: binary, docs: binary, tf: binary>>"))
+    id_kind = to_arrow_type(docs.schema[id_col].dataType)
+    cut = materialize(texts.mapInArrow(read, f"slice long, chunk long, ids array<{kind}>, held binary, tokens binary, symbols binary, requests array<struct<shard: int, words: binary, per: binary, docs: binary, tf: binary>>, grams array<struct<shard: int, keys: binary>>"))
+    empty = lambda *names: [F.lit(None).cast("binary").alias(n) for n in names]
+
+    def ask(batches):
+        for table in runs(batches, 1):
+            chunk = table.column("chunk").to_numpy()
+            longer = [_counts(table.filter(pa.array(chunk == -d))) for d in range(TOP, depth + 1)]
+            tree = SuffixTree.grown(longer, least, divergence, depth, shared.value)
+            for row in np.flatnonzero(chunk >= 0).tolist():
+                found = tree.log10(_unpacked(table.column("keys")[row].as_py())).astype("<f4")
+                yield pa.RecordBatch.from_arrays([pa.array(chunk[row : row + 1]), table.column("shard").slice(row, 1).combine_chunks(), pa.array([zlib.compress(found.tobytes(), 1)], pa.binary())], names=["chunk", "shard", "found"])
+
+    def voice(batches):
+        for table in runs(batches, 1):
+            cols = {c: table.column(c) for c in ("slice", "symbols", "shard", "found")}
+            found = {i: x for i, x in zip(cols["shard"].to_pylist(), cols["found"].to_pylist(), strict=True) if x is not None}
+            own, keys = np.flatnonzero(cols["symbols"].is_valid().to_numpy()).tolist(), []
+            for row in own:
+                keys.append(_distinct(grams(np.frombuffer(zlib.decompress(cols["symbols"][row].as_py()), np.uint8), depth)))
+                if sum(map(len, keys)) > 4_000_000:
+                    keys = [_distinct(np.concatenate(keys))]
+            keys = _distinct(np.concatenate(keys))
+            value = np.empty(len(keys), np.float32)
+            for i, at in _dealt(keys, depth, tree_shards):
+                value[at] = np.frombuffer(zlib.decompress(found[i]), "<f4")
+            for row in own:
+                s = np.frombuffer(zlib.decompress(cols["symbols"][row].as_py()), np.uint8)
+                unique, place = np.unique(grams(s, depth), return_inverse=True)
+                p = value[np.searchsorted(keys, unique)].astype(np.float64)[place]
+                scores = np.add.reduceat(p, np.flatnonzero(s == 0)[:-1])
+                yield pa.RecordBatch.from_arrays([cols["slice"].slice(row, 1).combine_chunks(), pa.array([scores.astype("<f8").tobytes()], pa.binary())], names=["slice", "scores"])
+
+    asked = cut.where("slice IS NULL").select("chunk", F.explode("grams").alias("r")).select("r.shard", "chunk", "r.keys", F.lit(None).cast("binary").alias("n"))
+    model = counts.where("part < 0").select("shard", F.col("part").cast("long").alias("chunk"), "keys", "n")
+    found = materialize(model.unionByName(asked).repartition(tree_shards, "shard").sortWithinPartitions("shard", "chunk").mapInArrow(ask, "chunk long, shard int, found binary"))
+    lines = cut.where("slice IS NOT NULL").select("chunk", "slice", "symbols", F.lit(None).cast("int").alias("shard"), *empty("found"))
+    lines = lines.unionByName(found.select("chunk", "shard", "found"), allowMissingColumns=True).repartition("chunk").sortWithinPartitions("chunk")
+    voiced = materialize(lines.mapInArrow(voice, "slice long, scores binary"))
 
     def answer(batches):
         for table in runs(batches, 1):
@@ -243,7 +364,7 @@ def score(docs: DataFrame, held_out: Column, tree: SuffixTree | None = None, sha
     def part(slice_, sums, known):
         return pa.RecordBatch.from_arrays([pa.array(slice_, pa.int64()), pa.array(sums, pa.binary()), pa.array(known, pa.binary())], names=["slice", "sums", "known"])
 
-    asked = cut.select("slice", "held", F.explode("requests").alias("r")).select("r.shard", "slice", "held", "r.words", "r.per", "r.docs", "r.tf")
+    asked = cut.where("slice IS NOT NULL").select("slice", "held", F.explode("requests").alias("r")).select("r.shard", "slice", "held", "r.words", "r.per", "r.docs", "r.tf")
     answered = materialize(asked.repartition(shards, "shard").sortWithinPartitions("shard", "slice").mapInArrow(answer, "slice long, sums binary, known binary"))
     ends = [np.frombuffer(r["sums"], "<i8") for r in answered.where("slice = -1").select("sums").collect()]  # one row a shard
     total, distinct = (int(x) for x in np.sum(ends, axis=0)) if ends else (0, 0)
@@ -252,7 +373,8 @@ def score(docs: DataFrame, held_out: Column, tree: SuffixTree | None = None, sha
     def finish(batches):
         for table in runs(batches, 1):
             own = next(i for i, x in enumerate(table.column("ids").is_valid().to_pylist()) if x)
-            row = {c: table.column(c)[own].as_py() for c in ("ids", "held", "tokens", "scores")}
+            row = {c: table.column(c)[own].as_py() for c in ("ids", "held", "tokens")}
+            scores = next(x for x in table.column("scores").to_pylist() if x is not None)
             tokens, size = np.frombuffer(row["tokens"], "<i8"), len(row["ids"])
             sums, known = np.zeros(size), np.zeros(size, np.int64)
             parts = sorted(zip(table.column("sums").to_pylist(), table.column("known").to_pylist(), strict=True), key=lambda x: x[0] or b"")
@@ -260,11 +382,10 @@ def score(docs: DataFrame, held_out: Column, tree: SuffixTree | None = None, sha
                 if s is not None:
                     sums += np.frombuffer(s, "<f8")
                     known += np.frombuffer(k, "<u4")
-            cols = [pa.array(np.frombuffer(row["held"], np.uint8) > 0), pa.array(tokens), pa.array(known), pa.array(np.full(size, total)), pa.array(sums - tokens * rest), pa.array(np.frombuffer(row["scores"], "<f8"))]
+            cols = [pa.array(np.frombuffer(row["held"], np.uint8) > 0), pa.array(tokens), pa.array(known), pa.array(np.full(size, total)), pa.array(sums - tokens * rest), pa.array(np.frombuffer(scores, "<f8"))]
             yield pa.RecordBatch.from_arrays([table.column("ids")[own].values, *cols], names=[id_col, "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
-    empty = lambda *names: [F.lit(None).cast("binary").alias(n) for n in names]
-    left = cut.select("slice", "ids", "held", "tokens", "scores", *empty("sums", "known"))
-    right = answered.where("slice >= 0").select("slice", F.lit(None).cast(f"array<{kind}>").alias("ids"), *empty("held", "tokens", "scores"), "sums", "known")
-    met = left.unionByName(right).repartition("slice").sortWithinPartitions("slice")
+    left = cut.where("slice IS NOT NULL").select("slice", "ids", "held", "tokens", *empty("scores", "sums", "known"))
+    right = answered.where("slice >= 0").unionByName(voiced, allowMissingColumns=True)
+    met = left.unionByName(right, allowMissingColumns=True).repartition("slice").sortWithinPartitions("slice")
     return met.mapInArrow(finish, f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

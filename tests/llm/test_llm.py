@@ -272,6 +272,24 @@ def test_suffix_tree_base_score_and_distributions(docs):
         assert (10 ** tree.log10(keys)).sum() == pytest.approx(1)
 
 
+def test_suffix_tree_keeps_rare_contexts_of_a_large_corpus(spark):
+    common = F.repeat(F.lit("lorem ipsum dolor "), 30_000)
+    many = spark.range(30).select(F.col("id").alias("doc_id"), F.concat(common, F.lit("zqx vbnmrty wbnmrtk")).alias("text"))
+    tree = suffixtree.learn(many, F.lit(True))
+    after = 10 ** tree.log10(suffixtree.grams(suffixtree.symbols(["a zqx"])[0]))
+    assert after[4] > 0.9  # x after zq, which is seen 30 times in 16 MB
+    some = many.select("doc_id", F.concat(F.lit("vbnmrty wbnmrtk "), F.col("doc_id").cast("string")).alias("text"))
+    whole = suffixtree.learn(some, F.lit(True), depth=7)
+    got = suffixtree.score(some, F.lit(False), tree_bytes=100, chunk_bytes=50).collect()
+    assert len(got) == 30
+    texts = {r["doc_id"]: r["text"] for r in some.collect()}
+    for r in got:
+        s = suffixtree.symbols([texts[r["doc_id"]]])[0]
+        assert r["score"] == pytest.approx(whole.log10(suffixtree.grams(s, 7)).sum(), rel=1e-5)
+    apart = 10 ** whole.log10(suffixtree.grams(suffixtree.symbols(["vbnmrty wbnmrtk"])[0], 7))
+    assert apart[6] > 0.9 and apart[14] > 0.9  # y or k by what is six symbols back
+
+
 def test_viterbi_shortcut_equals_the_full_programme():
     rng = np.random.default_rng(4)
     model = langid.LanguageModel(("a", "b", "c"), np.zeros((16, 3), np.float32), np.ones((len(langid.SCRIPTS), 3), bool))
