@@ -3,7 +3,10 @@
 A trie holds the vocabulary: pieces that start a word below one root, pieces inside a word below
 another. Each node has a failure link and the number of pieces that greedy longest match has
 settled once reading fails there, so a word's number of pieces needs one pass over its characters
-and no piece is ever built. A word that the vocabulary can't cover counts as one unknown piece.
+and no piece is ever built. A bare word mark in the vocabulary is a piece without characters: where
+no longer piece starts the word, it counts one and leads to the inner pieces. With byte pieces, a
+character that no piece covers counts its UTF-8 bytes. Without them, a word that the vocabulary
+can't cover counts as one unknown piece.
 
 Words are runs of characters other than space and U+0009..U+000D. Null text is the empty text.
 No row depends on another, so there is no shuffle.
@@ -22,9 +25,9 @@ from quillgrid.session import ship
 
 
 class LongestMatch:
-    """first: pieces at a word's start; inner: pieces after that."""
+    """first: pieces at a word's start (the empty one is the bare mark); inner: pieces after that; by_bytes: characters that no piece covers count their bytes."""
 
-    def __init__(self, first: set[str], inner: set[str], memory: int = 400_000):
+    def __init__(self, first: set[str], inner: set[str], memory: int = 400_000, by_bytes: bool = False):
         self.child: list[dict[str, int]] = [{}, {}]
         ends: set[int] = set()
         for root, pieces in ((0, first), (1, inner)):
@@ -39,6 +42,8 @@ class LongestMatch:
                 if p:
                     ends.add(node)
         self.fail, self.pops = [-1] * len(self.child), [0] * len(self.child)
+        if "" in first:
+            self.fail[0], self.pops[0] = 1, 1
         todo = deque([0, 1])
         while todo:
             u = todo.popleft()
@@ -47,13 +52,15 @@ class LongestMatch:
                 if v in ends:
                     self.fail[v], self.pops[v] = 1, 1
                     continue
-                z, n = self.fail[u], self.pops[u]
+                last, z, n = u, self.fail[u], self.pops[u]
                 while z >= 0 and ch not in self.child[z]:
                     n += self.pops[z]
-                    z = self.fail[z]
+                    last, z = z, self.fail[z]
                 if z >= 0:
                     self.fail[v], self.pops[v] = self.child[z][ch], n
-        self.memory, self.known = memory, {}
+                elif by_bytes and last == 1:  # all before ch is settled, and no inner piece starts with it
+                    self.fail[v], self.pops[v] = 1, n + len(ch.encode())
+        self.memory, self.known, self.by_bytes = memory, {}, by_bytes
 
     def count(self, word: str) -> int:
         """Number of pieces of a word; 0 if it is unknown."""
@@ -61,6 +68,9 @@ class LongestMatch:
         at, n = 0, 0
         for ch in word:
             while (nxt := child[at].get(ch)) is None:
+                if at == 1 and self.by_bytes:
+                    n, nxt = n + len(ch.encode()), 1
+                    break
                 n += pops[at]
                 at = fail[at]
                 if at < 0:
@@ -89,14 +99,14 @@ _LOADED: dict[str, LongestMatch] = {}
 
 
 def from_sentencepiece(path: str) -> LongestMatch:
-    """Pieces with the word mark start a word (without it), the others are inner; control and byte pieces are left out. One a worker process."""
+    """Pieces with the word mark start a word (without it), the others are inner; byte pieces, if there is one for each byte, stand for other characters; control pieces are left out. One a worker process."""
     if path not in _LOADED:
         import sentencepiece
 
         model = sentencepiece.SentencePieceProcessor(model_file=path)
         pieces = [model.id_to_piece(i) for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))]
         mark = "▁"
-        _LOADED[path] = LongestMatch({p[1:] for p in pieces if p[0] == mark}, {p for p in pieces if p[0] != mark})
+        _LOADED[path] = LongestMatch({p[1:] for p in pieces if p[0] == mark}, {p for p in pieces if p[0] != mark}, by_bytes=sum(map(model.is_byte, range(model.get_piece_size()))) == 256)
     return sole(_LOADED[path])
 
 
