@@ -264,8 +264,27 @@ def compare(sets: DataFrame, similarity: float, block: int) -> DataFrame:
     return many.repartition("root", "i", "j").sortWithinPartitions("root", "i", "j").mapInArrow(run, "digest binary, links long, root binary")
 
 
+def digested(docs: DataFrame, width: int, text_col: str) -> DataFrame:
+    """docs with the digest of each row's own set, as _digest."""
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
+
+    def run(batches):
+        for part, texts in slices(batches, text_col):
+            yield pa.RecordBatch.from_arrays([*part.columns, pa.array([digest(s) for s in sets_of(texts, width)], pa.binary())], names=[*part.schema.names, "_digest"])
+
+    return docs.mapInArrow(run, f"{fields}, _digest binary")
+
+
 def join(docs: DataFrame, similarity: float = 0.8, width: int = 5, n_runs: int = 12, bucket_limit: int = 128, block: int = 256, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per row of docs: id, class_id (least id with an equal set), n_copies (rows of the class), n_links (other classes of the similarity or more), group_id (least id that links lead to)."""
+    found, known = _joined(docs, similarity, width, n_runs, bucket_limit, block, id_col, text_col)
+    known = known.withColumnRenamed("digest", "_d")
+    out = found.select(id_col, "digest").join(known, F.col("digest") == F.col("_d"))
+    return out.select(id_col, "class_id", "n_copies", "n_links", "group_id")
+
+
+def _joined(docs: DataFrame, similarity: float, width: int, n_runs: int, bucket_limit: int, block: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
+    """The rows' profiles; and digest, class_id, n_copies, n_links, root, group_id of each class."""
     kind = docs.schema[id_col].dataType.simpleString()
     found = materialize(profiles(docs, width, n_runs, id_col, text_col))
     classes = materialize(found.groupBy("digest").agg(F.min(id_col).alias("class_id"), F.count(F.lit(1)).alias("n_copies"), F.max("n").alias("size")))
@@ -281,24 +300,27 @@ def join(docs: DataFrame, similarity: float = 0.8, width: int = 5, n_runs: int =
             yield pa.RecordBatch.from_arrays([*part.columns[1:4], pa.array(tokens, pa.binary())], names=["digest", "root", "size", "tokens"])
 
     texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
-    read = sized.join(texts, sized["class_id"].eqNullSafe(texts["_id"])).select("_text", "digest", "root", "size")
+    texts = digested(texts, width, "_text")
+    read = sized.join(texts, (sized["digest"] == texts["_digest"]) & sized["class_id"].eqNullSafe(texts["_id"])).select("_text", "digest", "root", "size")
     exact = materialize(compare(read.mapInArrow(sets, "digest binary, root binary, size long, tokens binary").where("tokens IS NOT NULL"), similarity, block))
     links = exact.groupBy("digest").agg(F.sum("links").alias("n_links"))
     roots = components(exact.where("digest != root"), "digest", "root").withColumnsRenamed({"node": "digest"})
     known = classes.join(links, "digest", "left").join(roots, "digest", "left").withColumn("root", F.coalesce("root", "digest"))
     known = materialize(known)
     least = known.groupBy("root").agg(F.min("class_id").alias("group_id"))
-    known = known.join(least, "root").select(F.col("digest").alias("_d"), "class_id", "n_copies", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), "group_id")
-    out = found.select(id_col, "digest").join(known, F.col("digest") == F.col("_d"))
+    known = known.join(least, "root").select("digest", "class_id", "n_copies", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), "root", "group_id")
     assert kind
-    return out.select(id_col, "class_id", "n_copies", "n_links", "group_id")
+    return found, known
 
 
-def deduplicated(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
-    """docs with one document of each group: the one of least id; of its repeated rows, one."""
-    kept = join(docs, id_col=id_col, **options).where(F.col(id_col).eqNullSafe(F.col("group_id")))
-    kept = kept.groupBy(F.col(id_col).alias("_kept")).agg(F.count(F.lit(1)).alias("_rows"))
-    out = docs.join(kept, docs[id_col].eqNullSafe(kept["_kept"]))
+def deduplicated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8, width: int = 5, n_runs: int = 12, bucket_limit: int = 128, block: int = 256) -> DataFrame:
+    """docs with one row of each group: of the class with the least id (a null one last; then by digest), a row of that id whose own text is of the class."""
+    found, known = _joined(docs, similarity, width, n_runs, bucket_limit, block, id_col, text_col)
+    chosen = known.groupBy("root").agg(F.min(F.struct(F.col("class_id").isNull().alias("none"), "class_id", "digest")).alias("c")).select(F.col("c.digest").alias("_kept"), F.col("c.class_id").alias("_least"))
+    rows = found.join(chosen, (F.col("digest") == F.col("_kept")) & F.col(id_col).eqNullSafe(F.col("_least")))
+    kept = materialize(rows.groupBy("_kept", "_least").agg(F.count(F.lit(1)).alias("_rows")))
+    own = digested(docs, width, text_col)
+    out = own.join(kept, (own["_digest"] == kept["_kept"]) & own[id_col].eqNullSafe(kept["_least"]))
     if kept.where("_rows > 1").limit(1).count():
-        return out.where("_rows = 1").drop("_kept", "_rows").unionByName(out.where("_rows > 1").drop("_kept", "_rows").dropDuplicates([id_col]))
-    return out.drop("_kept", "_rows")
+        out = out.where("_rows = 1").unionByName(out.where("_rows > 1").dropDuplicates(["_digest"]))
+    return out.select(*(F.col(f"`{c}`") for c in docs.columns))

@@ -251,6 +251,15 @@ def test_chosen_path_join_equals_brute_force(spark, docs):
     assert chosenpath.join(more.limit(0)).count() == 0
 
 
+def test_deduplicated_keeps_null_ids_and_texts_that_share_an_id(spark):
+    unlike = [" ".join(f"w{i}x{j}" for j in range(30)) for i in range(8)]
+    near = " ".join([*unlike[6].split()[:-1], "changed"])
+    rows = [(None, unlike[0]), (None, unlike[1]), (None, unlike[1]), (None, unlike[2]), (1, unlike[3]), (1, unlike[4]), (2, unlike[5]), (3, unlike[5]), (3, unlike[6]), (4, near), (None, near), (None, None), (None, "")]
+    kept = [(r["doc_id"], r["text"] or "") for r in chosenpath.deduplicated(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
+    want = [(None, unlike[0]), (None, unlike[1]), (None, unlike[2]), (1, unlike[3]), (1, unlike[4]), (2, unlike[5]), (3, unlike[6]), (None, "")]
+    assert sorted(kept, key=str) == sorted(want, key=str)
+
+
 def test_overlaps_by_blocks():
     rng = np.random.default_rng(2)
     left, right = ([np.unique(rng.integers(0, 60, 30).astype(np.uint64)) for _ in range(n)] for n in (7, 5))
