@@ -13,7 +13,8 @@ undo them. Kinds, in the order in which they are looked for:
 * ``ip``: four numbers up to 255, and so are the pseudonym's;
 * ``date``: valid days as year-month-day, or day and month with a year behind, from 1900 to 2099; the pseudonym is a valid day.
 
-Numbers that fail their test (such as digits without a right check digit) stay as they are. Null
+A match that fails its test is tried again without its last groups, and the search goes on right
+behind its start; numbers that fail even then (such as digits without a right check digit) stay. Null
 text stays null, empty text empty. All other columns pass unchanged; no row depends on another.
 """
 
@@ -44,11 +45,24 @@ _PATTERN = re.compile(
     r"|(?P<ssn>(?<![0-9\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-]))"
     r"|(?P<ip>(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?![0-9]|\.[0-9]))"
     r"|(?P<phone>(?<![0-9A-Za-z+])\+[0-9]{1,3}[ .\-]?(?:\([0-9]{2,4}\)[ .\-]?)?[0-9]{2,4}(?:[ .\-]?[0-9]{2,4}){1,4}(?![0-9])|(?<![0-9A-Za-z+])\([0-9]{3}\) ?[0-9]{3}[ .\-][0-9]{4}(?![0-9])|(?<![0-9A-Za-z+\-])[0-9]{3}-[0-9]{3}-[0-9]{4}(?![0-9\-]))"
-    r"|(?P<card>(?<![0-9A-Za-z])(?:[0-9]{13,19}|[0-9]{4}(?P<gap>[ \-])[0-9]{4}(?P=gap)[0-9]{4}(?P=gap)[0-9]{1,7}|[0-9]{4}[ \-][0-9]{6}[ \-][0-9]{5})(?![0-9A-Za-z]))"
+    r"|(?P<card>(?<![0-9A-Za-z])(?:[0-9]{13,19}|[0-9]{4}(?P<gap>[ \-])[0-9]{4}(?P=gap)[0-9]{4}(?P=gap)(?:[0-9]{4}(?P=gap)[0-9]{3}|[0-9]{1,7})|[0-9]{4}[ \-][0-9]{6}[ \-][0-9]{5})(?![0-9A-Za-z]))"
 )
+#: Characters of an IBAN by country.
+_IBAN_SIZES = {c: int(x[:2]) for x in "15:NO 16:BE 18:DK,FO,FI,GL,NL,SD,FK 19:MK,SI 20:AT,BA,EE,KZ,LT,LU,XK,MN 21:CH,HR,LI,LV 22:BG,BH,CR,DE,GB,GE,IE,ME,RS,VA 23:AE,GI,IL,IQ,OM,TL,SO 24:AD,CZ,ES,MD,PK,RO,SA,SE,SK,TN,VG 25:LY,PT,ST 26:IS,TR 27:BI,DJ,FR,GR,IT,MC,MR,SM 28:AL,AZ,BY,CY,DO,GT,HU,LB,NI,PL,SV 29:BR,EG,PS,QA,UA 30:JO,KW,MU,YE 31:MT,SC 32:LC 33:RU".split() for c in x[3:].split(",")}
 _MAYBE = re.compile(r"[0-9@]|AKIA|ASIA")
 
 
+def cuts(kind: str, text: str) -> list[int]:
+    """Ends to try for a match: for an IBAN first its country's; the whole; then shorter ones at group borders."""
+    ends = [len(text)]
+    if kind in ("iban", "card", "phone"):
+        ends += [m.start() for m in re.finditer(r"(?<=[0-9A-Z])[ .\-]", text)][::-1]
+    if kind == "iban":
+        own = [e for e in ends if len(text[:e].replace(" ", "")) == _IBAN_SIZES.get(text[:2])]
+        ends = [*own, *(e for e in ends if e not in own)]
+    return ends
+
+
 class Feistel:
     """Keyed permutations of the integers below a bound: an alternating unbalanced network over two parts, walked until the value is below the bound."""
 
@@ -209,15 +223,30 @@ class Scrubber:
         if not text or not _MAYBE.search(text):
             return text
 
-        def swap(m: re.Match) -> str:
+        out, at, m = [], 0, _PATTERN.search(text)
+        while m:
             kind = next(k for k in KINDS if m[k] is not None)
-            new = self.pseudonym(kind, m[0])
+            size, new = self.first_valid(kind, m[0])
+            if size:
+                out += [text[at : m.start()], new]
+                at = m.start() + size
+                note(kind, m.start(), at)
+            m = _PATTERN.search(text, m.start() + (size or 1))
+        return "".join([*out, text[at:]])
+
+    def first_valid(self, kind: str, text: str) -> tuple[int, str]:
+        """Length of the first of a match's cuts that passes its test, and its pseudonym; 0 if none does."""
+        tried: list[int] = []
+        for end in cuts(kind, text):
+            new = self.pseudonym(kind, text[:end])
             if new is None:
-                return m[0]
-            note(kind, m.start(), m.end())
-            return new
-
-        return _PATTERN.sub(swap, text)
+                tried.append(end)
+                continue
+            # permuted on until the cuts that failed fail again, so that it can be undone
+            while any(self.pseudonym(kind, (new + text[end:])[:e]) is not None for e in tried):
+                new = self.pseudonym(kind, new)
+            return end, new
+        return 0, ""
 
 
 _LOADED: dict[bytes, Scrubber] = {}

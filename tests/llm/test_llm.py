@@ -213,6 +213,21 @@ def test_pseudonyms_keep_formats_links_and_can_be_undone():
     assert there.scrub(None) is None and there.scrub("") == "" and there.scrub("no numbers 12 here") == "no numbers 12 here"
 
 
+def test_pseudonyms_of_values_with_a_tail():
+    there, back = pii.Scrubber(b"k"), pii.Scrubber(b"k", back=True)
+    body = "411111111111111100"
+    card = body + next(c for c in "0123456789" if pii.luhn(body + c))
+    for value, tail in (
+        ("BE68 5390 0754 7034", " EUR"), ("ES91 2100 0418 4502 0005 1332", " I"), ("ES9121000418450200051332", " 2024"), ("AT61 1904 3002 3457 3201", " A"),
+        ("+44 20 7946 0958", " 2023 1200"), (" ".join([card[:4], card[4:8], card[8:12], card[12:16], card[16:]]), " x"), ("4111 1111 1111 1111", " 123"),
+    ):
+        for lead in ("", "AB12 CDEF GHIJ " if value[0].isalpha() else "see "):
+            text = lead + value + tail
+            new = there.scrub(text)
+            assert new != text and len(new) == len(text) and new.endswith(tail) and value[-4:] != new[: -len(tail)][-4:], text
+            assert back.scrub(new) == text
+
+
 def test_pseudonymise_keeps_columns(docs, empty):
     out = pii.pseudonymise(docs, b"k", counts_col="n")
     assert out.columns == [*docs.columns, "n"] and out.count() == docs.count()
