@@ -28,7 +28,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from quillgrid.llm.textcore import slices, sole
+from quillgrid.llm.textcore import held, slices
 from quillgrid.session import ship
 
 #: The usual pre-splitting pattern of byte-level BPE (a fixed value).
@@ -200,14 +200,9 @@ class ByteBpe:
         return self.decode_bytes(ids).decode("utf-8", "replace")
 
 
-_LOADED: dict[tuple, ByteBpe] = {}
-
-
 def loaded(path: str) -> ByteBpe:
     """One coder a worker process."""
-    if path not in _LOADED:
-        _LOADED[path] = ByteBpe(path)
-    return sole(_LOADED[path])
+    return held(("bpe", path), lambda: ByteBpe(path))
 
 
 def encode(df: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from quillgrid.llm.textcore import joined, mix64, slices, sole, word_bounds
+from quillgrid.llm.textcore import held, joined, mix64, release, slices, word_bounds
 from quillgrid.session import ship
 
 #: Ranges of code points by script (fixed values).
@@ -203,7 +203,8 @@ def label(df: DataFrame, model: LanguageModel, penalty: float = 15.0, text_col:
     names = model.languages
 
     def run(batches):
-        labeller = sole(Labeller(model, penalty))
+        release()  # of the last task's model
+        labeller = held("languages", lambda: Labeller(model, penalty))
         for part, texts in slices(batches, text_col):
             langs, scores, found = [], [], []
             for at in labeller.words(texts):

@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quillgrid.llm.textcore import mix64, slices, sole
+from quillgrid.llm.textcore import held, mix64, slices
 from quillgrid.session import materialize, ship
 
 BLOCK = 16
@@ -119,13 +119,8 @@ class ChunkedTokenizer:
         return np.array(self.inner.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
-_LOADED: dict[str, ChunkedTokenizer] = {}
-
-
 def _tokenizer(path: str) -> ChunkedTokenizer:
-    if path not in _LOADED:
-        _LOADED[path] = ChunkedTokenizer(path)
-    return sole(_LOADED[path])
+    return held(("tokenizer", path), lambda: ChunkedTokenizer(path))
 
 
 # --- checksums of concatenations -------------------------------------------------------------

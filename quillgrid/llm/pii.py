@@ -30,7 +30,7 @@ from collections.abc import Callable
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from quillgrid.llm.textcore import slices, sole
+from quillgrid.llm.textcore import held, slices
 from quillgrid.session import ship
 
 KINDS = ("secret", "email", "card", "iban", "ssn", "phone", "ip", "date")
@@ -249,13 +249,8 @@ class Scrubber:
         return 0, ""
 
 
-_LOADED: dict[bytes, Scrubber] = {}
-
-
 def _scrubber(key: bytes) -> Scrubber:
-    if key not in _LOADED:
-        _LOADED[key] = Scrubber(key)
-    return sole(_LOADED[key])
+    return held(("scrubber", key), lambda: Scrubber(key))
 
 
 def pseudonymise(df: DataFrame, key: bytes, text_col: str = "text", counts_col: str | None = None) -> DataFrame:

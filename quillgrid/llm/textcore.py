@@ -6,6 +6,9 @@ on every machine; they depend on the word's UTF-8 bytes only.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -20,16 +23,36 @@ _INVERSE = pow(_BASE, -1, 1 << 64)
 _POWERS: dict[str, np.ndarray] = {}
 
 
-_HOLDER: list = []
+_HELD: dict = {}
 
 
-def sole(holder):
-    """Let one operator's memory of recent words fill a worker process at a time: the last holder forgets, unless it is this one."""
-    if _HOLDER and _HOLDER[0] is not holder:
-        _HOLDER.pop().forget()
-    if not _HOLDER:
-        _HOLDER.append(holder)
-    return holder
+def release() -> None:
+    """Free what operators hold in this worker process (vocabularies, models, recent words), and give the memory back to the system.
+
+    Workers are used again by the next operator's tasks, which call this or held() first.
+    """
+    for holder in _HELD.values():
+        holder.forget()
+    _HELD.clear()
+    gc.collect()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries return memory on their own
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def held(key, make):
+    """The one object that operators hold in a worker process: that of ``key``, made if another one or none is there."""
+    if key not in _HELD:
+        release()
+        _HELD[key] = make()
+    return _HELD[key]
+
+
+def unused(name: str, *frames) -> str:
+    """``name``, with underscores added until no column of the frames is called so."""
+    taken = {c.lower() for f in frames for c in f.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
 
 def mix64(x: np.ndarray) -> np.ndarray:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quillgrid.llm.textcore import slices, sole
+from quillgrid.llm.textcore import held, release, slices
 from quillgrid.session import materialize, ship
 
 _LETTERS = re.compile(r"[^\W\d_]+")
@@ -165,7 +165,8 @@ def score(df: DataFrame, model: OrdinalModel, text_col: str = "text", out_col: s
     top = len(model.thresholds)
 
     def run(batches):
-        scorer = sole(Scorer(model))
+        release()  # of the last task's model
+        scorer = held("toxicity", lambda: Scorer(model))
         for part, texts in slices(batches, text_col):
             chance = model.chances(np.array([scorer.eta(t) for t in texts]))
             each = -np.diff(np.c_[np.ones(len(texts)), chance, np.zeros(len(texts))], axis=1)

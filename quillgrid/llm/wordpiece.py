@@ -20,7 +20,7 @@ from collections import deque
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from quillgrid.llm.textcore import WORD, slices, sole
+from quillgrid.llm.textcore import WORD, held, slices
 from quillgrid.session import ship
 
 
@@ -95,19 +95,17 @@ class LongestMatch:
         return found
 
 
-_LOADED: dict[str, LongestMatch] = {}
-
-
 def from_sentencepiece(path: str) -> LongestMatch:
     """Pieces with the word mark start a word (without it), the others are inner; byte pieces, if there is one for each byte, stand for other characters; control pieces are left out. One a worker process."""
-    if path not in _LOADED:
+
+    def load() -> LongestMatch:
         import sentencepiece
 
         model = sentencepiece.SentencePieceProcessor(model_file=path)
         pieces = [model.id_to_piece(i) for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))]
         mark = "▁"
-        _LOADED[path] = LongestMatch({p[1:] for p in pieces if p[0] == mark}, {p for p in pieces if p[0] != mark}, by_bytes=sum(map(model.is_byte, range(model.get_piece_size()))) == 256)
-    return sole(_LOADED[path])
+        return LongestMatch({p[1:] for p in pieces if p[0] == mark}, {p for p in pieces if p[0] != mark}, by_bytes=sum(map(model.is_byte, range(model.get_piece_size()))) == 256)
+    return held(("pieces", path), load)
 
 
 def token_counts(df: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from quillgrid.llm import bpe, chosenpath, langid, packing, pii, quality, suffixtree, toxicity, voronoi, wordpiece
+from quillgrid.llm.components import Forest, components
 from quillgrid.llm.queries import vocabulary
 
 SF = "/root/testdata/sf0.001"
@@ -257,10 +258,10 @@ def test_chosen_path_join_equals_brute_force(spark, docs):
         for b in classes:
             if a != b and a and b and 10 * len(a & b) >= 8 * len(a | b):
                 links[reps[a]] += 1
-    for limit, block in ((128, 256), (4, 5)):
-        for r in chosenpath.join(more, bucket_limit=limit, block=block).collect():
+    for how in ({}, {"work": 40, "hot": 7, "block": 3000}):
+        for r in chosenpath.join(more, **how).collect():
             c = reps[sets[r["doc_id"]]]
-            assert (r["class_id"], r["n_links"]) == (c, links[c])
+            assert (r["class_id"], r["n_links"]) == (c, links[c]), how
     kept = chosenpath.deduplicated(more)
     assert kept.columns == more.columns and kept.groupBy("doc_id").count().where("count > 1").count() == 0
     assert chosenpath.join(more.limit(0)).count() == 0
@@ -275,6 +276,64 @@ def test_deduplicated_keeps_null_ids_and_texts_that_share_an_id(spark):
     assert sorted(kept, key=str) == sorted(want, key=str)
 
 
+@pytest.mark.parametrize("similarity", [0.5, 0.8, 0.9])
+def test_chosen_path_join_reaches_its_recall(spark, similarity):
+    """Some 1,500 pairs that are just similar enough, among texts that share a passage; sizes differ, also across powers of two."""
+    rng = np.random.default_rng(int(100 * similarity))
+    passage = [f"p{i}" for i in range(12)]
+    rows = []
+    for i in range(750):
+        n = int(rng.integers(20, 150))
+        words = [f"w{i}x{j}" for j in range(n)]
+        cut = max(1, int(0.9 * (1 - similarity) * (n - 4)))  # without its last words, a text keeps a little more than the similarity
+        rows += [(3 * i, words), (3 * i + 1, words[: n - cut]), (3 * i + 2, words[cut:])]
+    rows = [(k, " ".join(ws + passage if k // 3 % 2 else passage + ws)) for k, ws in rows]
+    sets = jaccard_truth(dict(rows))
+    truth = collections.Counter()
+    for a, b in ((x, y) for i in range(0, len(rows), 3) for x in range(i, i + 3) for y in range(i, x)):
+        if len(sets[a] & sets[b]) >= similarity * len(sets[a] | sets[b]) - 1e-9:
+            truth[a] += 1
+            truth[b] += 1
+    got = {r["doc_id"]: r["n_links"] for r in chosenpath.join(spark.createDataFrame(rows, "doc_id long, text string"), similarity=similarity).collect()}
+    total, found = sum(truth.values()), sum(got.values())
+    assert total > 1000 and all(got[k] <= truth[k] for k, _ in rows) and found >= 0.997 * total
+
+
+def test_runs_follow_the_recall():
+    assert chosenpath.runs_for(0.999, 2) < chosenpath.runs_for(0.9999, 2) < chosenpath.runs_for(0.9999, 6)
+    rng = np.random.default_rng(7)
+    missed = 0
+    for _ in range(400):
+        tokens = rng.integers(0, 2**63, 200).astype(np.uint64)
+        a, b = (np.unique(t) for t in (tokens[:180], tokens[20:]))  # similarity 0.8
+        x, y = (np.concatenate(chosenpath.chosen_paths(t, 0.8, 2, chosenpath.runs_for(0.9, 2))) for t in (a, b))
+        missed += not len(np.intersect1d(x, y))
+    assert missed <= 400 * 0.1 / 3 * 1.6
+
+
+def test_components_in_rounds_and_at_once(spark):
+    rng = np.random.default_rng(8)
+    pairs = [(int(a), int(b)) for a, b in rng.integers(0, 900, (500, 2))] + [(1000 + i, 1001 + i) for i in range(60)] + [(5, 5)]
+    forest = Forest()
+    for a, b in pairs:
+        if a != b:
+            forest.join(a, b)
+    want = sorted(forest.members())
+    edges = spark.createDataFrame(pairs, "a long, b long").repartition(7)
+    for most in (200_000, 10):
+        assert sorted(map(tuple, components(edges, most=most).collect())) == want
+
+
+def test_near_parts_with_little_work_says_what_is_left():
+    rng = np.random.default_rng(9)
+    bits = rng.integers(0, 2**63, (40, 2)).astype(np.uint64)
+    bits[10:20] = bits[10]
+    part, met = chosenpath.near_parts(bits, np.full(40, 30), 0.8)
+    assert met.all() and len(set(part.tolist())) == 31
+    part, met = chosenpath.near_parts(bits, np.full(40, 30), 0.8, work=100)
+    assert met.any() and not met.all()
+
+
 def test_overlaps_by_blocks():
     rng = np.random.default_rng(2)
     left, right = ([np.unique(rng.integers(0, 60, 30).astype(np.uint64)) for _ in range(n)] for n in (7, 5))
