@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from quillgrid.llm import chosenpath, langid, packing, pii, toxicity
 from quillgrid.llm.queries import KEY, vocabulary
+from quillgrid.llm.textcore import unused
 from quillgrid.session import materialize, table
 
 #: No SQL: the models are fitted. tests/llm holds the stages against brute force.
@@ -19,29 +20,42 @@ ORACLE_SQL = None
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose chance to be toxic is under one half; the model is fitted to the labelled ones among them."""
-    model = toxicity.fit(docs, table(spark, sf_dir, "labels"))
-    return toxicity.score(docs, model, out_col="_toxicity").where("_toxicity.p_toxic < 0.5").drop("_toxicity")
+    """Documents whose chance to be toxic is under one half; the model is fitted to the labelled ones among them.
+
+    Null and empty texts have no words, so the model's base chance; without labelled rows nothing is
+    dropped. Repeated rows are judged alike. Any further columns are kept, whatever their names.
+    """
+    model, out = toxicity.fit(docs, table(spark, sf_dir, "labels")), unused("_toxicity", docs)
+    return toxicity.score(docs, model, out_col=out).where(F.col(out)["p_toxic"] < 0.5).drop(out)
 
 
 def drop_unknown_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with letters, half of them or more in spans of one language; the model learns from rows with a language."""
-    model = langid.fit(docs, F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 3 != 1, F.lit(True)))
-    return langid.label(docs, model, out_col="_language", spans=False).where("_language.lang != 'und' AND _language.score >= 0.5").drop("_language")
+    """Documents with letters, half of them or more in spans of one language; the model learns from rows with a language.
+
+    Null texts and those without a letter go. Rows with a null id are learned from. Ties go to the
+    earlier language's name. Further columns are kept, whatever their names; an empty table stays empty.
+    """
+    model, out = langid.fit(docs, F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 3 != 1, F.lit(True))), unused("_language", docs)
+    found = F.col(out)
+    return langid.label(docs, model, out_col=out, spans=False).where((found["lang"] != "und") & (found["score"] >= 0.5)).drop(out)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that of the least id, of each group of near copies."""
+    """One document, that of the least id, of each group of near copies.
+
+    Null ids come last; texts without words (null, empty) are one group; repeated rows are copies.
+    Further columns are kept, whatever their names; an empty table stays empty.
+    """
     return chosenpath.deduplicated(docs)
 
 
 def pseudonymise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with pseudonyms for personal data; lengths stay as they are."""
+    """Documents with pseudonyms for personal data; lengths stay as they are, and so do null texts and all other columns."""
     return pii.pseudonymise(docs, KEY)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of all documents in sequences of 2048 tokens."""
+    """The pieces of all documents in sequences of 2048 tokens; a null text is empty, so one token. Other columns are not read."""
     return packing.pack(docs, vocabulary("word_bpe_49k.json"))
 
 
