@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quillgrid.llm.textcore import held, mix64, slices
+from quillgrid.llm.textcore import held, mix64, release, slices
 from quillgrid.session import materialize, ship
 
 BLOCK = 16
@@ -278,7 +278,7 @@ def profiles(docs: DataFrame, tokenizer: str, end_id: int, id_col: str, text_col
                 blocks.append(np.array([zlib.crc32(raw[i : i + 4 * BLOCK]) for i in range(0, len(raw), 4 * BLOCK)], "<u4").tobytes())
                 term, freq = np.unique(ids[:-1], return_counts=True)
                 terms.append(term.astype("<u4").tobytes())
-                freqs.append(np.minimum(freq, 65535).astype("<u2").tobytes())
+                freqs.append(freq.astype("<u4").tobytes())
                 wide = ids.astype(np.uint64)
                 routes.append(int(mix64(wide[:-1] << np.uint64(32) | wide[1:]).min().astype(np.int64)) if len(ids) > 1 else 0)
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(counts, pa.int64()), pa.array(routes, pa.int64()), *(pa.array(x, pa.binary()) for x in (blocks, terms, freqs))], names=[id_col, "tokens", "route", "blocks", "terms", "freqs"])
@@ -296,6 +296,7 @@ def pack(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, s
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches):
+        release()  # of the tokenizer
         base = TaskContext.get().partitionId() << 36
         sums, held, size = Checksums(), [], 0
         for batch in batches:
@@ -317,7 +318,7 @@ def pack(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, s
         table = pa.Table.from_batches(held).combine_chunks()
         length = table.column("tokens").to_numpy()
         terms, freqs, blocks = (table.column(c).to_pylist() for c in ("terms", "freqs", "blocks"))
-        shard = Shard(length, np.frombuffer(b"".join(terms), "<u4"), np.frombuffer(b"".join(freqs), "<u2"), np.repeat(np.arange(len(length)), [len(t) // 4 for t in terms]))
+        shard = Shard(length, np.frombuffer(b"".join(terms), "<u4"), np.frombuffer(b"".join(freqs), "<u4"), np.repeat(np.arange(len(length)), [len(t) // 4 for t in terms]))
         doc, start, size, seq, offset = pack_shard(shard, window, query_terms).T
         counts = np.array([len(b) // 4 for b in blocks])
         first = (np.cumsum(counts) - counts)[doc] + start // BLOCK

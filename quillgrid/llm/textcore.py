@@ -35,6 +35,7 @@ def release() -> None:
         holder.forget()
     _HELD.clear()
     gc.collect()
+    pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):  # other C libraries return memory on their own
         ctypes.CDLL("libc.so.6").malloc_trim(0)
 
