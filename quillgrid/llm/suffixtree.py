@@ -8,34 +8,40 @@ entropy). A state's distribution is its counts mixed with that suffix's distribu
 number of different next symbols), down to the uniform one, so each sums to 1. A text's score is the
 log10 probability of all its symbols, each by its longest state.
 
-1. Training texts' grams are counted in each task and summed by shards, a shard having all grams whose
-   latest TOP context symbols are its own. Contexts shorter than that (256**TOP arcs at most) come to
-   the driver and are broadcast; all longer ones are decided and kept in their shard.
-2. Texts are read in slices of about a megabyte, and in chunks of slices. A chunk's distinct grams go
-   to the tree's shards, which return their log10 probabilities (as 32-bit floats); its texts then
-   meet the answers and are scored. Words go to shards by hash, each word once a slice with the
-   slice's documents that hold it.
-3. A shard of words sums their training counts and returns each slice's part of the base score.
-
-Words are told apart by 64-bit hashes. Null text is empty: its only token is the end. A row with a
-null id is trained on; each row is a text of its own, also where ids repeat.
+1. Contexts shorter than TOP symbols (256**TOP arcs at most) are counted first, come to the driver and
+   are broadcast.
+2. Texts are written in chunks of some megabytes. A chunk's distinct grams and words, with their counts
+   in the chunk's training texts, go to shards: grams by the latest TOP symbols of their context, so a
+   shard has all arcs of its longer contexts; words by hash.
+3. A shard sums what all chunks sent, decides its states, and answers each chunk's grams with their
+   log10 probabilities (32-bit floats) and its words with their training counts.
+4. A chunk's texts meet the answers and are scored.
+
+So each chunk's distinct grams are shuffled once, and their answers once. A shard holds its summed arcs and
+the packed requests for its contexts in memory; its size is fixed by ``tree_bytes``, but the requests for
+one latest TOP symbols all go to one shard.
+
+Words are told apart by 64-bit hashes. Null and empty texts have one token, the end. A row with a null
+id is trained on; each row is a text of its own, also where ids repeat. Other columns are not read; an
+empty table has no rows.
 """
 
 from __future__ import annotations
 
-import zlib
+import struct
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
 from quillgrid.llm.components import runs
-from quillgrid.llm.textcore import hashed_words, mix64, slices
+from quillgrid.llm.textcore import mix64, release, slices, span_hashes
 from quillgrid.session import materialize, ship
 
 DEPTH = 5
@@ -43,6 +49,7 @@ DEPTH = 5
 REACH = 7
 TOP = 3
 _SYMBOLS = bytes([1, *(b + 32 if 65 <= b <= 90 else b for b in range(1, 256))])
+_LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _END_WORD = np.uint64(0xE5D0E5D0E5D0E5D1)
 
 
@@ -88,20 +95,36 @@ def _lower(keys: np.ndarray, n: np.ndarray, steps: int) -> list[tuple[np.ndarray
 def _dealt(keys: np.ndarray, depth: int, shards: int) -> Iterator[tuple[int, np.ndarray]]:
     """Shards and the places of their keys, by the latest TOP symbols of the context, so a shard knows all next symbols of its longer contexts."""
     latest = keys >> np.uint64(8 * (depth - TOP)) & np.uint64((1 << 8 * TOP) - 1)
-    shard = (mix64(latest) % np.uint64(shards)).astype(np.int64)
+    yield from _grouped((mix64(latest) % np.uint64(shards)).astype(np.int64))
+
+
+def _grouped(shard: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
     order = np.argsort(shard, kind="stable")
     edge = np.flatnonzero(np.diff(shard[order], prepend=-1))
     for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(order)], strict=True):
         yield int(shard[order[a]]), order[a:b]
 
 
+def _pressed(x: np.ndarray) -> bytes:
+    """Numbers as compressed planes of bytes, the first bytes of all before the second ones."""
+    return pa.Codec("zstd", compression_level=3).compress(struct.pack("<q", len(x)) + np.ascontiguousarray(x.view(np.uint8).reshape(-1, x.itemsize).T).tobytes(), asbytes=True) if len(x) else b""
+
+
+def _opened(raw: bytes | None, kind: str) -> np.ndarray:
+    if not raw:
+        return np.zeros(0, kind)
+    plain = zstandard.ZstdDecompressor().decompress(raw)
+    n = struct.unpack_from("<q", plain)[0]
+    return np.ascontiguousarray(np.frombuffer(plain, np.uint8, offset=8).reshape(-1, n).T).reshape(-1).view(kind)
+
+
 def _packed(keys: np.ndarray) -> bytes:
     """Ascending keys by their differences."""
-    return zlib.compress(np.diff(keys, prepend=np.uint64(0)).astype("<u8").tobytes(), 1)
+    return _pressed(np.diff(keys, prepend=np.uint64(0)).astype("<u8"))
 
 
 def _unpacked(raw: bytes) -> np.ndarray:
-    return np.cumsum(np.frombuffer(zlib.decompress(raw), "<u8"), dtype=np.uint64)
+    return np.cumsum(_opened(raw, "<u8"), dtype=np.uint64)
 
 
 @dataclass
@@ -156,236 +179,263 @@ class SuffixTree:
         return tree
 
 
-def counted(docs: DataFrame, trains: Column, depth: int, shards: int, least: int, text_col: str) -> DataFrame:
-    """shard, part, keys, n: by shard and depth d (part -d), counts of all arcs of contexts that occur ``least`` times; and what the shards add to the arcs below TOP, by their context's latest symbol (part)."""
-    taught = docs.where(trains).select(F.col(text_col).alias("_text"))
+def gram_blocks(s: np.ndarray, depth: int, step: int = 1 << 20) -> Iterator[tuple[int, np.ndarray]]:
+    """grams(s, depth) in blocks of ``step``: the place of the first, and the block."""
+    for a in range(0, len(s) - 1, step):
+        back = min(a, depth)
+        yield a, grams(s[a - back : a + step + 1], depth)[back:]
 
-    def count(batches):
-        held, size = [], 0
-        for _, texts in slices(batches, "_text"):
-            held.append(np.unique(grams(symbols(texts)[0], depth), return_counts=True))
-            size += len(held[-1][0])
-            if size > 4_000_000:
-                held = [_summed(*map(np.concatenate, zip(*held, strict=True)))]
-                size = len(held[0][0])
-                if size > 3_000_000:
-                    yield from rows(*held[0])
-                    held, size = [], 0
-        if held:
-            yield from rows(*_summed(*map(np.concatenate, zip(*held, strict=True))))
-
-    def rows(keys, n):
-        for i, at in _dealt(keys, depth, shards):
-            yield pa.RecordBatch.from_arrays([pa.array([i], pa.int32()), pa.array([_packed(keys[at])], pa.binary()), pa.array([zlib.compress(n[at].astype("<u4").tobytes(), 1)], pa.binary())], names=["shard", "keys", "n"])
 
-    def add(batches):
-        for table in runs(batches, 1):
-            held, size = [], 0
-            for keys, n in zip(table.column("keys"), table.column("n"), strict=True):
-                held.append((_unpacked(keys.as_py()), np.frombuffer(zlib.decompress(n.as_py()), "<u4").astype(np.int64)))
-                size += len(held[-1][0])
-                if size > 4_000_000:
-                    held = [_summed(*map(np.concatenate, zip(*held, strict=True)))]
-                    size = len(held[0][0]) // 2
-            keys, n = _summed(*map(np.concatenate, zip(*held, strict=True)))
-            shard = table.column("shard")[0].as_py()
-            for d in range(depth, TOP - 1, -1):
-                _, place, all_ = np.unique(keys & np.uint64((1 << 8 * d) - 1), return_inverse=True, return_counts=True)
-                on = np.flatnonzero(np.bincount(place, n, len(all_))[place] >= least)
-                for at in range(0, len(on), 1_000_000):
-                    yield out(shard, -d, keys[on[at : at + 1_000_000]], n[on[at : at + 1_000_000]])
-                keys, n = _summed(keys >> np.uint64(8), n)
-            latest = keys >> np.uint64(8 * (TOP - 2)) & np.uint64(255)
-            for first in np.unique(latest).tolist():
-                yield out(shard, first, keys[latest == first], n[latest == first])
-
-    def out(shard, part, keys, n):
-        return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([part], pa.int32()), pa.array([_packed(keys)], pa.binary()), pa.array([zlib.compress(n.astype("<i8").tobytes(), 1)], pa.binary())], names=["shard", "part", "keys", "n"])
-
-    return materialize(taught.mapInArrow(count, "shard int, keys binary, n binary").repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(add, "shard int, part int, keys binary, n binary"))
+class Chunk:
+    """Some texts: their symbols, where the end marks are, and which texts are held out."""
 
+    def __init__(self, body: bytes, ends: np.ndarray, held: np.ndarray):
+        raw = np.frombuffer(body, np.uint8)
+        self.raw, self.ends, self.held = raw, ends, held
+        self.symbols = np.maximum(raw, 1)
+        self.symbols[ends] = 0
 
-def _counts(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-    keys = [_unpacked(k) for k in table.column("keys").to_pylist()]
-    n = [np.frombuffer(zlib.decompress(x), "<i8") for x in table.column("n").to_pylist()]
-    return _summed(np.concatenate([np.zeros(0, np.uint64), *keys]), np.concatenate([np.zeros(0, np.int64), *n]))
+    @staticmethod
+    def of(texts: list[str | None]) -> tuple[bytes, np.ndarray]:
+        """A leading end mark and each text's symbols with one; and the places of all end marks."""
+        parts = [b" ".join((t or "").encode().translate(_LOWER).split()) for t in texts]
+        return b"\0".join([b"", *parts, b""]), np.cumsum([0, *[len(p) + 1 for p in parts]])
+
+    def grams(self, depth: int) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct grams, and how often they occur in training texts."""
+        found: list = []
+        for a, keys in gram_blocks(self.symbols, depth):
+            text = np.searchsorted(self.ends, np.arange(a + 1, a + 1 + len(keys)), "left") - 1
+            learns = ~self.held[text]
+            found.append(np.unique(keys[learns], return_counts=True))
+            if not learns.all():
+                rest = _distinct(keys[~learns])
+                found.append((rest, np.zeros(len(rest), np.int64)))
+            if sum(len(k) for k, _ in found) > 4_000_000:
+                found = [_summed(*map(np.concatenate, zip(*found, strict=True)))]
+        return _summed(*map(np.concatenate, zip(*found, strict=True)))
+
+    def distinct(self, depth: int) -> np.ndarray:
+        found: list = []
+        for _, keys in gram_blocks(self.symbols, depth):
+            found.append(_distinct(keys))
+            if sum(map(len, found)) > 4_000_000:
+                found = [_distinct(np.concatenate(found))]
+        return _distinct(np.concatenate(found))
+
+    def words(self, step: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+        """Hashes of all tokens, ends included; and the text of each."""
+        gaps = self.raw == 32
+        gaps[self.ends] = True
+        gaps = np.flatnonzero(gaps)
+        cuts = np.unique(gaps[np.minimum(np.searchsorted(gaps, np.arange(0, len(self.raw) + step, step)), len(gaps) - 1)])
+        n = len(self.held)
+        words, owner = [np.full(n, _END_WORD)], [np.arange(n)]
+        for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            own = gaps[slice(*np.searchsorted(gaps, [a, b + 1]))] - a
+            starts, ends = own[:-1] + 1, own[1:]
+            full = starts < ends
+            words.append(span_hashes(self.raw[a : b + 1], starts[full], ends[full]))
+            owner.append(np.searchsorted(self.ends, starts[full] + a, "left") - 1)
+        return np.concatenate(words), np.concatenate(owner)
+
+
+def chunks_of(docs: DataFrame, held_out: Column, chunk_bytes: int, id_col: str | None, text_col: str) -> DataFrame:
+    """chunk, ids, held, ends, body: neighbouring texts of about chunk_bytes in a row."""
+    texts = docs.select((F.col(f"`{id_col}`") if id_col else F.lit(0)).alias("_id"), F.coalesce(held_out, F.lit(False)).alias("_held"), F.col(f"`{text_col}`").alias("_text"))
+    kind = texts.schema["_id"].dataType
+    id_kind = to_arrow_type(kind)
+
+    def run(batches):
+        release()
+        base, ids, held, texts, size = TaskContext.get().partitionId() << 32, [], [], [], 0
+        for part, some in slices(batches, "_text"):
+            ids.append(part.column(0))
+            held.append(part.column(1).to_numpy(zero_copy_only=False))
+            texts += some
+            size += sum(len(t) for t in some if t)
+            if size >= chunk_bytes:
+                yield row(base, ids, held, texts)
+                base, ids, held, texts, size = base + 1, [], [], [], 0
+        if texts:
+            yield row(base, ids, held, texts)
 
+    def row(chunk, ids, held, texts):
+        body, ends = Chunk.of(texts)
+        all_ids = pa.concat_arrays(ids)
+        lists = pa.ListArray.from_arrays(pa.array([0, len(all_ids)], pa.int32()), all_ids)
+        cols = [np.concatenate(held).astype(np.uint8).tobytes(), _pressed(ends.astype("<i8")), pa.Codec("zstd", compression_level=3).compress(body, asbytes=True)]
+        return pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), lists.cast(pa.list_(id_kind)), *(pa.array([c], pa.binary()) for c in cols)], names=["chunk", "ids", "held", "ends", "body"])
 
-def top_tree(counts: DataFrame, least: int, divergence: float, depth: int) -> SuffixTree:
+    return materialize(texts.mapInArrow(run, f"chunk long, ids array<{kind.simpleString()}>, held binary, ends binary, body binary"))
+
+
+def _chunk(held: bytes, ends: bytes, body: bytes) -> Chunk:
+    return Chunk(zstandard.ZstdDecompressor().decompress(body), _opened(ends, "<i8"), np.frombuffer(held, np.uint8) > 0)
+
+
+def top_tree(cut: DataFrame, least: int, divergence: float, depth: int) -> SuffixTree:
     """The contexts below TOP symbols."""
 
+    def count(batches):
+        found: list = []
+        for batch in batches:
+            for held, ends, body in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                chunk = _chunk(held, ends, body)
+                learns = ~chunk.held
+                for a, keys in gram_blocks(chunk.symbols, TOP - 1):
+                    text = np.searchsorted(chunk.ends, np.arange(a + 1, a + 1 + len(keys)), "left") - 1
+                    found.append(np.unique(keys[learns[text]].astype(np.uint32), return_counts=True))
+                found = [_summed(*map(np.concatenate, zip(*found, strict=True)))]
+        if found:
+            keys, n = found[0]
+            for part, at in _grouped((keys >> np.uint32(8 * (TOP - 2)) & np.uint32(255)).astype(np.int64)):
+                yield out(part, keys[at], n[at])
+
     def add(batches):
         for table in runs(batches, 1):
-            keys, n = _counts(table)
-            yield pa.RecordBatch.from_arrays([pa.array([_packed(keys)], pa.binary()), pa.array([zlib.compress(n.tobytes(), 1)], pa.binary())], names=["keys", "n"])
+            yield out(table.column("part")[0].as_py(), *_counts(table))
 
-    short = counts.where("part >= 0").select("part", "keys", "n").repartition("part").sortWithinPartitions("part").mapInArrow(add, "keys binary, n binary")
+    def out(part, keys, n):
+        return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([_packed(keys.astype(np.uint64))], pa.binary()), pa.array([_pressed(n.astype("<i8"))], pa.binary())], names=["part", "keys", "n"])
+
+    kinds = "part int, keys binary, n binary"
+    short = cut.select("held", "ends", "body").mapInArrow(count, kinds).repartition("part").sortWithinPartitions("part").mapInArrow(add, kinds)
     return SuffixTree.grown(_lower(*_counts(short.toArrow()), TOP - 1), least, divergence, depth)  # 256 rows and 256 ** TOP arcs at most
 
 
-def learn(docs: DataFrame, trains: Column, least: int = 10, divergence: float = 0.01, text_col: str = "text", depth: int = DEPTH, tree_bytes: int = 1 << 24) -> SuffixTree:
+def _counts(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """The sums of rows of keys and counts, without keys that are never counted."""
+    held, size = [(np.zeros(0, np.uint64), np.zeros(0, np.int64))], 0
+    for keys, n in zip(table.column("keys"), table.column("n"), strict=True):
+        keys, n = _unpacked(keys.as_py()), _opened(n.as_py(), "<i8" if table.schema.names[0] == "part" else "<u4").astype(np.int64)
+        held.append((keys[n > 0], n[n > 0]))
+        size += len(held[-1][0])
+        if size > 4_000_000:
+            held = [_summed(*map(np.concatenate, zip(*held, strict=True)))]
+            size = len(held[0][0]) // 2
+    return _summed(*map(np.concatenate, zip(*held, strict=True)))
+
+
+def _longer(keys: np.ndarray, n: np.ndarray, depth: int, least: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Counts of arcs by depth, from TOP, of contexts that occur ``least`` times."""
+    out = []
+    for d in range(depth, TOP - 1, -1):
+        _, place = np.unique(keys & np.uint64((1 << 8 * d) - 1), return_inverse=True)
+        on = np.bincount(place, n, place.max(initial=-1) + 1)[place] >= least
+        out.insert(0, (keys[on], n[on]))
+        if d > TOP:
+            keys, n = _summed(keys >> np.uint64(8), n)
+    return out
+
+
+def requests(cut: DataFrame, depth: int, shards: int) -> DataFrame:
+    """shard, chunk, keys, n, words, word_n: each chunk's distinct grams and words with their counts in its training texts, dealt to shards and sorted."""
+
+    def ask(batches):
+        release()
+        for batch in batches:
+            for chunk, held, ends, body in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                texts = _chunk(held, ends, body)
+                keys, n = texts.grams(depth)
+                words, owner = texts.words()
+                words, place = np.unique(words, return_inverse=True)
+                word_n = np.bincount(place, ~texts.held[owner], len(words)).astype("<u4")
+                rows = {i: [_packed(keys[at]), _pressed(n[at].astype("<u4")), b"", b""] for i, at in _dealt(keys, depth, shards)}
+                for i, at in _grouped((words % np.uint64(shards)).astype(np.int64)):
+                    rows.setdefault(i, [b"", b"", b"", b""])[2:] = [_packed(words[at]), _pressed(word_n[at])]
+                cols = list(zip(*rows.values(), strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(list(rows), pa.int32()), pa.array([chunk] * len(rows), pa.int64()), *(pa.array(c, pa.binary()) for c in cols)], names=["shard", "chunk", "keys", "n", "words", "word_n"])
+
+    asked = cut.select("chunk", "held", "ends", "body").mapInArrow(ask, "shard int, chunk long, keys binary, n binary, words binary, word_n binary")
+    return asked.repartition(shards, "shard").sortWithinPartitions("shard")
+
+
+def _shards(docs: DataFrame, text_col: str, tree_bytes: int) -> int:
+    return max(1, (docs.agg(F.sum(F.octet_length(F.col(f"`{text_col}`")))).first()[0] or 0) // tree_bytes)
+
+
+def learn(docs: DataFrame, trains: Column, least: int = 10, divergence: float = 0.01, text_col: str = "text", depth: int = DEPTH, tree_bytes: int = 1 << 24, chunk_bytes: int = 1 << 24) -> SuffixTree:
     """The whole tree in one piece, for corpora whose tree fits the driver; score() leaves it in shards."""
     ship(docs.sparkSession)
-    bulk = docs.where(trains).agg(F.sum(F.octet_length(text_col))).first()[0] or 0
-    counts = counted(docs, trains, depth, max(1, bulk // tree_bytes), least, text_col)
-    rows = counts.where("part < 0").toArrow()
-    part = rows.column("part").to_numpy()
-    longer = [_counts(rows.filter(pa.array(part == -d))) for d in range(TOP, depth + 1)]
-    return SuffixTree.grown(longer, least, divergence, depth, top_tree(counts, least, divergence, depth))
-
-
-def slice_requests(texts: list[str | None], shards: int) -> tuple[np.ndarray, list[tuple]]:
-    """Tokens of each text, and by shard: (shard, words' hashes, number of entries of each word, entries' texts, their frequencies up to 255)."""
-    words, first = hashed_words(texts, lower=True)
-    n = len(texts)
-    tokens = np.diff(first) + 1
-    words = np.concatenate([words, np.full(n, _END_WORD)])
-    owner = np.concatenate([np.repeat(np.arange(n), np.diff(first)), np.arange(n)])
-    unique, place = np.unique(words, return_inverse=True)
-    pair, tf = np.unique(place * n + owner, return_counts=True)
-    many = np.maximum(1, -(-tf // 255))
-    pair, tf = np.repeat(pair, many), np.minimum(255, np.repeat(tf, many) - 255 * (np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)))
-    word, doc = pair // n, pair % n
-    shard = (unique % np.uint64(shards)).astype(np.int64)
-    order = np.argsort(shard[word], kind="stable")
-    word, doc, tf = word[order], doc[order].astype("<u2"), tf[order].astype("<u1")
-    edge = np.flatnonzero(np.diff(word, prepend=-1))
-    per = np.diff(np.append(edge, len(word))).astype("<u4")
-    bounds = np.searchsorted(shard[word[edge]], np.arange(shards + 1))
-    out = []
-    for s in np.flatnonzero(np.diff(bounds)).tolist():
-        a, b = bounds[s], bounds[s + 1]
-        x, y = edge[a], edge[b] if b < len(edge) else len(word)
-        out.append((s, unique[word[edge[a:b]]].astype("<u8").tobytes(), per[a:b].tobytes(), doc[x:y].tobytes(), tf[x:y].tobytes()))
-    return tokens, out
+    cut = chunks_of(docs, ~F.coalesce(trains, F.lit(False)), chunk_bytes, None, text_col)
+
+    def count(batches):
+        for table in runs(batches, 1):
+            for d, (keys, n) in enumerate(_longer(*_counts(table), depth, least), TOP):
+                yield pa.RecordBatch.from_arrays([pa.array([d], pa.int32()), pa.array([_packed(keys)], pa.binary()), pa.array([_pressed(n.astype("<i8"))], pa.binary())], names=["part", "keys", "n"])
+
+    rows = requests(cut, depth, _shards(docs, text_col, tree_bytes)).mapInArrow(count, "part int, keys binary, n binary").toArrow()
+    longer = [_counts(rows.filter(pa.compute.equal(rows.column("part"), d))) for d in range(TOP, depth + 1)]
+    return SuffixTree.grown(longer, least, divergence, depth, top_tree(cut, least, divergence, depth))
 
 
-def score(docs: DataFrame, held_out: Column, shard_bytes: int = 1 << 24, id_col: str = "doc_id", text_col: str = "text", least: int = 10, divergence: float = 0.01, depth: int = REACH, tree_bytes: int = 1 << 24, chunk_bytes: int = 1 << 24) -> DataFrame:
+def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", least: int = 10, divergence: float = 0.01, depth: int = REACH, tree_bytes: int = 1 << 24, chunk_bytes: int = 1 << 24) -> DataFrame:
     """One row per row of docs: id, held_out, n_tokens, n_known, train_tokens (long), base_score, score (double)."""
     spark = docs.sparkSession
     ship(spark)
-    held_out = F.coalesce(held_out, F.lit(False))
-    bulk = docs.agg(F.sum(F.octet_length(text_col))).first()[0] or 0
-    shards, tree_shards = max(1, bulk // shard_bytes), max(1, bulk // tree_bytes)
-    counts = counted(docs, ~held_out, depth, tree_shards, least, text_col)
-    shared = spark.sparkContext.broadcast(top_tree(counts, least, divergence, depth))
+    shards = _shards(docs, text_col, tree_bytes)
+    cut = chunks_of(docs, held_out, chunk_bytes, id_col, text_col)
+    shared = spark.sparkContext.broadcast(top_tree(cut, least, divergence, depth))
     kind = docs.schema[id_col].dataType.simpleString()
-    request = pa.list_(pa.struct([("shard", pa.int32()), ("words", pa.binary()), ("per", pa.binary()), ("docs", pa.binary()), ("tf", pa.binary())]))
-    asks = pa.list_(pa.struct([("shard", pa.int32()), ("keys", pa.binary())]))
-
-    def read(batches):
-        base, k, first_k, new, size = TaskContext.get().partitionId() << 32, 0, 0, [], 0
-        for part, texts in slices(batches, "_text"):
-            s, _ = symbols(texts)
-            new.append(_distinct(grams(s, depth)))
-            size += len(s)
-            if sum(map(len, new)) > 4_000_000:
-                new = [_distinct(np.concatenate(new))]
-            tokens, requests = slice_requests(texts, shards)
-            held = part.column(1).to_numpy(zero_copy_only=False)
-            rows = [dict(zip(("shard", "words", "per", "docs", "tf"), r, strict=True)) for r in requests]
-            yield slice_row(base + k, base + first_k, part.column(0), held, tokens, s, rows, [])
-            k += 1
-            if size >= chunk_bytes:
-                yield chunk_row(base + first_k, new)
-                first_k, new, size = k, [], 0
-        if new:
-            yield chunk_row(base + first_k, new)
-
-    def slice_row(slice_, chunk, ids, held, tokens, s, rows, keys):
-        return pa.RecordBatch.from_arrays([pa.array([slice_], pa.int64()), pa.array([chunk], pa.int64()), pa.array([ids.to_pylist()], pa.list_(ids.type)), pa.array([held.astype(np.uint8).tobytes()], pa.binary()), pa.array([tokens.astype("<i8").tobytes()], pa.binary()), pa.array([zlib.compress(s.tobytes(), 1)], pa.binary()), pa.array([rows], request), pa.array([keys], asks)], names=names)
-
-    def chunk_row(chunk, new):
-        keys = _distinct(np.concatenate(new))
-        rows = [{"shard": i, "keys": _packed(keys[at])} for i, at in _dealt(keys, depth, tree_shards)]
-        return pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([chunk], pa.int64()), pa.nulls(1, pa.list_(id_kind)), *[pa.nulls(1, pa.binary())] * 3, pa.nulls(1, request), pa.array([rows], asks)], names=names)
 
-    names = ["slice", "chunk", "ids", "held", "tokens", "symbols", "requests", "grams"]
-    texts = docs.select(id_col, held_out.alias("_held"), F.col(text_col).alias("_text"))
-    id_kind = to_arrow_type(docs.schema[id_col].dataType)
-    cut = materialize(texts.mapInArrow(read, f"slice long, chunk long, ids array<{kind}>, held binary, tokens binary, symbols binary, requests array<struct<shard: int, words: binary, per: binary, docs: binary, tf: binary>>, grams array<struct<shard: int, keys: binary>>"))
-    empty = lambda *names: [F.lit(None).cast("binary").alias(n) for n in names]
-
-    def ask(batches):
+    def answer(batches):
+        release()
         for table in runs(batches, 1):
-            chunk = table.column("chunk").to_numpy()
-            longer = [_counts(table.filter(pa.array(chunk == -d))) for d in range(TOP, depth + 1)]
-            tree = SuffixTree.grown(longer, least, divergence, depth, shared.value)
-            for row in np.flatnonzero(chunk >= 0).tolist():
-                found = tree.log10(_unpacked(table.column("keys")[row].as_py())).astype("<f4")
-                yield pa.RecordBatch.from_arrays([pa.array(chunk[row : row + 1]), table.column("shard").slice(row, 1).combine_chunks(), pa.array([zlib.compress(found.tobytes(), 1)], pa.binary())], names=["chunk", "shard", "found"])
+            tree = SuffixTree.grown(_longer(*_counts(table), depth, least), least, divergence, depth, shared.value)
+            shard, cols = table.column("shard")[0].as_py(), {c: table.column(c) for c in ("chunk", "keys", "words", "word_n")}
+            words, n = [_unpacked(x.as_py()) for x in cols["words"]], [_opened(x.as_py(), "<u4").astype(np.int64) for x in cols["word_n"]]
+            unique, count = _summed(np.concatenate([np.zeros(0, np.uint64), *words]), np.concatenate([np.zeros(0, np.int64), *n]))
+            yield found(-1, shard, b"", b"", int(count.sum()), int((count > 0).sum()))
+            for row in range(table.num_rows):
+                p = tree.log10(_unpacked(cols["keys"][row].as_py())).astype("<f4")
+                yield found(cols["chunk"][row].as_py(), shard, _pressed(p), _pressed(count[np.searchsorted(unique, words[row])].astype("<i8")), None, None)
+
+    def found(chunk, shard, p, counts, total, distinct):
+        cols = [pa.array([chunk], pa.int64()), pa.array([shard], pa.int32()), *(pa.array([x], pa.binary()) for x in (p, counts)), *(pa.array([x], pa.int64()) for x in (total, distinct))]
+        return pa.RecordBatch.from_arrays(cols, names=["chunk", "shard", "p", "counts", "total", "distinct"])
 
     def voice(batches):
+        release()
         for table in runs(batches, 1):
-            cols = {c: table.column(c) for c in ("slice", "symbols", "shard", "found")}
-            found = {i: x for i, x in zip(cols["shard"].to_pylist(), cols["found"].to_pylist(), strict=True) if x is not None}
-            own, keys = np.flatnonzero(cols["symbols"].is_valid().to_numpy()).tolist(), []
-            for row in own:
-                keys.append(_distinct(grams(np.frombuffer(zlib.decompress(cols["symbols"][row].as_py()), np.uint8), depth)))
-                if sum(map(len, keys)) > 4_000_000:
-                    keys = [_distinct(np.concatenate(keys))]
-            keys = _distinct(np.concatenate(keys))
+            if table.column("chunk")[0].as_py() < 0:
+                total, distinct = (np.sum(table.column(c).to_numpy()) for c in ("total", "distinct"))
+                yield scored(pa.nulls(1, id_kind), [None], [None], [None], [None], [None], [int(total)], [int(distinct)])
+                continue
+            own = int(np.flatnonzero(table.column("body").is_valid().to_numpy())[0])
+            texts = _chunk(*(table.column(c)[own].as_py() for c in ("held", "ends", "body")))
+            answers = {i: (p, c) for i, p, c in zip(*(table.column(c).to_pylist() for c in ("shard", "p", "counts")), strict=True) if i is not None}
+            words, owner = texts.words()
+            unique, place = np.unique(words, return_inverse=True)
+            count = np.zeros(len(unique), np.int64)
+            for i, at in _grouped((unique % np.uint64(shards)).astype(np.int64)):
+                count[at] = _opened(answers[i][1], "<i8")
+            n = len(texts.held)
+            c = count[place]
+            sums, known, tokens = np.bincount(owner, np.log10(c + 0.1), n), np.bincount(owner[c > 0], minlength=n), np.bincount(owner, minlength=n)
+            keys = texts.distinct(depth)
             value = np.empty(len(keys), np.float32)
-            for i, at in _dealt(keys, depth, tree_shards):
-                value[at] = np.frombuffer(zlib.decompress(found[i]), "<f4")
-            for row in own:
-                s = np.frombuffer(zlib.decompress(cols["symbols"][row].as_py()), np.uint8)
-                unique, place = np.unique(grams(s, depth), return_inverse=True)
-                p = value[np.searchsorted(keys, unique)].astype(np.float64)[place]
-                scores = np.add.reduceat(p, np.flatnonzero(s == 0)[:-1])
-                yield pa.RecordBatch.from_arrays([cols["slice"].slice(row, 1).combine_chunks(), pa.array([scores.astype("<f8").tobytes()], pa.binary())], names=["slice", "scores"])
-
-    asked = cut.where("slice IS NULL").select("chunk", F.explode("grams").alias("r")).select("r.shard", "chunk", "r.keys", F.lit(None).cast("binary").alias("n"))
-    model = counts.where("part < 0").select("shard", F.col("part").cast("long").alias("chunk"), "keys", "n")
-    found = materialize(model.unionByName(asked).repartition(tree_shards, "shard").sortWithinPartitions("shard", "chunk").mapInArrow(ask, "chunk long, shard int, found binary"))
-    lines = cut.where("slice IS NOT NULL").select("chunk", "slice", "symbols", F.lit(None).cast("int").alias("shard"), *empty("found"))
-    lines = lines.unionByName(found.select("chunk", "shard", "found"), allowMissingColumns=True).repartition("chunk").sortWithinPartitions("chunk")
-    voiced = materialize(lines.mapInArrow(voice, "slice long, scores binary"))
+            for i, at in _dealt(keys, depth, shards):
+                value[at] = _opened(answers[i][0], "<f4")
+            scores = np.zeros(n)
+            for a, some in gram_blocks(texts.symbols, depth):
+                unique, place = np.unique(some, return_inverse=True)
+                text = np.searchsorted(texts.ends, np.arange(a + 1, a + 1 + len(some)), "left") - 1
+                scores += np.bincount(text, value[np.searchsorted(keys, unique)][place].astype(np.float64), n)
+            ids = table.column("ids").combine_chunks().slice(own, 1).flatten()
+            yield scored(ids, texts.held, tokens, known, sums, scores, [None] * n, [None] * n)
+
+    def scored(ids, held, tokens, known, sums, scores, total, distinct):
+        longs = [pa.array(x, pa.int64()) for x in (tokens, known)]
+        return pa.RecordBatch.from_arrays([ids, pa.array(held, pa.bool_()), *longs, pa.array(sums, pa.float64()), pa.array(scores, pa.float64()), pa.array(total, pa.int64()), pa.array(distinct, pa.int64())], names=["id", "held", "tokens", "known", "sums", "scores", "total", "distinct"])
 
-    def answer(batches):
-        for table in runs(batches, 1):
-            cols = {c: table.column(c).to_pylist() for c in ("slice", "held", "words", "per", "docs", "tf")}
-            n = table.num_rows
-            words = [np.frombuffer(b, "<u8") for b in cols["words"]]
-            taught = []
-            for i in range(n):
-                tf = np.frombuffer(cols["tf"][i], "<u1") * (np.frombuffer(cols["held"][i], np.uint8) == 0)[np.frombuffer(cols["docs"][i], "<u2")]
-                per = np.frombuffer(cols["per"][i], "<u4").astype(np.int64)
-                taught.append(np.add.reduceat(tf.astype(np.int64), np.cumsum(per) - per))
-            unique, count = _summed(np.concatenate(words), np.concatenate(taught))
-            yield part([-1], [np.array([count.sum(), (count > 0).sum()], "<i8").tobytes()], [b""])
-            for i in range(n):
-                c = np.repeat(count[np.searchsorted(unique, words[i])], np.frombuffer(cols["per"][i], "<u4"))
-                doc, tf, size = np.frombuffer(cols["docs"][i], "<u2"), np.frombuffer(cols["tf"][i], "<u1"), len(cols["held"][i])
-                sums = np.bincount(doc, tf * np.log10(c + 0.1), size)
-                known = np.bincount(doc, tf * (c > 0), size)
-                yield part([cols["slice"][i]], [sums.astype("<f8").tobytes()], [known.astype("<u4").tobytes()])
-
-    def part(slice_, sums, known):
-        return pa.RecordBatch.from_arrays([pa.array(slice_, pa.int64()), pa.array(sums, pa.binary()), pa.array(known, pa.binary())], names=["slice", "sums", "known"])
-
-    asked = cut.where("slice IS NOT NULL").select("slice", "held", F.explode("requests").alias("r")).select("r.shard", "slice", "held", "r.words", "r.per", "r.docs", "r.tf")
-    answered = materialize(asked.repartition(shards, "shard").sortWithinPartitions("shard", "slice").mapInArrow(answer, "slice long, sums binary, known binary"))
-    ends = [np.frombuffer(r["sums"], "<i8") for r in answered.where("slice = -1").select("sums").collect()]  # one row a shard
-    total, distinct = (int(x) for x in np.sum(ends, axis=0)) if ends else (0, 0)
-    rest = np.log10(total + 0.1 * (distinct + 1))
-
-    def finish(batches):
-        for table in runs(batches, 1):
-            own = next(i for i, x in enumerate(table.column("ids").is_valid().to_pylist()) if x)
-            row = {c: table.column(c)[own].as_py() for c in ("ids", "held", "tokens")}
-            scores = next(x for x in table.column("scores").to_pylist() if x is not None)
-            tokens, size = np.frombuffer(row["tokens"], "<i8"), len(row["ids"])
-            sums, known = np.zeros(size), np.zeros(size, np.int64)
-            parts = sorted(zip(table.column("sums").to_pylist(), table.column("known").to_pylist(), strict=True), key=lambda x: x[0] or b"")
-            for s, k in parts:
-                if s is not None:
-                    sums += np.frombuffer(s, "<f8")
-                    known += np.frombuffer(k, "<u4")
-            cols = [pa.array(np.frombuffer(row["held"], np.uint8) > 0), pa.array(tokens), pa.array(known), pa.array(np.full(size, total)), pa.array(sums - tokens * rest), pa.array(np.frombuffer(scores, "<f8"))]
-            yield pa.RecordBatch.from_arrays([table.column("ids")[own].values, *cols], names=[id_col, "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
-
-    left = cut.where("slice IS NOT NULL").select("slice", "ids", "held", "tokens", *empty("scores", "sums", "known"))
-    right = answered.where("slice >= 0").unionByName(voiced, allowMissingColumns=True)
-    met = left.unionByName(right, allowMissingColumns=True).repartition("slice").sortWithinPartitions("slice")
-    return met.mapInArrow(finish, f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    id_kind = to_arrow_type(docs.schema[id_col].dataType)
+    answers = requests(cut, depth, shards).mapInArrow(answer, "chunk long, shard int, p binary, counts binary, total long, distinct long")
+    met = cut.unionByName(answers, allowMissingColumns=True).repartition("chunk").sortWithinPartitions("chunk")
+    voiced = materialize(met.mapInArrow(voice, f"id {kind}, held boolean, tokens long, known long, sums double, scores double, total long, distinct long"))
+    total, distinct = voiced.where("total IS NOT NULL").agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("distinct"), F.lit(0))).first()
+    rest = float(np.log10(total + 0.1 * (distinct + 1)))
+    return voiced.where("total IS NULL").select(
+        F.col("id").alias(id_col), F.col("held").alias("held_out"), F.col("tokens").alias("n_tokens"), F.col("known").alias("n_known"),
+        F.lit(total).cast("long").alias("train_tokens"), (F.col("sums") - F.col("tokens") * F.lit(rest)).alias("base_score"), F.col("scores").alias("score"),
+    )

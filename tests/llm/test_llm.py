@@ -144,6 +144,21 @@ def test_voronoi_join_is_exact(spark):
     assert voronoi.knn_join(df.limit(0), F.col("vec_id") == 0).count() == 0
 
 
+def test_voronoi_join_of_odd_tables(spark):
+    """One width for the table wherever odd rows stand; large components; repeated ids; and a cell that all queries ask."""
+    kind = "vec_id long, embedding array<double>"
+    odd = [(1, [1.0, 2.0, 3.0]), (None, [1.0, 2.0])] + [(i, [float(i), 1.0]) for i in range(2, 102)]
+    got = voronoi.knn_join(spark.createDataFrame(odd, kind).coalesce(1), F.col("vec_id") % 50 == 0, k=2, group_rows=1).orderBy("query_id", "rank").collect()
+    assert [(r["query_id"], r["vec_id"]) for r in got] == [(50, 101), (50, 100), (100, 101), (100, 99)]
+    big = spark.createDataFrame([(0, [1e7, 1.0]), (1, [1e7, 1.0]), (2, [-1e7, 3.0])], kind)
+    assert [(r["vec_id"], r["score"]) for r in voronoi.knn_join(big, F.col("vec_id") == 0).orderBy("rank").collect()] == [(1, 6553600000000065536), (2, -6553600000000000000 + 3 * 65536)]
+    with pytest.raises(OverflowError):
+        voronoi.knn_join(spark.createDataFrame([(0, [1e300])], kind), F.col("vec_id") == 0)
+    same = spark.createDataFrame([(7, [0.5, 0.5])] * 300 + [(50, [1.0, 1.0]), (100, [1.0, 0.0])], kind)
+    got = voronoi.knn_join(same, F.col("vec_id") % 50 == 0, k=3, block_rows=20, group_rows=1).orderBy("query_id", "rank").collect()
+    assert [(r["query_id"], r["vec_id"], r["score"]) for r in got] == [(50, 7, 65536)] * 3 + [(100, 50, 65536)] + [(100, 7, 32768)] * 2
+
+
 def test_longest_match_equals_greedy():
     rng = np.random.default_rng(1)
     make = lambda n: {"".join(rng.choice(list("abc"), rng.integers(1, 5))) for _ in range(n)}
@@ -385,6 +400,42 @@ def test_suffix_tree_base_score_and_distributions(docs):
         assert (10 ** tree.log10(keys)).sum() == pytest.approx(1)
 
 
+def test_suffix_tree_score_equals_a_naive_walk(spark):
+    """Counts, states and mixing by plain dictionaries of byte strings."""
+    rng = np.random.default_rng(6)
+    letters = np.array(list("abc "))
+    rows = [(i, "".join(rng.choice(letters, rng.integers(0, 60)))) for i in range(60)] + [(60, None), (61, "A\x00b a\x01b")]
+    least, divergence, depth = 4, 0.02, 5
+    texts = {i: b" ".join((t or "").lower().encode().replace(b"\x00", b"\x01").split()) for i, t in rows}
+    arcs = collections.defaultdict(collections.Counter)
+
+    def steps(t):
+        for j in range(len(t) + 1):
+            yield (b"\x00" * depth + t[:j])[-depth:], (t + b"\x00")[j]
+
+    for i, t in texts.items():
+        if i % 10:
+            for before, symbol in steps(t):
+                for d in range(min(depth, len(before)) + 1):
+                    arcs[before[len(before) - d :]][symbol] += 1
+
+    def chance(context, symbol):
+        while context and not is_state(context):
+            context = context[1:]
+        lower = chance(context[1:], symbol) if context else 1 / 256
+        return (arcs[context][symbol] + len(arcs[context]) * lower) / (sum(arcs[context].values()) + len(arcs[context]))
+
+    def is_state(context):
+        n = sum(arcs[context].values())
+        return n >= least and sum(c / n * math.log(c / n / chance(context[1:], s)) for s, c in arcs[context].items()) >= divergence
+
+    got = suffixtree.score(spark.createDataFrame(rows, "doc_id long, text string"), F.col("doc_id") % 10 == 0, least=least, divergence=divergence, depth=depth, tree_bytes=300, chunk_bytes=500)
+    for r in got.collect():
+        want = sum(math.log10(chance(before, symbol)) for before, symbol in steps(texts[r["doc_id"]]))
+        assert r["score"] == pytest.approx(want, rel=1e-5), r["doc_id"]
+    assert suffixtree.score(spark.createDataFrame([], "doc_id long, text string"), F.lit(False)).count() == 0
+
+
 def test_suffix_tree_keeps_rare_contexts_of_a_large_corpus(spark):
     common = F.repeat(F.lit("lorem ipsum dolor "), 30_000)
     many = spark.range(30).select(F.col("id").alias("doc_id"), F.concat(common, F.lit("zqx vbnmrty wbnmrtk")).alias("text"))
