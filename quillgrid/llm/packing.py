@@ -119,8 +119,8 @@ class ChunkedTokenizer:
         return np.array(self.inner.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
-def _tokenizer(path: str) -> ChunkedTokenizer:
-    return held(("tokenizer", path), lambda: ChunkedTokenizer(path))
+def _tokenizer(path: str, memory: int = 400_000) -> ChunkedTokenizer:
+    return held(("tokenizer", path, memory), lambda: ChunkedTokenizer(path, memory))
 
 
 # --- checksums of concatenations -------------------------------------------------------------
@@ -264,12 +264,12 @@ def pack_shard(shard: Shard, window: int, query_terms: int) -> np.ndarray:
 # --- the operator ----------------------------------------------------------------------------
 
 
-def profiles(docs: DataFrame, tokenizer: str, end_id: int, id_col: str, text_col: str) -> DataFrame:
+def profiles(docs: DataFrame, tokenizer: str, end_id: int, memory: int, id_col: str, text_col: str) -> DataFrame:
     """One row per document: id, tokens (count), route, blocks, terms and their frequencies."""
     ship(docs.sparkSession)
 
     def run(batches):
-        coder = _tokenizer(tokenizer)
+        coder = _tokenizer(tokenizer, memory)
         for part, texts in slices(batches, text_col):
             counts, routes, blocks, terms, freqs = [], [], [], [], []
             for ids in coder.encode(texts, end_id):
@@ -286,11 +286,11 @@ def profiles(docs: DataFrame, tokenizer: str, end_id: int, id_col: str, text_col
     return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, tokens long, route long, blocks binary, terms binary, freqs binary")
 
 
-def pack(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, shard_tokens: int = 2_000_000, query_terms: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Pieces of all documents: id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
+def pack(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, shard_tokens: int = 2_000_000, query_terms: int = 16, memory: int = 400_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Pieces of all documents: id, start, length, ids_crc32, doc_tokens, sequence_id, offset. memory: chunks of text that a worker process remembers."""
     if window % BLOCK:
         raise ValueError(f"window must be a multiple of {BLOCK}")
-    found = materialize(profiles(docs, tokenizer, end_id, id_col, text_col))
+    found = materialize(profiles(docs, tokenizer, end_id, memory, id_col, text_col))
     total = found.agg(F.sum("tokens")).first()[0] or 0
     parts = max(1, -(-total // shard_tokens))
     kind = docs.schema[id_col].dataType.simpleString()

@@ -50,6 +50,8 @@ REACH = 7
 TOP = 3
 _SYMBOLS = bytes([1, *(b + 32 if 65 <= b <= 90 else b for b in range(1, 256))])
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
+#: Symbols at which the ranges of grams begin that are summed apart.
+_CUTS = np.array([32, 33, 97, 101, 105, 110, 114, 116], np.uint64)
 _END_WORD = np.uint64(0xE5D0E5D0E5D0E5D1)
 
 
@@ -202,26 +204,24 @@ class Chunk:
         return b"\0".join([b"", *parts, b""]), np.cumsum([0, *[len(p) + 1 for p in parts]])
 
     def grams(self, depth: int) -> tuple[np.ndarray, np.ndarray]:
-        """Distinct grams, and how often they occur in training texts."""
-        found: list = []
-        for a, keys in gram_blocks(self.symbols, depth):
-            text = np.searchsorted(self.ends, np.arange(a + 1, a + 1 + len(keys)), "left") - 1
-            learns = ~self.held[text]
-            found.append(np.unique(keys[learns], return_counts=True))
-            if not learns.all():
-                rest = _distinct(keys[~learns])
-                found.append((rest, np.zeros(len(rest), np.int64)))
-            if sum(len(k) for k, _ in found) > 4_000_000:
-                found = [_summed(*map(np.concatenate, zip(*found, strict=True)))]
-        return _summed(*map(np.concatenate, zip(*found, strict=True)))
+        """Distinct grams, ascending, and how often they occur in training texts. Ranges of them are summed apart, which bounds the working memory."""
+        cuts = _CUTS << np.uint64(8 * depth)
+        ranges: list[list] = [[(np.zeros(0, np.uint64), np.zeros(0, np.int64))] for _ in range(len(cuts) + 1)]
 
-    def distinct(self, depth: int) -> np.ndarray:
-        found: list = []
-        for _, keys in gram_blocks(self.symbols, depth):
-            found.append(_distinct(keys))
-            if sum(map(len, found)) > 4_000_000:
-                found = [_distinct(np.concatenate(found))]
-        return _distinct(np.concatenate(found))
+        def put(keys, n):
+            at = [0, *np.searchsorted(keys, cuts).tolist(), len(keys)]
+            for own, a, b in zip(ranges, at[:-1], at[1:], strict=True):
+                own.append((keys[a:b].copy(), n[a:b].copy()))
+                if sum(len(k) for k, _ in own[1:]) > 250_000:
+                    own[:] = [_summed(*map(np.concatenate, zip(*own, strict=True)))]
+
+        for a, keys in gram_blocks(self.symbols, depth):
+            learns = ~self.held[np.searchsorted(self.ends, np.arange(a + 1, a + 1 + len(keys)), "left") - 1]
+            put(*np.unique(keys[learns], return_counts=True))
+            rest = _distinct(keys[~learns])
+            put(rest, np.zeros(len(rest), np.int64))
+        summed = [_summed(*map(np.concatenate, zip(*own, strict=True))) for own in ranges]
+        return np.concatenate([k for k, _ in summed]), np.concatenate([n for _, n in summed])
 
     def words(self, step: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
         """Hashes of all tokens, ends included; and the text of each."""
@@ -413,7 +413,8 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
             n = len(texts.held)
             c = count[place]
             sums, known, tokens = np.bincount(owner, np.log10(c + 0.1), n), np.bincount(owner[c > 0], minlength=n), np.bincount(owner, minlength=n)
-            keys = texts.distinct(depth)
+            del words, owner, unique, place, c, count
+            keys, _ = texts.grams(depth)
             value = np.empty(len(keys), np.float32)
             for i, at in _dealt(keys, depth, shards):
                 value[at] = _opened(answers[i][0], "<f4")
