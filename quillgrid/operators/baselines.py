@@ -37,7 +37,7 @@ def iterative_knn(layout: AdaptiveLayout, qx: float, qy: float, k: int) -> tuple
 
     Under k points, the leaves around are added; else those within the k-th distance. Each round is a job.
     """
-    space, tiling = layout.space, layout.model.tiling
+    space, tiling = layout.space, layout.live
     from quillgrid.functions.space import Rect
 
     row, col = space.row_of(qy), space.col_of(qx)

@@ -2,42 +2,60 @@
 
 from __future__ import annotations
 
-import heapq
+import numpy as np
 
-from quillgrid.functions.space import Rect, Space, maxdist, mindist
+from quillgrid.functions.space import Rect, Space, maxdist
 from quillgrid.operators.grid import PrefixGrid
 
 
 def region(prefix: PrefixGrid, space: Space, qx: float, qy: float, k: int, count_empty: bool = False) -> tuple[Rect | None, int]:
     """The rectangle, and the number of visited cells. None for k < 1; the whole space if it holds fewer than k points.
 
-    Cells are visited by rising least distance until they hold k points; then k points lie within
-    the largest far distance M of the visited cells (by default, of those with points), so every
-    answer and every tie lies in a cell whose least distance is at most M. The rectangle bounds
-    the circle of radius M, a few ulps wider. Counts of wide empty areas are skipped by doubling.
+    Cells are visited by rising least distance (ties by row and column) until they hold k points; then
+    k points lie within the largest far distance M of the visited cells (by default, of those with
+    points), so every answer and every tie lies in a cell whose least distance is at most M. The
+    rectangle bounds the circle of radius M, a few ulps wider.
+
+    The walk is done at once: a square around the query grows by doubling, then by halves, until it
+    holds k points (look-ups of prefix counts), and only cells no further than its far corner are
+    taken from the grid and sorted.
     """
     if k < 1:
         return None, 0
     if prefix.total < k:
         return space.whole, 0
-    start = (space.row_of(qy), space.col_of(qx))
-    cell = lambda r, c: Rect(r, r, c, c)
-    heap, seen = [(mindist(space, cell(*start), qx, qy), *start)], {start}
-    have, far, visited = 0, 0.0, 0
-    while heap and have < k:
-        _, r, c = heapq.heappop(heap)
-        visited += 1
-        n = prefix.count(cell(r, c))
-        have += n
-        if n or count_empty:
-            far = max(far, maxdist(space, cell(r, c), qx, qy))
-        for r2, c2 in ((r - 1, c), (r + 1, c), (r, c - 1), (r, c + 1)):
-            if 0 <= r2 < space.rows and 0 <= c2 < space.cols and (r2, c2) not in seen:
-                seen.add((r2, c2))
-                heapq.heappush(heap, (mindist(space, cell(r2, c2), qx, qy), r2, c2))
+    row, col = space.row_of(qy), space.col_of(qx)
+
+    def square(s: int) -> Rect:
+        return Rect(max(0, row - s), min(space.rows - 1, row + s), max(0, col - s), min(space.cols - 1, col + s))
+
+    high = 1
+    while prefix.count(square(high)) < k:
+        high *= 2
+    low = high // 2 if high > 1 else 0
+    while low < high:
+        middle = (low + high) // 2
+        low, high = (low, middle) if prefix.count(square(middle)) >= k else (middle + 1, high)
+    box = _around(space, qx, qy, maxdist(space, square(high), qx, qy))
+    sums = prefix.sums[box.r0 : box.r1 + 2, box.c0 : box.c1 + 2]
+    n = np.diff(np.diff(sums, axis=0), axis=1)
+    r, c = np.nonzero(n) if not count_empty else (x.ravel() for x in np.indices(n.shape))
+    n = n[r, c]
+    w, h = (space.x1 - space.x0) / space.cols, (space.y1 - space.y0) / space.rows
+    xlo, ylo = space.x0 + (c + box.c0) * w, space.y0 + (r + box.r0) * h
+    xhi, yhi = space.x0 + (c + box.c0 + 1) * w, space.y0 + (r + box.r0 + 1) * h
+    near = np.hypot(np.maximum(np.maximum(xlo - qx, 0.0), qx - xhi) / (space.x1 - space.x0), np.maximum(np.maximum(ylo - qy, 0.0), qy - yhi) / (space.y1 - space.y0))
+    order = np.lexsort((c, r, near))
+    order = order[: int(np.searchsorted(np.cumsum(n[order]), k)) + 1]
+    far = np.hypot(np.maximum(abs(qx - xlo), abs(qx - xhi))[order] / (space.x1 - space.x0), np.maximum(abs(qy - ylo), abs(qy - yhi))[order] / (space.y1 - space.y0))
+    return _around(space, qx, qy, float(far.max())), len(order)
+
+
+def _around(space: Space, qx: float, qy: float, far: float) -> Rect:
+    """The cells that the bounding box of a circle touches."""
     far *= 1 + 1e-12
     dx, dy = far * (space.x1 - space.x0), far * (space.y1 - space.y0)
-    return Rect(space.row_of(qy - dy), space.row_of(qy + dy), space.col_of(qx - dx), space.col_of(qx + dx)), visited
+    return Rect(space.row_of(qy - dy), space.row_of(qy + dy), space.col_of(qx - dx), space.col_of(qx + dx))
 
 
 def reaches(space: Space, rects: list[Rect], qx: float, qy: float, radius: float) -> bool:

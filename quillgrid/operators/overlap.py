@@ -43,7 +43,7 @@ class OverlapGrid:
         """Counters are linear in the queries' weights."""
         for d in self.d:
             d *= factor
-        self.known = {k: w * factor for k, w in self.known.items()} if factor else {}
+        self.known = {k: w * factor for k, w in self.known.items() if w * factor > 1e-6}  # faded ones are not kept for the disk
 
     def take(self, other: OverlapGrid) -> None:
         for d, e in zip(self.d, other.d, strict=True):

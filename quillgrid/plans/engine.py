@@ -20,9 +20,12 @@ from quillgrid.operators.grid import PrefixGrid, cell_counts
 from quillgrid.operators.split import Split
 from quillgrid.operators.tree import OVERFLOW, Tiling, build_kd
 from quillgrid.plans.store import Conflict, Store
+from quillgrid.session import materialize
 
 #: Points to a task when leaves are written.
 TASK_POINTS = 2_000_000
+#: Times that a commit is tried again after other writers' ones.
+RETRIES = 20
 #: Rows up to which the routing table is broadcast.
 BROADCAST_ROWS = 2_000_000
 
@@ -62,7 +65,8 @@ def route(points: DataFrame, space: Space, tiling: Tiling, prefix: PrefixGrid |
     rows = sum(r.r1 - r.r0 + 1 for r in leaves.values())
     met = (F.col("row") == F.col("_row")) & F.col("col").between(F.col("c0"), F.col("c1"))
     joined = celled.join(F.broadcast(spread) if rows <= BROADCAST_ROWS else spread, met, "left")
-    salt = F.when(F.col("pieces") > 1, F.pmod(F.xxhash64("pid"), F.col("pieces"))).otherwise(0).cast("int")
+    outside = max(1, -(-prefix.overflow // task_points)) if prefix else 1
+    salt = F.pmod(F.xxhash64("pid"), F.coalesce("pieces", F.lit(outside))).cast("int")
     return joined.withColumn("salt", F.coalesce(salt, F.lit(0))).withColumn("leaf_id", F.coalesce("leaf_id", F.lit(OVERFLOW))).drop("_row", "c0", "c1", "pieces")
 
 
@@ -70,7 +74,8 @@ class AdaptiveLayout:
     """A stored layout with its statistics. Use ``init`` or ``open``."""
 
     def __init__(self, spark: SparkSession, store: Store, manifest: dict, model: Adaptive):
-        self.spark, self.store, self.manifest, self.model = spark, store, manifest, model
+        self.spark, self.store, self.model = spark, store, model
+        self._adopt(manifest)
         self.locks, self.guard = LeafLocks(), threading.RLock()
         self.split_seconds = 0.0
         self.rows_rewritten = self.cancelled = self.rounds = 0
@@ -99,8 +104,7 @@ class AdaptiveLayout:
         store = Store(spark, path)
         manifest = store.load()
         space = Space(**manifest["space"])
-        counts = spark.read.schema("row int, col int, n long").parquet(*(f"{store.root}/{c}" for c in manifest["counts"]))
-        prefix = PrefixGrid.from_counts(counts.groupBy("row", "col").agg(F.sum("n").alias("n")), space)
+        prefix = _counted(spark, store, manifest["counts"], space)
         model = Adaptive(space, prefix, Tiling.from_dict(manifest["tiling"]), config or Config())
         out = cls(spark, store, manifest, model)
         if manifest["log"]:
@@ -109,20 +113,40 @@ class AdaptiveLayout:
             model.rescore(list(model.tiling.leaves))
         return out
 
+    def _adopt(self, manifest: dict) -> None:
+        """A committed manifest; queries go by its tiling, while the model's may hold splits that are being written."""
+        self.manifest, self.live = manifest, Tiling.from_dict(manifest["tiling"])
+
+    def _refresh(self) -> None:
+        """Take over what another writer has committed: its files and tiling, its point counts, and a fresh queue."""
+        known = self.manifest["counts"]
+        self._adopt(self.store.load())
+        if self.manifest["counts"] != known:
+            self.model.prefix = _counted(self.spark, self.store, self.manifest["counts"], self.space)
+        self._plan_anew()
+
+    def _plan_anew(self) -> None:
+        self.model.tiling, self.model.queue = self.live.copy(), type(self.model.queue)()
+        self.model.rescore(list(self.live.leaves))
+
     @property
     def space(self) -> Space:
         return self.model.space
 
-    def _paths(self, leaves: list[int], manifest: dict | None = None) -> list[str]:
-        files = (manifest or self.manifest)["files"]
-        return [f for i in [*leaves, OVERFLOW] for f, _ in files.get(str(i), [])]
+    def _paths(self, leaves: list[int]) -> list[str]:
+        return [f for i in leaves for f, _ in self.manifest["files"].get(str(i), [])]
 
-    def _read(self, leaves: list[int]) -> DataFrame:
-        return self.store.read_leaves(self.manifest["schema"], self._paths(leaves))
+    def _read(self, leaves: list[int], outside: bool = True) -> DataFrame:
+        """Points of some leaves, and of those outside the space if a query may need them."""
+        return self.store.read_leaves(self.manifest["schema"], self._paths([*leaves, OVERFLOW] if outside else leaves))
+
+    def _leaves_space(self, xlo: float, xhi: float, ylo: float, yhi: float) -> bool:
+        s = self.space
+        return xlo < s.x0 or xhi > s.x1 or ylo < s.y0 or yhi > s.y1
 
     def points(self) -> DataFrame:
         """All points."""
-        return self._read(list(self.model.tiling.leaves))
+        return self._read(list(self.live.leaves))
 
     # --- queries --------------------------------------------------------------------------
 
@@ -130,7 +154,7 @@ class AdaptiveLayout:
         """Points in a closed rectangle, and where a further predicate holds."""
         rect = self.space.cells_of(xlo, xhi, ylo, yhi)
         with self.guard:
-            found = self._read(self.model.tiling.overlapping(rect)).where(in_rect(xlo, xhi, ylo, yhi))
+            found = self._read(self.live.overlapping(rect), self._leaves_space(xlo, xhi, ylo, yhi)).where(in_rect(xlo, xhi, ylo, yhi))
             if log and rect:
                 self._log(rect)
         return found if where is None else found.where(where)
@@ -139,8 +163,8 @@ class AdaptiveLayout:
         """qid with each answer of a batch of rectangles (qid, xlo, xhi, ylo, yhi) of bounded number: one scan of all leaves hit; the batch joins on rows of cells."""
         asked = [(r, self.space.cells_of(r["xlo"], r["xhi"], r["ylo"], r["yhi"])) for r in queries.select("qid", "xlo", "xhi", "ylo", "yhi").collect()]
         with self.guard:
-            leaves = sorted({i for _, c in asked for i in self.model.tiling.overlapping(c)})
-            points = with_cell(self._read(leaves), self.space)
+            leaves = sorted({i for _, c in asked for i in self.live.overlapping(c)})
+            points = with_cell(self._read(leaves, any(self._leaves_space(r["xlo"], r["xhi"], r["ylo"], r["yhi"]) for r, _ in asked)), self.space)
             if log:
                 for _, c in asked:
                     if c:
@@ -153,7 +177,7 @@ class AdaptiveLayout:
 
     def _nearest_leaves(self, qx: float, qy: float, k: int) -> tuple[Rect | None, list[int]]:
         rect, _ = near.region(self.model.prefix, self.space, qx, qy, k, self.model.config.count_empty_cells)
-        return rect, self.model.tiling.overlapping(rect)
+        return rect, self.live.overlapping(rect)
 
     def knn(self, qx: float, qy: float, k: int, log: bool = True) -> DataFrame:
         """The k nearest points with d2 (squared distance in units of the bounds' sides), ties by pid: one job. Points with a null coordinate have no distance."""
@@ -194,89 +218,126 @@ class AdaptiveLayout:
             self.model.advance()
 
     def adapt(self) -> int:
-        """Apply the splits that the log justifies; their number. With coalescing, a leaf split again is written once."""
+        """Apply the splits that the log justifies; their number. With coalescing, a leaf split again is written once.
+
+        Splits are planned and committed under the guard, but written outside it, so queries and
+        appends go on meanwhile; the leaves being written are locked.
+        """
         with self.guard:
-            if not self.model.config.adapt:
-                return 0
-            before = self.model.tiling.copy()
-            planned = self.model.plan()
-            if not planned:
-                return 0
-            begun = time.time()
-            steps = [planned] if self.model.config.coalesce else [[p] for p in planned]
-            done = 0
-            try:
-                for step in steps:
-                    done += self._apply(step, before)
-            finally:
-                self.split_seconds += time.time() - begun
             if self.since_flush >= self.model.config.flush_every:
                 self.flush()
-            return done
+            planned = self.model.plan() if self.model.config.adapt else []
+        if not planned:
+            return 0
+        begun = time.time()
+        try:
+            return sum(self._apply(step) for step in ([planned] if self.model.config.coalesce else [[p] for p in planned]))
+        finally:
+            self.split_seconds += time.time() - begun
+
+    def follow(self, every: float = 1.0) -> threading.Event:
+        """Adapt in the background, again and again, until the returned event is set."""
+        stop = threading.Event()
+
+        def run() -> None:
+            while not stop.wait(every):
+                self.adapt()
 
-    def _apply(self, step: list[tuple[int, Split, int, int]], before: Tiling) -> int:
-        """Rewrite the leaves of some splits: read each once, write its final pieces, commit."""
+        threading.Thread(target=run, daemon=True).start()
+        return stop
+
+    def _apply(self, step: list[tuple[int, Split, int, int]]) -> int:
+        """Rewrite the leaves of some splits: read each once, write its final pieces, commit. Cancelled if a leaf is taken or gone."""
         made = {h for _, _, a, b in step for h in (a, b)}
         sources = [leaf for leaf, *_ in step if leaf not in made]
-        known = dict(before.leaves)
-        for leaf, s, a, b in step:
-            known[a], known[b] = known[leaf].cut(s.axis, s.line)
         finals = sorted(made - {leaf for leaf, *_ in step})
-        if not self.locks.try_acquire(sources):
-            self.cancelled += 1
-            self.model.cancelled += 1
-            self._undo(step)
-            return 0
+        with self.guard:
+            if not all(i in self.live.leaves for i in sources) or not self.locks.try_acquire(sources):
+                return self._cancel(step)
+            known = dict(self.live.leaves)
+            read = self._paths(sources)
         try:
-            paths = [f for i in sources for f, _ in self.manifest["files"].get(str(i), [])]
-            points = self.store.read_leaves(self.manifest["schema"], paths)
+            for leaf, s, a, b in step:
+                known[a], known[b] = known[leaf].cut(s.axis, s.line)
             pieces = Tiling({i: known[i] for i in finals})
-            written = self.store.write_leaves(route(points, self.space, pieces, self.model.prefix), min(len(finals), 64)) if paths else {}
-            after = before.copy()
-            for leaf, s, _, _ in step:
-                after.split(leaf, s)
-            manifest = dict(self.manifest)
-            manifest["files"] = {i: fs for i, fs in manifest["files"].items() if int(i) not in sources} | {str(i): fs for i, fs in written.items()}
-            manifest["tiling"] = after.to_dict()
-            try:
-                self.manifest = self.store.commit(manifest)
-            except Conflict:
-                self.cancelled += 1
-                self.model.cancelled += 1
-                self._undo(step)
-                return 0
-            for leaf, s, _, _ in step:
-                before.split(leaf, s)
-            self.rows_rewritten += sum(self.model.prefix.count(known[i]) for i in finals)
-            return len(step)
+            written = self._dealt(read, pieces)
+            for _ in range(RETRIES):
+                with self.guard:
+                    if not all(i in self.live.leaves for i in sources) or made & {*self.live.leaves, *self.live.splits}:
+                        return self._cancel(step)
+                    late = [f for f in self._paths(sources) if f not in read]
+                    if late:  # appended meanwhile
+                        _join(written, self._dealt(late, pieces))
+                        read += late
+                    after = self.live.copy()
+                    for leaf, s, a, b in step:
+                        after.next_id = a
+                        after.split(leaf, s)
+                    after.next_id = max(after.next_id, self.live.next_id, *made)
+                    files = {i: fs for i, fs in self.manifest["files"].items() if int(i) not in sources} | {str(i): fs for i, fs in written.items()}
+                    try:
+                        self._adopt(self.store.commit(self.manifest | {"files": files, "tiling": after.to_dict()}))
+                    except Conflict:
+                        self._refresh()
+                        continue
+                    if not all(i in self.model.tiling.splits for i, *_ in step):
+                        self._plan_anew()
+                    self.rows_rewritten += sum(self.model.prefix.count(known[i]) for i in finals)
+                    return len(step)
+            with self.guard:
+                return self._cancel(step)
         finally:
             self.locks.release(sources)
 
-    def _undo(self, step: list[tuple[int, Split, int, int]]) -> None:
+    def _dealt(self, paths: list[str], tiling: Tiling) -> dict[int, list[tuple[str, int]]]:
+        """Files of leaves, from points that lie in them."""
+        if not paths:
+            return {}
+        points = self.store.read_leaves(self.manifest["schema"], paths)
+        return self.store.write_leaves(route(points, self.space, tiling, self.model.prefix), min(len(tiling.leaves), 64))
+
+    def _cancel(self, step: list[tuple[int, Split, int, int]]) -> int:
+        """Give planned splits up: the model goes back to their leaves, or, if more was planned on them, to what is committed."""
+        self.cancelled += 1
+        self.model.cancelled += 1
+        t = self.model.tiling
         for leaf, _, a, b in reversed(step):
+            if leaf not in t.splits or not {a, b} <= set(t.leaves):
+                self._plan_anew()
+                return 0
             self.model.queue.remove(a)
             self.model.queue.remove(b)
-            self.model.tiling.merge(leaf)
-        self.model.rescore([leaf for leaf, *_ in step if leaf in self.model.tiling.leaves])
+            t.merge(leaf)
+        self.model.rescore([leaf for leaf, *_ in step if leaf in t.leaves])
+        return 0
+
+    def _commit(self, change: dict) -> None:
+        """Commit what was derived from the current manifest; after another writer's commit, take that over and raise."""
+        try:
+            self._adopt(self.store.commit(self.manifest | change))
+        except Conflict:
+            self._refresh()
+            raise
 
     def merge_coldest(self) -> int | None:
         """The optional counterpart: undo the split whose two leaves the log touches least; the parent's id."""
         with self.guard:
-            t = self.model.tiling
+            t = self.live
             pairs = [(self.model.overlap.count(t.leaves[a]) + self.model.overlap.count(t.leaves[b]), p, a, b) for p, (_, _, a, b) in t.splits.items() if a in t.leaves and b in t.leaves]
             if not pairs:
                 return None
             _, parent, a, b = min(pairs)
-            merged = t.copy()
-            merged.merge(parent)
-            files = self.manifest["files"]
-            both = [f for i in (a, b) for f in files.get(str(i), [])]
-            manifest = self.manifest | {"tiling": merged.to_dict(), "files": {i: fs for i, fs in files.items() if int(i) not in (a, b)} | ({str(parent): both} if both else {})}
-            self.manifest = self.store.commit(manifest)
-            t.merge(parent)
-            self.model.queue.remove(a)
-            self.model.queue.remove(b)
-            self.model.rescore([parent])
+            if not self.locks.try_acquire([a, b]):
+                return None
+            try:
+                merged = t.copy()
+                merged.merge(parent)
+                files = self.manifest["files"]
+                both = [f for i in (a, b) for f in files.get(str(i), [])]
+                self._commit({"tiling": merged.to_dict(), "files": {i: fs for i, fs in files.items() if int(i) not in (a, b)} | ({str(parent): both} if both else {})})
+            finally:
+                self.locks.release([a, b])
+            self._plan_anew()
             return parent
 
     def tick(self, ticks: int = 1) -> None:
@@ -285,52 +346,71 @@ class AdaptiveLayout:
 
     # --- data -----------------------------------------------------------------------------
 
-    def append(self, batch: DataFrame, batch_id: str | None = None) -> int:
-        """Add a batch to the leaves of the current tiling; old files stay as they are. A batch id that was committed before is ignored. Returns the number of new points."""
-        with self.guard:
-            if batch_id is not None and batch_id in self.manifest["batches"]:
-                return 0
-            batch = batch.select([f.split(" ")[0].strip("`") for f in _fields(self.manifest["schema"])])
-            counted = self.store.write_counts("batch", cell_counts(batch, self.space))
-            added = PrefixGrid.from_counts(self.spark.read.parquet(f"{self.store.root}/{counted}"), self.space)
-            total = added.total + added.overflow
-            while True:
-                tiling = Tiling.from_dict(self.manifest["tiling"])
-                written = self.store.write_leaves(route(batch, self.space, tiling, added), min(len(tiling.leaves) + 1, max(8, -(-total // TASK_POINTS)))) if total else {}
+    def append(self, batch: DataFrame, batch_id: str | None = None, repeatable: bool = True) -> int:
+        """Add a batch to the leaves of the current tiling; old files stay as they are. A batch id that was committed before is ignored. Returns the number of new points.
+
+        The batch is read twice, to count and to write; one whose source doesn't give the same rows
+        again (repeatable=False) is written to the shared folder first. Its files are written
+        outside the guard; those of leaves that were split meanwhile are dealt anew.
+        """
+        if batch_id is not None and batch_id in self.manifest["batches"]:
+            return 0
+        batch = batch.select([f.split(" ")[0].strip("`") for f in _fields(self.manifest["schema"])])
+        batch = batch if repeatable else materialize(batch)
+        counted = self.store.write_counts("batch", cell_counts(batch, self.space))
+        added = PrefixGrid.from_counts(self.spark.read.parquet(f"{self.store.root}/{counted}"), self.space)
+        total, tiling = added.total + added.overflow, self.live
+        written = self.store.write_leaves(route(batch, self.space, tiling, added), min(len(tiling.leaves) + 1, max(8, -(-total // TASK_POINTS)))) if total else {}
+        for _ in range(RETRIES):
+            with self.guard:
+                if batch_id is not None and batch_id in self.manifest["batches"]:
+                    return 0
+                stale = [i for i in written if i != OVERFLOW and self.live.leaves.get(i) != tiling.leaves.get(i)]
+                if stale:
+                    paths = [f for i in stale for f, _ in written.pop(i)]
+                    tiling = self.live
+                    _join(written, self._dealt(paths, tiling))
                 files = dict(self.manifest["files"])
                 for i, fs in written.items():
                     files[str(i)] = [*files.get(str(i), []), *fs]
                 try:
-                    self.manifest = self.store.commit(self.manifest | {"files": files, "counts": [*self.manifest["counts"], counted], "batches": [*self.manifest["batches"], *([batch_id] if batch_id is not None else [])]})
-                    break
-                except Conflict:  # another writer's splits came first: deal the small batch out anew
-                    self.manifest = self.store.load()
-                    self.model.tiling = Tiling.from_dict(self.manifest["tiling"])
-            self.model.append(added)
-            return total
+                    self._adopt(self.store.commit(self.manifest | {"files": files, "counts": [*self.manifest["counts"], counted], "batches": [*self.manifest["batches"], *([batch_id] if batch_id is not None else [])]}))
+                except Conflict:  # another writer came first
+                    self._refresh()
+                    continue
+                self.model.append(added)
+                return total
+        raise Conflict(f"{RETRIES} commits of others came first")
 
     def compact(self) -> int:
-        """Rewrite leaves of more files than the limit to one set of files each; their number."""
+        """Rewrite leaves of more files than the limit to one set of files each; their number. Leaves being split are left."""
         with self.guard:
-            many = [int(i) for i, fs in self.manifest["files"].items() if len(fs) > self.model.config.leaf_files and int(i) != OVERFLOW]
-            if many:
-                paths = [f for i in many for f, _ in self.manifest["files"][str(i)]]
-                points = self.store.read_leaves(self.manifest["schema"], paths)
-                written = self.store.write_leaves(route(points, self.space, self.model.tiling, self.model.prefix, many), min(len(many), 64))
-                self.manifest = self.store.commit(self.manifest | {"files": self.manifest["files"] | {str(i): fs for i, fs in written.items()}})
+            many = [i for i in self.live.leaves if len(self.manifest["files"].get(str(i), [])) > self.model.config.leaf_files]
+            many = [i for i in many if self.locks.try_acquire([i])]
+            try:
+                if many:
+                    points = self.store.read_leaves(self.manifest["schema"], self._paths(many))
+                    written = self.store.write_leaves(route(points, self.space, self.live, self.model.prefix, many), min(len(many), 64))
+                    self._commit({"files": self.manifest["files"] | {str(i): fs for i, fs in written.items()}})
+            finally:
+                self.locks.release(many)
             return len(many)
 
     def rebuild(self) -> None:
         """The baseline that splitting avoids: derive the tiling anew and rewrite everything."""
         with self.guard:
-            tiling = build_kd(self.model.prefix, self.space, self.model.config.min_count, self.model.config.inclusive)
-            total = self.model.prefix.total
-            written = self.store.write_leaves(route(self.points(), self.space, tiling, self.model.prefix), min(len(tiling.leaves) + 1, max(8, -(-total // TASK_POINTS))))
-            self.manifest = self.store.commit(self.manifest | {"tiling": tiling.to_dict(), "files": {str(i): fs for i, fs in written.items()}})
-            self.model.tiling = tiling
+            all_ = list(self.live.leaves)
+            if not self.locks.try_acquire(all_):
+                raise Conflict("a leaf is being split")
+            try:
+                tiling = build_kd(self.model.prefix, self.space, self.model.config.min_count, self.model.config.inclusive)
+                total = self.model.prefix.total
+                written = self.store.write_leaves(route(self.points(), self.space, tiling, self.model.prefix), min(len(tiling.leaves) + 1, max(8, -(-total // TASK_POINTS))))
+                self._commit({"tiling": tiling.to_dict(), "files": {str(i): fs for i, fs in written.items()}})
+            finally:
+                self.locks.release(all_)
             self.rows_rewritten += total
-            self.model.queue = type(self.model.queue)()
-            self.model.rescore(list(tiling.leaves))
+            self._plan_anew()
 
     def flush(self) -> None:
         """Write the query counters, as weighted differences turned back to rectangles of one cell's counters."""
@@ -341,10 +421,26 @@ class AdaptiveLayout:
                 rows += [(new, r.r0, r.r1, r.c0, r.c1, w) for r, w in _rectangles(grid)]
             path = f"log/{self.manifest['version']}-{time.time_ns()}"
             self.spark.createDataFrame(rows, "new boolean, r0 int, r1 int, c0 int, c1 int, w double").coalesce(1).write.parquet(f"{self.store.root}/{path}")
-            self.manifest = self.store.commit(self.manifest | {"log": path})
+            for _ in range(RETRIES):
+                try:
+                    self._adopt(self.store.commit(self.manifest | {"log": path}))
+                    break
+                except Conflict:
+                    self._refresh()
             self.since_flush = 0
 
 
+def _counted(spark: SparkSession, store: Store, counts: list[str], space: Space) -> PrefixGrid:
+    """The sums of all batches' counts."""
+    found = spark.read.schema("row int, col int, n long").parquet(*(f"{store.root}/{c}" for c in counts))
+    return PrefixGrid.from_counts(found.groupBy("row", "col").agg(F.sum("n").alias("n")), space)
+
+
+def _join(files: dict[int, list], more: dict[int, list]) -> None:
+    for i, fs in more.items():
+        files[i] = [*files.get(i, []), *fs]
+
+
 def _fields(schema: str) -> list[str]:
     """Top-level fields of a DDL text."""
     out, depth, begin = [], 0, 0

@@ -850,7 +850,7 @@ def stream_append_range(spark, sf_dir):
     folder = shared_folder(spark)
     data.where(~F.coalesce(early, F.lit(False))).repartition(3).write.parquet(folder)
     arriving = spark.readStream.schema(data.schema).option("maxFilesPerTrigger", 2).parquet(folder)
-    ingest.stream(arriving, layout, shared_folder(spark)).awaitTermination()
+    ingest.stream(arriving, layout, shared_folder(spark), "events").awaitTermination()
     return layout.range(*BOUNDS["events"]).select("pid", "x", "y")
 
 

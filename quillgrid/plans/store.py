@@ -10,11 +10,15 @@ file systems, as Spark's own files do.
 from __future__ import annotations
 
 import json
+import threading
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+_COMMITS = threading.Lock()
+
+
 class Conflict(Exception):
     """Another writer committed first."""
 
@@ -27,7 +31,8 @@ class Files:
         self.path = jvm.org.apache.hadoop.fs.Path
         self.root = root.rstrip("/")
         self.fs = self.path(self.root).getFileSystem(spark._jsc.hadoopConfiguration())
-        self.jvm = jvm
+        self.jvm, self.gateway = jvm, spark.sparkContext._gateway
+        self.context = jvm.org.apache.hadoop.fs.FileContext.getFileContext(self.path(self.root).toUri(), spark._jsc.hadoopConfiguration())
 
     def list(self, sub: str) -> list[tuple[str, int]]:
         """Names and sizes in a folder; none if it doesn't exist."""
@@ -35,19 +40,29 @@ class Files:
         return [(s.getPath().getName(), s.getLen()) for s in self.fs.listStatus(p)] if self.fs.exists(p) else []
 
     def create(self, sub: str, text: str) -> bool:
-        """Write a new file whole; False if it exists already."""
-        claim = self.path(f"{self.root}/{sub}.claim")
+        """Write a new file whole; False if it exists already.
+
+        The text goes to a file of its own, whose renaming is the only step that counts: it fails if
+        the name is taken, as for Spark's own streaming metadata. A writer that dies before leaves
+        nothing that hinders others. Local file systems test and rename in two steps, so
+        writers of one process also take turns.
+        """
+        part, final = self.path(f"{self.root}/{sub}.{uuid.uuid4().hex}.part"), self.path(f"{self.root}/{sub}")
+        out = self.fs.create(part, True)
+        out.write(bytearray(text.encode()))
+        out.close()
+        kind = getattr(self.jvm.org.apache.hadoop.fs, "Options$Rename")
+        how = self.gateway.new_array(kind, 1)
+        how[0] = kind.NONE
         try:
-            self.fs.create(claim, False).close()
+            with _COMMITS:
+                self.context.rename(part, final, how)
         except Exception as e:
+            self.fs.delete(part, False)
             if "AlreadyExists" in str(e) or "already exists" in str(e):
                 return False
             raise
-        part = self.path(f"{self.root}/{sub}.{uuid.uuid4().hex}.part")
-        out = self.fs.create(part, True)
-        out.write(bytearray(text.encode()))
-        out.close()
-        return bool(self.fs.rename(part, self.path(f"{self.root}/{sub}")))
+        return True
 
     def read(self, sub: str) -> str:
         stream = self.fs.open(self.path(f"{self.root}/{sub}"))
@@ -98,7 +113,7 @@ class Store:
 
     def write_counts(self, name: str, counts: DataFrame) -> str:
         path = f"counts/{name}-{uuid.uuid4().hex}"
-        counts.coalesce(1).write.parquet(f"{self.root}/{path}")
+        counts.repartition(1).write.parquet(f"{self.root}/{path}")
         return path
 
     def vacuum(self, keep: int = 1) -> int:

@@ -13,8 +13,8 @@ from pyspark.sql.streaming.state import GroupStateTimeout
 from quillgrid.plans.engine import AdaptiveLayout
 
 
-def stream(points: DataFrame, layout: AdaptiveLayout, checkpoint: str, name: str = "stream") -> StreamingQuery:
-    """Append each micro-batch; its id is in the manifest, so a replayed batch changes nothing. All that is there now, then it ends. Late points go to their leaf like others."""
+def stream(points: DataFrame, layout: AdaptiveLayout, checkpoint: str, name: str) -> StreamingQuery:
+    """Append each micro-batch; its id, of the source's name and its number, is in the manifest, so a replayed batch changes nothing. Each source, and each new checkpoint of a source that has new rows, needs a name of its own. All that is there now, then it ends. Late points go to their leaf like others."""
 
     def put(batch: DataFrame, batch_id: int) -> None:
         layout.append(batch, f"{name}-{batch_id}")

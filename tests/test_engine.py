@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import threading
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -137,6 +138,86 @@ def test_of_two_commits_one_fails_and_an_append_is_dealt_anew(spark, points, lay
     assert layout.points().count() == points.count() + 15
 
 
+def busy(layout):
+    """Log queries that make splits worth while."""
+    model = layout.model
+    for leaf in sorted((r for r in model.tiling.leaves.values() if r.cells > 1), key=model.prefix.count)[-20:]:
+        for _ in range(40):
+            model.log(Rect(leaf.r0, leaf.r0, leaf.c0, leaf.c0))
+
+
+def test_a_writer_that_dies_before_its_commit_hinders_nobody(points, layout, monkeypatch):
+    n = points.count()
+
+    def dies(self, manifest):
+        part = self.files.path(f"{self.root}/manifests/manifest-{manifest['version'] + 1}.json.dead.part")
+        self.files.fs.create(part, True).close()
+        raise RuntimeError("killed between its files and the commit")
+
+    with monkeypatch.context() as m:
+        m.setattr(type(layout.store), "commit", dies)
+        with pytest.raises(RuntimeError):
+            layout.append(points.where("pid < 5").withColumn("pid", F.col("pid") + 800_000), "dead")
+    assert layout.points().count() == n
+    again = AdaptiveLayout.open(layout.spark, layout.store.root, Config(min_count=60))
+    assert again.append(points.where("pid < 5").withColumn("pid", F.col("pid") + 800_000), "dead") == 5
+    assert again.append(points.where("pid < 5").withColumn("pid", F.col("pid") + 810_000), "more") == 5
+    assert again.points().count() == n + 10
+
+
+def test_appends_and_queries_go_on_while_a_leaf_is_split(points, layout, monkeypatch):
+    layout.append(copies(points, 4, 70_000))
+    busy(layout)
+    n, dealt, seen = layout.points().count(), AdaptiveLayout._dealt, []
+
+    def slow(self, paths, tiling):
+        if not seen:
+            seen.append(True)
+            assert ids(self.range(*BOX)) == expected
+            t = threading.Thread(target=self.append, args=(points.withColumn("pid", F.col("pid") + 900_000), "meanwhile"))
+            t.start()
+            t.join(120)
+            assert not t.is_alive()
+        return dealt(self, paths, tiling)
+
+    expected = ids(layout.range(*BOX))
+    monkeypatch.setattr(AdaptiveLayout, "_dealt", slow)
+    assert layout.adapt() > 0 and seen
+    assert layout.points().count() == n + points.count()
+    assert ids(layout.range(*BOX)) == sorted([*expected, *ids(points.where(in_rect(*BOX)).withColumn("pid", F.col("pid") + 900_000))])
+
+
+def test_of_two_writers_that_split_one_leaf_one_is_cancelled(spark, points, layout):
+    layout.append(copies(points, 4, 70_000))
+    other = AdaptiveLayout.open(spark, layout.store.root, Config(min_count=60))
+    n = layout.points().count()
+    for x in (layout, other):
+        busy(x)
+    threads = [threading.Thread(target=x.adapt) for x in (layout, other)]
+    for t in threads:
+        t.start()
+    for t in threads:
+        t.join(300)
+    last = AdaptiveLayout.open(spark, layout.store.root, Config(min_count=60))
+    assert layout.cancelled + other.cancelled >= 1 and len(last.live.leaves) > 1
+    assert last.points().count() == n == layout.points().count() == other.points().count()
+    assert last.range(*BOX).count() == layout.range(*BOX).count() == points.where(in_rect(*BOX)).count() + copies(points, 4, 70_000).where(in_rect(*BOX)).count()
+
+
+def test_a_far_cluster_is_found_at_once():
+    import time
+
+    from quillgrid.operators.grid import PrefixGrid
+    from quillgrid.operators.knn import region
+
+    counts = np.zeros((1000, 1000), np.int64)
+    counts[990:, 990:] = 3
+    space, prefix = Space(0.0, 1000.0, 0.0, 1000.0, 1000, 1000), PrefixGrid(counts)
+    begun = time.time()
+    rect, visited = region(prefix, space, 0.5, 0.5, 10)
+    assert time.time() - begun < 0.5 and prefix.count(rect) >= 10 and visited < 10
+
+
 def test_concurrent_appends_lose_nothing(points, layout):
     parts = [points.where(F.col("pid") < 50).withColumn("pid", F.col("pid") + 500_000 + 1000 * i) for i in range(3)]
     threads = [threading.Thread(target=layout.append, args=(p, f"t{i}")) for i, p in enumerate(parts)]
@@ -152,7 +233,7 @@ def test_a_stream_is_appended_once(spark, points, layout, tmp_path):
     later.repartition(3).write.parquet(str(tmp_path / "in"))
     stream = spark.readStream.schema(later.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
     for check in ("c1", "c2"):  # the second replays all batch ids
-        ingest.stream(stream, layout, str(tmp_path / check)).awaitTermination()
+        ingest.stream(stream, layout, str(tmp_path / check), "later").awaitTermination()
     assert layout.points().count() == points.count() + 100
 
 
