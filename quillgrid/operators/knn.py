@@ -44,13 +44,17 @@ def region(prefix: PrefixGrid, space: Space, qx: float, qy: float, k: int, count
     w, h = (space.x1 - space.x0) / space.cols, (space.y1 - space.y0) / space.rows
     xlo, ylo = space.x0 + (c + box.c0) * w, space.y0 + (r + box.r0) * h
     xhi, yhi = space.x0 + (c + box.c0 + 1) * w, space.y0 + (r + box.r0 + 1) * h
-    near = np.hypot(np.maximum(np.maximum(xlo - qx, 0.0), qx - xhi) / (space.x1 - space.x0), np.maximum(np.maximum(ylo - qy, 0.0), qy - yhi) / (space.y1 - space.y0))
+    near = _length(np.maximum(np.maximum(xlo - qx, 0.0), qx - xhi) / (space.x1 - space.x0), np.maximum(np.maximum(ylo - qy, 0.0), qy - yhi) / (space.y1 - space.y0))
     order = np.lexsort((c, r, near))
     order = order[: int(np.searchsorted(np.cumsum(n[order]), k)) + 1]
-    far = np.hypot(np.maximum(abs(qx - xlo), abs(qx - xhi))[order] / (space.x1 - space.x0), np.maximum(abs(qy - ylo), abs(qy - yhi))[order] / (space.y1 - space.y0))
+    far = _length(np.maximum(abs(qx - xlo), abs(qx - xhi))[order] / (space.x1 - space.x0), np.maximum(abs(qy - ylo), abs(qy - yhi))[order] / (space.y1 - space.y0))
     return _around(space, qx, qy, float(far.max())), len(order)
 
 
+def _length(dx: np.ndarray, dy: np.ndarray) -> np.ndarray:
+    return np.sqrt(dx * dx + dy * dy)
+
+
 def _around(space: Space, qx: float, qy: float, far: float) -> Rect:
     """The cells that the bounding box of a circle touches."""
     far *= 1 + 1e-12

@@ -30,6 +30,10 @@ RETRIES = 20
 BROADCAST_ROWS = 2_000_000
 
 
+#: Columns of cells in a band; batches of queries meet points by row and band.
+BAND = 32
+
+
 class LeafLocks:
     """All or nothing: a split whose leaf is taken is cancelled, not queued."""
 
@@ -153,10 +157,12 @@ class AdaptiveLayout:
     def range(self, xlo: float, xhi: float, ylo: float, yhi: float, where: Column | None = None, log: bool = True) -> DataFrame:
         """Points in a closed rectangle, and where a further predicate holds."""
         rect = self.space.cells_of(xlo, xhi, ylo, yhi)
-        with self.guard:
-            found = self._read(self.live.overlapping(rect), self._leaves_space(xlo, xhi, ylo, yhi)).where(in_rect(xlo, xhi, ylo, yhi))
+        outside = [OVERFLOW] if self._leaves_space(xlo, xhi, ylo, yhi) else []
+        with self.guard:  # only as long as files are named: they stay until a vacuum
+            schema, paths = self.manifest["schema"], self._paths([*self.live.overlapping(rect), *outside])
             if log and rect:
                 self._log(rect)
+        found = self.store.read_leaves(schema, paths).where(in_rect(xlo, xhi, ylo, yhi))
         return found if where is None else found.where(where)
 
     def range_batch(self, queries: DataFrame, log: bool = True) -> DataFrame:
@@ -169,11 +175,13 @@ class AdaptiveLayout:
                 for _, c in asked:
                     if c:
                         self._log(c)
-        rows = [(r["qid"], r["xlo"], r["xhi"], r["ylo"], r["yhi"], c.r0 if c else 0, c.r1 if c else -1) for r, c in asked]
-        table = self.spark.createDataFrame(rows, "qid long, xlo double, xhi double, ylo double, yhi double, r0 int, r1 int")
-        inner = table.where("r0 <= r1").select("qid", "xlo", "xhi", "ylo", "yhi", F.explode(F.sequence("r0", "r1")).alias("row"))
-        outer = table.select("qid", "xlo", "xhi", "ylo", "yhi", F.lit(-1).alias("row"))
-        return points.join(F.broadcast(inner.union(outer)), "row").where(in_rect(F.col("xlo"), F.col("xhi"), F.col("ylo"), F.col("yhi"))).drop("row", "col", "xlo", "xhi", "ylo", "yhi")
+        rows = [(r["qid"], r["xlo"], r["xhi"], r["ylo"], r["yhi"], c.r0 if c else 0, c.r1 if c else -1, c.c0 if c else 0, c.c1 if c else -1) for r, c in asked]
+        table = self.spark.createDataFrame(rows, "qid long, xlo double, xhi double, ylo double, yhi double, r0 int, r1 int, c0 int, c1 int")
+        inner = table.where("r0 <= r1").select("qid", "xlo", "xhi", "ylo", "yhi", F.explode(F.sequence("r0", "r1")).alias("row"), "c0", "c1")
+        inner = inner.select("qid", "xlo", "xhi", "ylo", "yhi", "row", F.explode(F.sequence(*(F.floor(F.col(c) / BAND).cast("int") for c in ("c0", "c1")))).alias("band"))
+        outer = table.select("qid", "xlo", "xhi", "ylo", "yhi", F.lit(-1).alias("row"), F.lit(-1).alias("band"))
+        size = sum((c.r1 - c.r0 + 1) * (c.c1 // BAND - c.c0 // BAND + 1) for _, c in asked if c) + len(asked)
+        return points.withColumn("band", F.floor(F.col("col") / BAND).cast("int")).join(_small(inner.union(outer), size), ["row", "band"]).drop("band").where(in_rect(F.col("xlo"), F.col("xhi"), F.col("ylo"), F.col("yhi"))).drop("row", "col", "xlo", "xhi", "ylo", "yhi")
 
     def _nearest_leaves(self, qx: float, qy: float, k: int) -> tuple[Rect | None, list[int]]:
         rect, _ = near.region(self.model.prefix, self.space, qx, qy, k, self.model.config.count_empty_cells)
@@ -183,10 +191,10 @@ class AdaptiveLayout:
         """The k nearest points with d2 (squared distance in units of the bounds' sides), ties by pid: one job. Points with a null coordinate have no distance."""
         with self.guard:
             rect, leaves = self._nearest_leaves(qx, qy, k)
-            found = self._read(leaves)
+            schema, paths = self.manifest["schema"], self._paths([*leaves, OVERFLOW])
             if log and rect:
                 self._log(rect)
-        return found.withColumn("d2", distance2(qx, qy, self.space)).where("d2 IS NOT NULL").orderBy("d2", "pid").limit(max(0, k))
+        return self.store.read_leaves(schema, paths).withColumn("d2", distance2(qx, qy, self.space)).where("d2 IS NOT NULL").orderBy("d2", "pid").limit(max(0, k))
 
     def knn_batch(self, queries: DataFrame, log: bool = True) -> DataFrame:
         """qid, rk (from 1), pid, d2 for queries (qid, qx, qy, k) of bounded number: one scan, one shuffle by qid after a limit in each task."""
@@ -202,8 +210,10 @@ class AdaptiveLayout:
             points = with_cell(self._read(sorted(leaves)), self.space)
         table = self.spark.createDataFrame(rows, "qid long, qx double, qy double, k long, r0 int, r1 int, c0 int, c1 int")
         inner = table.select("qid", "qx", "qy", "k", "c0", "c1", F.explode(F.sequence("r0", "r1")).alias("row"))
-        outer = table.select("qid", "qx", "qy", "k", F.lit(-1).alias("c0"), F.lit(-1).alias("c1"), F.lit(-1).alias("row"))
-        met = points.join(F.broadcast(inner.union(outer)), "row").where("col BETWEEN c0 AND c1").withColumn("d2", distance2(F.col("qx"), F.col("qy"), self.space)).where("d2 IS NOT NULL")
+        inner = inner.withColumn("band", F.explode(F.sequence(*(F.floor(F.col(c) / BAND).cast("int") for c in ("c0", "c1")))))
+        outer = table.select("qid", "qx", "qy", "k", *(F.lit(-1).alias(c) for c in ("c0", "c1", "row", "band")))
+        size = sum((r[5] - r[4] + 1) * (r[7] // BAND - r[6] // BAND + 1) for r in rows) + len(rows)
+        met = points.withColumn("band", F.floor(F.col("col") / BAND).cast("int")).join(_small(inner.union(outer), size), ["row", "band"]).where("col BETWEEN c0 AND c1").withColumn("d2", distance2(F.col("qx"), F.col("qy"), self.space)).where("d2 IS NOT NULL")
         w = Window.partitionBy("qid").orderBy("d2", "pid")
         most = max([r[3] for r in rows], default=0)
         return met.select("qid", "k", "pid", "d2").withColumn("rk", F.row_number().over(w)).where(F.col("rk") <= most).where("rk <= k").select("qid", "rk", "pid", "d2")
@@ -430,6 +440,11 @@ class AdaptiveLayout:
             self.since_flush = 0
 
 
+def _small(df: DataFrame, rows: int) -> DataFrame:
+    """df of so many rows, to be broadcast if these are within the bound, else left to a shuffled join."""
+    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
+
+
 def _counted(spark: SparkSession, store: Store, counts: list[str], space: Space) -> PrefixGrid:
     """The sums of all batches' counts."""
     found = spark.read.schema("row int, col int, n long").parquet(*(f"{store.root}/{c}" for c in counts))

@@ -6,7 +6,9 @@ each view and directory), read its leaf files, and are compared with SQL over th
 
 from __future__ import annotations
 
+import threading
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -19,7 +21,7 @@ from quillgrid.operators.knn import region
 from quillgrid.operators.split import best_split, median_split, median_split_scan
 from quillgrid.operators.tree import Tiling, build_kd, build_quad, build_str, uniform_grid
 from quillgrid.plans import experiments, workload
-from quillgrid.plans.engine import AdaptiveLayout
+from quillgrid.plans.engine import AdaptiveLayout, route
 from quillgrid.session import shared_folder, table
 from quillgrid.sources import points
 
@@ -347,24 +349,24 @@ def knn_full_scan(spark, sf_dir):
     return baselines.full_scan_knn(points.load(spark, sf_dir, "hot"), _HS, 500_000.0, 521_000.0, 50).select("pid", micro("d2"))
 
 
-def _focal_sql(source: str, key: str, bal: str, limit: int) -> str:
-    q = f"(SELECT {key} AS qid, ({key} * 7919 % 1000) * 1000.0 + 0.5 AS qx, ({bal} + 1000) / 11000 * 1000000 AS qy, 1 + {key} % 10 AS k FROM {source} WHERE {key} <= {limit})"
+def _focal_sql(source: str, key: str, bal: str, every: int) -> str:
+    q = f"(SELECT {key} AS qid, ({key} * 7919 % 1000) * 1000.0 + 0.5 AS qx, ({bal} + 1000) / 11000 * 1000000 AS qy, 1 + {key} % 10 AS k FROM {source} WHERE {key} % {every} = 0)"
     return f"SELECT qid, rk::INTEGER AS rk, pid, floor(d2 * 1e12)::BIGINT AS d2 FROM (SELECT qid, k, pid, d2, row_number() OVER (PARTITION BY qid ORDER BY d2, pid) AS rk FROM (SELECT qid, k, pid, {d2_sql(_HS, 'qx', 'qy')} AS d2 FROM {q} q, ({points.duck('hot')}) p)) WHERE rk <= k"
 
 
-def focal(spark: SparkSession, sf_dir: str, source: str, key: str, bal: str, limit: int) -> DataFrame:
-    """A stated set of focal points: the first rows of a table by key."""
-    return table(spark, sf_dir, source).where(F.col(key) <= limit).select(F.col(key).alias("qid"), ((F.col(key) * 7919 % 1000) * 1000.0 + 0.5).alias("qx"), ((F.col(bal) + 1000) / 11000 * 1000000).alias("qy"), (1 + F.col(key) % 10).alias("k"))
+def focal(spark: SparkSession, sf_dir: str, source: str, key: str, bal: str, every: int) -> DataFrame:
+    """A stated set of focal points, which grows with the table: the rows whose key is divisible by ``every``."""
+    return table(spark, sf_dir, source).where(F.col(key) % every == 0).select(F.col(key).alias("qid"), ((F.col(key) * 7919 % 1000) * 1000.0 + 0.5).alias("qx"), ((F.col(bal) + 1000) / 11000 * 1000000).alias("qy"), (1 + F.col(key) % 10).alias("k"))
 
 
-@query("knn_customer_batch", _focal_sql("customer", "c_custkey", "c_acctbal", 40))
+@query("knn_customer_batch", _focal_sql("customer", "c_custkey", "c_acctbal", 20))
 def knn_customer_batch(spark, sf_dir):
-    return layout_of(spark, sf_dir, "hot").knn_batch(focal(spark, sf_dir, "customer", "c_custkey", "c_acctbal", 40)).select("qid", "rk", "pid", micro("d2"))
+    return layout_of(spark, sf_dir, "hot").knn_batch(focal(spark, sf_dir, "customer", "c_custkey", "c_acctbal", 20)).select("qid", "rk", "pid", micro("d2"))
 
 
-@query("knn_supplier_batch", _focal_sql("supplier", "s_suppkey", "s_acctbal", 40))
+@query("knn_supplier_batch", _focal_sql("supplier", "s_suppkey", "s_acctbal", 1))
 def knn_supplier_batch(spark, sf_dir):
-    return layout_of(spark, sf_dir, "hot").knn_batch(focal(spark, sf_dir, "supplier", "s_suppkey", "s_acctbal", 40)).select("qid", "rk", "pid", micro("d2"))
+    return layout_of(spark, sf_dir, "hot").knn_batch(focal(spark, sf_dir, "supplier", "s_suppkey", "s_acctbal", 1)).select("qid", "rk", "pid", micro("d2"))
 
 
 _W = "10000.0"
@@ -377,7 +379,24 @@ def knn_mindist_cells(spark, sf_dir):
     return cells.select("row", "col", F.round(mindist_column(_HS, F.lit(500_000.0), F.lit(520_000.0), F.col("row"), F.col("col")), 9).alias("d2"))
 
 
-@query("knn_regions")
+def _regions_sql() -> str:
+    """Cells by least distance until they hold k points; the largest far distance of those visited bounds the region."""
+    q, side, m = (500_000.0, 521_000.0), 1000.0, 1000
+    cells = f"(SELECT r AS \"row\", c AS col, coalesce(n, 0) AS n FROM range({m}) a(r) CROSS JOIN range({m}) b(c) LEFT JOIN {hist('hot', m)} h ON h.\"row\" = r AND h.col = c)"
+    parts = []
+    for axis, at, v in (("x", "col", q[0]), ("y", '"row"', q[1])):
+        parts += [f"greatest(greatest({at} * {side} - {v}, 0.0), {v} - ({at} + 1) * {side}) / 1000000.0 AS near_{axis}", f"greatest(abs({v} - {at} * {side}), abs({v} - ({at} + 1) * {side})) / 1000000.0 AS far_{axis}"]
+    out = []
+    for k in (1, 10, 100, 1000):
+        for empty in ("false", "true"):
+            seen = f"(SELECT *, sum(n) OVER (ORDER BY sqrt(near_x * near_x + near_y * near_y), \"row\", col ROWS UNBOUNDED PRECEDING) - n AS before FROM (SELECT *, {', '.join(parts)} FROM {cells}) WHERE {empty} OR n > 0)"
+            reach = f"(SELECT max(sqrt(far_x * far_x + far_y * far_y)) * (1 + 1e-12) AS far, count(*) AS visited FROM {seen} WHERE before < {k})"
+            edge = lambda v, sign: f"greatest(0, least({m - 1}, floor(({v} {sign} far * 1000000.0) * {m} / 1000000.0)))::INTEGER"
+            out.append(f"SELECT {k} AS k, {empty} AS count_empty, {edge(q[1], '-')} AS r0, {edge(q[1], '+')} AS r1, {edge(q[0], '-')} AS c0, {edge(q[0], '+')} AS c1, visited FROM {reach}")
+    return f"SELECT k, count_empty, r0, r1, c0, c1, visited::INTEGER AS visited, (SELECT coalesce(sum(n), 0) FROM {hist('hot', m)} h WHERE h.\"row\" BETWEEN r0 AND r1 AND h.col BETWEEN c0 AND c1)::BIGINT AS points FROM ({' UNION ALL '.join(out)})"
+
+
+@query("knn_regions", _regions_sql())
 def knn_regions(spark, sf_dir):
     space, prefix = prefix_of(spark, sf_dir, "hot", 1000)
     rows = []
@@ -397,26 +416,23 @@ def knn_rounds(spark, sf_dir):
 
 # --- workload, cost model, splits ------------------------------------------------------------
 
-#: One range query for each of the first orders: cells of a 40 x 40 grid around its date and price.
+#: One range query for each order: cells of a 40 x 40 grid around its date and price.
 Q = 40
 _OS = points.space_of("orders", Q)
-_OQ = f"(SELECT o_orderkey AS qid, greatest(0, \"row\" - w)::INTEGER AS r0, least({Q - 1}, \"row\" + w)::INTEGER AS r1, greatest(0, col - w)::INTEGER AS c0, least({Q - 1}, col + w)::INTEGER AS c1 FROM (SELECT pid AS o_orderkey, \"row\", col, CAST(substr(o_orderpriority, 1, 1) AS INTEGER) AS w FROM {celled('orders', Q)} WHERE pid <= 500 AND \"row\" >= 0))"
+_OQ = f"(SELECT o_orderkey AS qid, greatest(0, \"row\" - w)::INTEGER AS r0, least({Q - 1}, \"row\" + w)::INTEGER AS r1, greatest(0, col - w)::INTEGER AS c0, least({Q - 1}, col + w)::INTEGER AS c1 FROM (SELECT pid AS o_orderkey, \"row\", col, CAST(substr(o_orderpriority, 1, 1) AS INTEGER) AS w FROM {celled('orders', Q)} WHERE \"row\" >= 0))"
 
 
 def order_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """qid, r0, r1, c0, c1; arrival by key, half-width by priority."""
-    p = with_cell(points.load(spark, sf_dir, "orders").where("pid <= 500"), _OS).where("row >= 0").withColumn("w", F.substring("o_orderpriority", 1, 1).cast("int"))
+    p = with_cell(points.load(spark, sf_dir, "orders"), _OS).where("row >= 0").withColumn("w", F.substring("o_orderpriority", 1, 1).cast("int"))
     return p.select(F.col("pid").alias("qid"), F.greatest(F.lit(0), F.col("row") - F.col("w")).alias("r0"), F.least(F.lit(Q - 1), F.col("row") + F.col("w")).alias("r1"), F.greatest(F.lit(0), F.col("col") - F.col("w")).alias("c0"), F.least(F.lit(Q - 1), F.col("col") + F.col("w")).alias("c1"))
 
 
-def order_rects(spark: SparkSession, sf_dir: str) -> list[tuple[int, Rect]]:
-    return [(r["qid"], Rect(r["r0"], r["r1"], r["c0"], r["c1"])) for r in order_queries(spark, sf_dir).orderBy("qid").collect()]
-
-
 def logged(spark: SparkSession, sf_dir: str) -> overlap.OverlapGrid:
+    """The log's counters; equal rectangles, of which the grid allows a bounded number, come to the driver once with their number."""
     out = overlap.OverlapGrid(Q, Q)
-    for _, r in order_rects(spark, sf_dir):
-        out.add(r)
+    for r in order_queries(spark, sf_dir).groupBy("r0", "r1", "c0", "c1").count().collect():
+        out.add(Rect(r["r0"], r["r1"], r["c0"], r["c1"]), r["count"])
     return out
 
 
@@ -542,14 +558,14 @@ def fading_weights(spark, sf_dir):
 _AGED = f"(SELECT *, (SELECT count(*) - 1 FROM {_OQ}) // {_CYCLE} - (row_number() OVER (ORDER BY qid) - 1) // {_CYCLE} AS age FROM {_OQ})"
 
 
-@query("faded_overlap", f"SELECT leaf_id::INTEGER AS leaf_id, coalesce(sum(pow(2.0, -greatest(age - 1, 0))), 0.0)::DOUBLE AS o FROM {_LEAVES} l LEFT JOIN {_AGED} q ON {_MET} GROUP BY leaf_id")
+@query("faded_overlap", f"SELECT leaf_id::INTEGER AS leaf_id, round(coalesce(sum(pow(2.0, -greatest(age - 1, 0))), 0.0), 9)::DOUBLE AS o FROM {_LEAVES} l LEFT JOIN {_AGED} q ON {_MET} GROUP BY leaf_id")
 def faded_overlap(spark, sf_dir):
     faded = overlap.FadingOverlap(Q, Q, 2.0)
-    for i, (_, r) in enumerate(order_rects(spark, sf_dir)):
+    for i, r in enumerate(order_queries(spark, sf_dir).orderBy("qid").toLocalIterator()):  # as they would arrive
         if i and i % _CYCLE == 0:
             faded.tick()
-        faded.add(r)
-    return spark.createDataFrame([(i, faded.count(r)) for i, r in sorted(_UNIT.leaves.items())], "leaf_id int, o double")
+        faded.add(Rect(r["r0"], r["r1"], r["c0"], r["c1"]))
+    return spark.createDataFrame([(i, round(float(faded.count(r)), 9)) for i, r in sorted(_UNIT.leaves.items())], "leaf_id int, o double")
 
 
 @query("worked_costs", "SELECT * FROM (VALUES (1, 65, 50, 15, false), (4, 260, 200, 60, false), (5, 325, 250, 75, true)) t(k, before, after, saved, admitted)")
@@ -608,8 +624,11 @@ def adaptive_knn_after_splits(spark, sf_dir):
 def adaptive_invariants(spark, sf_dir):
     layout = _grown(spark, sf_dir)
     t, p = layout.model.tiling, layout.model.prefix
-    placed = [layout.store.read_leaves(layout.manifest["schema"], [f for f, _ in layout.manifest["files"].get(str(i), [])]) for i in sorted(t.leaves)[:3]]
-    one = all(d.count() == p.count(t.leaves[i]) for d, i in zip(placed, sorted(t.leaves), strict=False))
+    placed = with_cell(layout.points(), layout.space).withColumn("leaf_id", F.regexp_extract(F.input_file_name(), "leaf_id=(-?[0-9]+)", 1).cast("int"))
+    met = placed.join(t.to_df(spark, p).select("leaf_id", "r0", "r1", "c0", "c1"), "leaf_id", "left")
+    inside = F.when(F.col("r0").isNull(), F.col("row") < 0).otherwise(F.col("row").between(F.col("r0"), F.col("r1")) & F.col("col").between(F.col("c0"), F.col("c1")))
+    held = {r["leaf_id"]: (r["n"], r["whole"]) for r in met.groupBy("leaf_id").agg(F.count(F.lit(1)).alias("n"), F.min(inside).alias("whole")).collect()}
+    one = all(whole for _, whole in held.values()) and all(held.get(i, (0, True))[0] == p.count(r) for i, r in t.leaves.items())
     row = (layout.model.splits > 0, sum(r.cells for r in t.leaves.values()) == layout.space.rows * layout.space.cols, all(p.count(r) > layout.model.config.min_count for r in t.leaves.values()), one, layout.points().count())
     return spark.createDataFrame([row], "split boolean, tiles boolean, big_enough boolean, one_leaf boolean, points long")
 
@@ -666,7 +685,32 @@ def _reopened(spark, layout):
     return AdaptiveLayout.open(spark, layout.store.root, layout.model.config)
 
 
-for _n, _f in (("rebuild_same_answer", _rebuilt), ("compact_same_answer", _compacted), ("merge_same_answer", _merged), ("recovered_same_answer", _reopened)):
+def _crashed(spark, layout):
+    """A writer ends between its files and its commit; another one goes on."""
+    files = layout.store.files
+    layout.store.write_leaves(route(layout.points().limit(100), layout.space, layout.live), 2)
+    files.fs.create(files.path(f"{layout.store.root}/manifests/manifest-{layout.manifest['version'] + 1}.json.dead.part"), True).close()
+    again = AdaptiveLayout.open(spark, layout.store.root, layout.model.config)
+    again.flush()
+    return again
+
+
+def _raced(spark, layout):
+    """Two writers split the same leaves at the same time."""
+    writers = [AdaptiveLayout.open(spark, layout.store.root, replace(layout.model.config, min_count=layout.model.config.min_count / 4)) for _ in range(2)]
+    for w in writers:
+        for leaf in sorted((r for r in w.live.leaves.values() if r.cells > 1), key=w.model.prefix.count)[-10:]:
+            for _ in range(20):
+                w.model.log(Rect(leaf.r0, leaf.r0, leaf.c0, leaf.c0))
+    threads = [threading.Thread(target=w.adapt) for w in writers]
+    for t in threads:
+        t.start()
+    for t in threads:
+        t.join()
+    return AdaptiveLayout.open(spark, layout.store.root, layout.model.config)
+
+
+for _n, _f in (("rebuild_same_answer", _rebuilt), ("compact_same_answer", _compacted), ("merge_same_answer", _merged), ("recovered_same_answer", _reopened), ("crash_same_answer", _crashed), ("concurrent_splits_answer", _raced)):
     _same_answer(_n, _f)
 
 
@@ -702,7 +746,16 @@ def dense_blocks_top25(spark, sf_dir):
     return workload.blocks(grid.cell_counts(points.load(spark, sf_dir, "hot"), _HS), 5).orderBy(F.desc("n"), "brow", "bcol").limit(25)
 
 
-@query("hotspots_top5")
+def _hotspots_sql() -> str:
+    """The densest block, then the densest one that touches none before it, and so on."""
+    steps = [f"b AS (SELECT \"row\" // 5 AS brow, col // 5 AS bcol, sum(n) AS n FROM {hist('hot')} WHERE \"row\" >= 0 GROUP BY ALL)"]
+    for i in range(5):
+        apart = " AND ".join(f"NOT EXISTS (SELECT 1 FROM s{j} WHERE abs(s{j}.brow - b.brow) <= 1 AND abs(s{j}.bcol - b.bcol) <= 1)" for j in range(i)) or "true"
+        steps.append(f"s{i} AS (SELECT * FROM b WHERE {apart} ORDER BY n DESC, brow, bcol LIMIT 1)")
+    return f"WITH {', '.join(steps)} SELECT (brow * 5 + 2)::INTEGER AS \"row\", (bcol * 5 + 2)::INTEGER AS col, n::BIGINT AS n FROM ({' UNION ALL '.join(f'SELECT * FROM s{i}' for i in range(5))})"
+
+
+@query("hotspots_top5", _hotspots_sql())
 def hotspots_top5(spark, sf_dir):
     return spark.createDataFrame(workload.hotspots(grid.cell_counts(points.load(spark, sf_dir, "hot"), _HS), 5, 5), "row int, col int, n long")
 
@@ -759,22 +812,22 @@ _EPS = 0.002
 _ORDERS_SPACE = points.space_of("orders")
 
 
-@query("within_join", f"SELECT aid, bid FROM (SELECT a.pid AS aid, b.pid AS bid, ((b.x - a.x) / ({_ORDERS_SPACE.x1!r} - {_ORDERS_SPACE.x0!r})) AS dx, ((b.y - a.y) / ({_ORDERS_SPACE.y1!r} - {_ORDERS_SPACE.y0!r})) AS dy FROM ({points.duck('orders')}) a, ({points.duck('orders')}) b WHERE a.pid <= 3000 AND b.pid > 3000) WHERE dx * dx + dy * dy <= {_EPS} * {_EPS}")
+@query("within_join", f"SELECT aid, bid FROM (SELECT a.pid AS aid, b.pid AS bid, ((b.x - a.x) / ({_ORDERS_SPACE.x1!r} - {_ORDERS_SPACE.x0!r})) AS dx, ((b.y - a.y) / ({_ORDERS_SPACE.y1!r} - {_ORDERS_SPACE.y0!r})) AS dy FROM ({points.duck('orders')}) a, ({points.duck('orders')}) b WHERE a.o_orderpriority LIKE '1%' AND b.o_orderpriority NOT LIKE '1%') WHERE dx * dx + dy * dy <= {_EPS} * {_EPS}")
 def within_join(spark, sf_dir):
     p = points.load(spark, sf_dir, "orders")
-    return joins.within(p.where("pid <= 3000"), p.where("pid > 3000"), _EPS, _ORDERS_SPACE, salts=4).select("aid", "bid")
+    return joins.within(p.where("o_orderpriority LIKE '1%'"), p.where("o_orderpriority NOT LIKE '1%'"), _EPS, _ORDERS_SPACE, salts=4).select("aid", "bid")
 
 
-@query("query_batch_asof", "SELECT e.event_id AS qid, o.batch_id FROM events e ASOF LEFT JOIN (SELECT event_id AS batch_id, ts FROM events WHERE event_id % 97 = 0 QUALIFY row_number() OVER (PARTITION BY ts ORDER BY event_id DESC) = 1) o ON e.ts >= o.ts WHERE e.event_id % 7 = 1")
+@query("query_batch_asof", "SELECT e.event_id AS qid, o.batch_id FROM events e ASOF LEFT JOIN (SELECT event_id AS batch_id, ts FROM events WHERE event_type = 'purchase' QUALIFY row_number() OVER (PARTITION BY ts ORDER BY event_id DESC) = 1) o ON e.ts >= o.ts WHERE e.event_type <> 'purchase'")
 def query_batch_asof(spark, sf_dir):
     e = table(spark, sf_dir, "events")
-    return joins.asof(e.where("event_id % 7 = 1").select(F.col("event_id").alias("qid"), "ts"), e.where("event_id % 97 = 0").select(F.col("event_id").alias("batch_id"), "ts"))
+    return joins.asof(e.where("event_type <> 'purchase'").select(F.col("event_id").alias("qid"), "ts"), e.where("event_type = 'purchase'").select(F.col("event_id").alias("batch_id"), "ts"))
 
 
-@query("within_time_join", "SELECT a.event_id AS aid, b.event_id AS bid FROM events a JOIN events b ON b.ts BETWEEN a.ts AND a.ts + INTERVAL 600 SECONDS WHERE a.event_type = 'click' AND b.event_type <> 'click' AND a.event_id % 5 = 0")
+@query("within_time_join", "SELECT a.event_id AS aid, b.event_id AS bid FROM events a JOIN events b ON b.ts BETWEEN a.ts AND a.ts + INTERVAL 600 SECONDS WHERE a.event_type = 'click' AND b.event_type <> 'click'")
 def within_time_join(spark, sf_dir):
     e = table(spark, sf_dir, "events").select(F.col("event_id").alias("id"), "ts", "event_type")
-    return joins.within_time(e.where("event_type = 'click' AND id % 5 = 0").select("id", "ts"), e.where("event_type <> 'click'").select("id", "ts"), 600)
+    return joins.within_time(e.where("event_type = 'click'").select("id", "ts"), e.where("event_type <> 'click'").select("id", "ts"), 600)
 
 
 @query("enrich_customer", "SELECT o_orderkey AS pid, o_custkey AS c_custkey, c_nationkey FROM orders LEFT JOIN customer ON o_custkey = c_custkey WHERE o_totalprice BETWEEN 50000 AND 60000")
