@@ -223,6 +223,15 @@ class Chunk:
         summed = [_summed(*map(np.concatenate, zip(*own, strict=True))) for own in ranges]
         return np.concatenate([k for k, _ in summed]), np.concatenate([n for _, n in summed])
 
+    def distinct(self, depth: int) -> np.ndarray:
+        """Distinct grams, ascending."""
+        found: list = []
+        for _, keys in gram_blocks(self.symbols, depth):
+            found.append(_distinct(keys))
+            if sum(map(len, found[1:])) > 2_500_000:
+                found = [_distinct(np.concatenate(found))]
+        return _distinct(np.concatenate(found))
+
     def words(self, step: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
         """Hashes of all tokens, ends included; and the text of each."""
         gaps = self.raw == 32
@@ -414,7 +423,7 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
             c = count[place]
             sums, known, tokens = np.bincount(owner, np.log10(c + 0.1), n), np.bincount(owner[c > 0], minlength=n), np.bincount(owner, minlength=n)
             del words, owner, unique, place, c, count
-            keys, _ = texts.grams(depth)
+            keys = texts.distinct(depth)
             value = np.empty(len(keys), np.float32)
             for i, at in _dealt(keys, depth, shards):
                 value[at] = _opened(answers[i][0], "<f4")
