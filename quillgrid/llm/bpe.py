@@ -1,17 +1,20 @@
 """BPE encoding and decoding by a tokenization automaton.
 
 The automaton's states are the tokens (the state after a token) and its arcs carry tokens. It is
-the result of adding one gadget for each merge, in order of rank. The gadget of merge u, v to w:
+compiled once, by adding one gadget for each merge, in order of rank. The gadget of merge u, v to w:
 
+* the state after w is a copy of the state that the path u, v leads to;
 * the state after u loses its arc v;
-* the state after w is a copy of the state that the path u, v led to;
-* a state gets an arc w if it has an arc u (after the loss above) whose state had an arc v.
+* a state gets an arc w if it has an arc u (after the loss above) whose state has an arc v.
 
 A path over the finished automaton spells a text's tokens exactly if BPE gives that text those
-tokens, and each byte string has one path. The full table has |tokens| squared entries, so arcs
-are compiled on demand: ``arc`` undoes gadgets from the last to the first that concerns the two
-tokens, and keeps what it finds in a table. Encoding reads a word's bytes once from left to right
-with the vocabulary's trie and the arc table; decoding emits the labels of the arcs.
+tokens, and each byte string has one path. Arcs are the complement of what states lost. Labels are
+numbered so that a label and those that later gadgets grow from its right are neighbours, so a loss
+is one range of numbers; states that lost nothing since they were copied share a row of the table.
+For a vocabulary of 50,000 merges the table has about 15,000 rows and 320,000 ranges.
+
+Encoding reads a word's bytes once from left to right through the vocabulary's trie; a token ends a
+prefix where the state before it has its arc in the table. Decoding emits the labels of the arcs.
 
 Pre-splitting and special tokens follow the tokenizer's file. Null text is the empty text, with
 no tokens. No row depends on another, so there is no shuffle.
@@ -21,6 +24,8 @@ from __future__ import annotations
 
 import hashlib
 import json
+from array import array
+from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,7 +38,6 @@ from quillgrid.session import ship
 
 #: The usual pre-splitting pattern of byte-level BPE (a fixed value).
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-_NEVER = 1 << 60
 
 
 def byte_letters() -> dict[str, int]:
@@ -46,75 +50,98 @@ def byte_letters() -> dict[str, int]:
 class MergeAutomaton:
     """Deterministic automaton over tokens; see the module's text.
 
-    labels: the bytes of each token by id; merges: (left id, right id, new id) by rank.
+    labels: the bytes of each token by id; merges: (left id, right id, new id) by rank. A merge
+    whose pair no path holds any more makes no state. A token has one merge at most.
     """
 
     def __init__(self, labels: dict[int, bytes], merges: list[tuple[int, int, int]]):
         self.labels = labels
-        self.parts = {w: (u, v, r) for r, (u, v, w) in enumerate(merges)}
-        self.loses = {(u, v): r for r, (u, v, _) in enumerate(merges)}
-        self.arcs: dict[int, bool] = {}
-        live = {i for i in labels if i not in self.parts}
-        for r, (u, v, w) in enumerate(merges):
-            if u in live and v in live and self._arc_before(u, v, r):
-                live.add(w)
-        self.words = {labels[i]: i for i in live}
+        made = {w for _, _, w in merges}
+        if len(made) < len(merges):
+            raise ValueError("two merges make one token")
+        self.number, ends = self._numbers([i for i in labels if i not in made], merges)
+        number, grown = self.number, ends
+        lost: dict[int, tuple | None] = {i: None for i in labels if i not in made}
+        for u, v, w in merges:
+            if u in lost and v in lost and not self._is_lost(lost[u], number[v]):
+                lost[w] = lost[v]
+                lost[u] = (number[v], grown[v], lost[u])
+                grown[u] = number[w]
+        self.rows = self._table(lost)
+        self.words = {labels[i]: i for i in lost}
         self.trie: dict = {}
-        for i in live:
+        for i in lost:
             node = self.trie
             for b in labels[i]:
                 node = node.setdefault(b, {})
             node[-1] = i
 
-    def _arc_before(self, a: int, b: int, time: int) -> bool:
-        """Had the state after a an arc b once the gadgets of rank under ``time`` were added?"""
-        parts, loses = self.parts, self.loses
-        while True:
-            if loses.get((a, b), _NEVER) < time:
-                return False
-            pa_, pb = parts.get(a), parts.get(b)
-            if pa_ is None and pb is None:
-                return True
-            if a == b:
-                time, a, b = pa_[2], pa_[1], pa_[0]
-            elif pb is None or (pa_ is not None and pa_[2] > pb[2]):
-                time, a = pa_[2], pa_[1]
+    @staticmethod
+    def _numbers(base: list[int], merges: list[tuple[int, int, int]]) -> tuple[dict[int, int], dict[int, int]]:
+        """Each label's number and the end of its range: a label, then all that begin with it, from the last merge to the first."""
+        begun: dict[int, list[int]] = {}
+        for u, _, w in merges:
+            begun.setdefault(u, []).append(w)
+        number, ends, stack = {}, {}, list(base)
+        while stack:
+            i = stack.pop()
+            if i < 0:
+                ends[~i] = len(number)
             else:
-                if a == pb[0] == pb[1]:
-                    return False
-                time, b = pb[2], pb[0]
+                number[i] = len(number)
+                stack += [~i, *begun.get(i, ())]
+        return number, ends
+
+    @staticmethod
+    def _is_lost(chain: tuple | None, number: int) -> bool:
+        while chain:
+            low, high, chain = chain
+            if low <= number < high:
+                return True
+        return False
+
+    @staticmethod
+    def _table(lost: dict[int, tuple | None]) -> dict[int, array]:
+        """Each state's row: the borders of its lost ranges, ascending and disjoint. States with one chain share one row."""
+        rows: dict[int, array] = {}
+        out = {}
+        for state, chain in lost.items():
+            if (row := rows.get(id(chain))) is None:
+                ranges, at = [], chain
+                while at:
+                    ranges.append(at[:2])
+                    at = at[2]
+                row = rows[id(chain)] = array("i")
+                for low, high in sorted(ranges):
+                    if row and low <= row[-1]:
+                        row[-1] = max(row[-1], high)
+                    else:
+                        row.extend((low, high))
+            out[state] = row
+        return out
 
     def arc(self, a: int, b: int) -> bool:
-        key = a << 32 | b
-        known = self.arcs.get(key)
-        if known is None:
-            if len(self.arcs) > 400_000:
-                self.arcs.clear()
-            known = self.arcs[key] = self._arc_before(a, b, _NEVER)
-        return known
+        """Has the state after a an arc b?"""
+        return not bisect_right(self.rows[a], self.number[b]) & 1
 
     def encode(self, word: bytes) -> list[int]:
         """The tokens of one pre-split word."""
         if (whole := self.words.get(word)) is not None:
             return [whole]
-        n, trie, arcs = len(word), self.trie, self.arcs
+        n, trie, rows, number = len(word), self.trie, self.rows, self.number
         last = [-1] * (n + 1)
         for i in range(n):
             here, node = last[i], trie
             if i and here < 0:
                 continue
+            row = rows[here] if i else ()
             for j in range(i, n):
                 node = node.get(word[j])
                 if node is None:
                     break
                 token = node.get(-1)
-                if token is not None and last[j + 1] < 0:
-                    if not i:
-                        last[j + 1] = token
-                    else:
-                        known = arcs.get(here << 32 | token)
-                        if self.arc(here, token) if known is None else known:
-                            last[j + 1] = token
+                if token is not None and last[j + 1] < 0 and not bisect_right(row, number[token]) & 1:
+                    last[j + 1] = token
         out, at = [], n
         while at:
             out.append(last[at])
@@ -145,7 +172,7 @@ class ByteBpe:
         self.emitted = np.frombuffer(b"".join(flat.get(i, b"") for i in range(top)), np.uint8)
 
     def forget(self) -> None:
-        self.pieces, self.chunks, self.automaton.arcs = {}, {}, {}
+        self.pieces, self.chunks = {}, {}
 
     def _piece(self, piece: str) -> list[int]:
         found = self.pieces.get(piece)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import collections
 import hashlib
 import math
+import random
 import re
 import zlib
 
@@ -82,28 +83,50 @@ def test_bpe_equals_the_library(docs, texts):
     assert all(r["text"] == (texts[r["doc_id"]] or "") for r in back)
 
 
-def test_arcs_are_the_pairs_that_bpe_keeps():
-    labels = {0: b"a", 1: b"b", 2: b"ab", 3: b"aa", 4: b"aab"}
-    m = bpe.MergeAutomaton(labels, [(0, 1, 2), (0, 0, 3), (0, 2, 4)])
-
-    def plain(word):
-        parts = [bytes([b]) for b in word]
-        for u, v in ((b"a", b"b"), (b"a", b"a"), (b"a", b"ab")):
-            i, out = 0, []
-            while i < len(parts):
-                if i + 1 < len(parts) and (parts[i], parts[i + 1]) == (u, v):
-                    out.append(u + v)
-                    i += 2
-                else:
-                    out.append(parts[i])
-                    i += 1
-            parts = out
-        return parts
+def merged(word, merges):
+    """BPE by its definition: each merge in order of rank, from left to right."""
+    parts = [bytes([b]) for b in word]
+    for u, v in merges:
+        i, out = 0, []
+        while i < len(parts):
+            two = i + 1 < len(parts) and (parts[i], parts[i + 1]) == (u, v)
+            out.append(u + v if two else parts[i])
+            i += 1 + two
+        parts = out
+    return parts
+
+
+def automaton_of(letters, pairs):
+    ids = {t: i for i, t in enumerate([*letters, *(u + v for u, v in pairs)])}
+    return bpe.MergeAutomaton({i: t for t, i in ids.items()}, [(ids[u], ids[v], ids[u + v]) for u, v in pairs])
 
+
+def test_arcs_are_the_pairs_that_bpe_keeps():
+    m = automaton_of([b"a", b"b"], pairs := [(b"a", b"b"), (b"a", b"a"), (b"a", b"ab")])
     for n in range(1, 9):
         for code in range(2**n):
             word = bytes(97 + (code >> i & 1) for i in range(n))
-            assert [labels[t] for t in m.encode(word)] == plain(word), word
+            assert [m.labels[t] for t in m.encode(word)] == merged(word, pairs), word
+    with pytest.raises(ValueError, match="two merges"):
+        bpe.MergeAutomaton({0: b"a", 1: b"aa", 2: b"aaa"}, [(0, 0, 1), (0, 1, 2), (1, 0, 2)])
+
+
+def test_automaton_of_any_merges():
+    dice = random.Random(5)
+    for _ in range(150):
+        letters = [b"a", b"b", b"c"][: dice.randint(1, 3)]
+        known, pairs = list(letters), []
+        for _ in range(dice.randint(1, 25)):  # pairs that no path holds any more too
+            u, v = dice.choice(known), dice.choice(known)
+            if u + v not in known:
+                known.append(u + v)
+                pairs.append((u, v))
+        m = automaton_of(letters, pairs)
+        for _ in range(60):
+            word = b"".join(dice.choice(known) for _ in range(dice.randint(1, 6)))
+            tokens = m.encode(word)
+            assert [m.labels[t] for t in tokens] == merged(word, pairs), (pairs, word)
+            assert all(m.arc(a, b) for a, b in zip(tokens, tokens[1:]))
 
 
 def test_quality_rules_count_and_keep(docs, texts):
