@@ -13,8 +13,8 @@ numbered so that a label and those that later gadgets grow from its right are ne
 is one range of numbers; states that lost nothing since they were copied share a row of the table.
 For a vocabulary of 50,000 merges the table has about 15,000 rows and 320,000 ranges.
 
-Encoding reads a word's bytes once from left to right through the vocabulary's trie; a token ends a
-prefix where the state before it has its arc in the table. Decoding emits the labels of the arcs.
+Encoding runs over the table from left to right; the vocabulary's trie names the tokens that begin at a
+place, and the table which of them are arcs. Decoding emits the labels of the arcs.
 
 Pre-splitting and special tokens follow the tokenizer's file. Null text is the empty text, with
 no tokens. No row depends on another, so there is no shuffle.
@@ -24,6 +24,7 @@ from __future__ import annotations
 
 import hashlib
 import json
+import struct
 from array import array
 from bisect import bisect_right
 from collections.abc import Iterator
@@ -47,6 +48,10 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
+def _packed(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
+
+
 class MergeAutomaton:
     """Deterministic automaton over tokens; see the module's text.
 
@@ -125,28 +130,40 @@ class MergeAutomaton:
         return not bisect_right(self.rows[a], self.number[b]) & 1
 
     def encode(self, word: bytes) -> list[int]:
-        """The tokens of one pre-split word."""
+        """The tokens of one pre-split word: from each state the longest token that has an arc, and back from a state with none.
+
+        A prefix has one path, so a place that led nowhere is not tried again, and work is linear in the word.
+        """
         if (whole := self.words.get(word)) is not None:
             return [whole]
-        n, trie, rows, number = len(word), self.trie, self.rows, self.number
-        last = [-1] * (n + 1)
-        for i in range(n):
-            here, node = last[i], trie
-            if i and here < 0:
-                continue
-            row = rows[here] if i else ()
-            for j in range(i, n):
-                node = node.get(word[j])
-                if node is None:
+        trie, rows, number, n = self.trie, self.rows, self.number, len(word)
+        out, ends, open_, dead = [], [0], [], set()
+        row: array | tuple = ()
+        while (at := ends[-1]) < n:
+            if len(open_) < len(ends):  # a place met for the first time: the tokens that begin here
+                node, found = trie, []
+                for j in range(at, n):
+                    node = node.get(word[j])
+                    if node is None:
+                        break
+                    if -1 in node:
+                        found.append((node[-1], j + 1))
+                open_.append(found)
+            found = open_[-1]
+            while found:
+                token, end = found.pop()
+                if not bisect_right(row, number[token]) & 1 and end not in dead:
+                    out.append(token)
+                    ends.append(end)
+                    row = rows[token]
                     break
-                token = node.get(-1)
-                if token is not None and last[j + 1] < 0 and not bisect_right(row, number[token]) & 1:
-                    last[j + 1] = token
-        out, at = [], n
-        while at:
-            out.append(last[at])
-            at -= len(self.labels[last[at]])
-        return out[::-1]
+            else:  # no arc leads on, and no other path leads here
+                dead.add(at)
+                open_.pop()
+                ends.pop()
+                out.pop()
+                row = rows[out[-1]] if out else ()
+        return out
 
 
 class ByteBpe:
@@ -190,7 +207,7 @@ class ByteBpe:
         """
         if self.blank.search(text):
             for piece in self.pattern.findall(text):
-                yield np.array(self._piece(piece), "<u4").tobytes()
+                yield _packed(self._piece(piece))
             return
         chunks = self.chunks
         for i, chunk in enumerate(text.split(" ")):
@@ -199,7 +216,7 @@ class ByteBpe:
             if found is None:
                 if len(chunks) >= self.memory:
                     chunks.clear()
-                found = chunks[key] = np.array([t for p in self.pattern.findall(key) for t in self._piece(p)], "<u4").tobytes()
+                found = chunks[key] = _packed([t for p in self.pattern.findall(key) for t in self._piece(p)])
             yield found
 
     def encode(self, text: str | None) -> np.ndarray:
