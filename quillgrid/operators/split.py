@@ -79,7 +79,8 @@ def best_split(prefix: PrefixGrid, overlap, rect: Rect, policy: str = "balance_p
     """The line of largest drop of the cost, and the drop.
 
     ``balance_probe`` searches each axis for the line that evens the halves' costs and keeps the
-    best drop on its way; ``balance_final`` keeps only the last probe; ``exhaustive`` tries all.
+    best drop on its way; ``balance_final`` keeps only the last probe; ``exhaustive`` tries all;
+    ``median`` takes the line that halves the points, whatever the workload.
     """
     total, queries = prefix.count(rect), overlap.count(rect)
     best: tuple[float, Split] | None = None
@@ -90,6 +91,9 @@ def best_split(prefix: PrefixGrid, overlap, rect: Rect, policy: str = "balance_p
         c1, c2 = o1 * n1, o2 * (total - n1)
         return queries * total - c1 - c2, Split(axis, line, n1, total - n1, o1, o2), c1, c2
 
+    if policy == "median":
+        half = median_split(prefix, rect)
+        return probe(half.axis, half.line)[:2] if half else None
     for axis in AXES:
         span = lines(rect, axis)
         if not span:

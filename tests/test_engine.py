@@ -237,12 +237,39 @@ def test_a_stream_is_appended_once(spark, points, layout, tmp_path):
     assert layout.points().count() == points.count() + 100
 
 
-def test_faded_cells_as_a_stream(spark, tmp_path):
-    spark.createDataFrame([(1, 0), (1, 0), (1, 2), (2, 1)], "block long, cycle long").coalesce(1).write.parquet(str(tmp_path / "log"))
+def test_late_points_are_routed_or_dropped(spark, points, layout, tmp_path):
+    for i, (pid, ts) in enumerate(((700_001, "2024-01-02 00:00:00"), (700_002, "2024-01-02 01:00:00"), (700_003, "2024-01-01 00:00:00"), (700_004, "2024-01-02 00:50:00"))):
+        row = points.orderBy("pid").limit(1).withColumn("pid", F.lit(pid).cast(points.schema["pid"].dataType)).withColumn("at", F.lit(ts).cast("timestamp"))
+        row.coalesce(1).write.mode("append").parquet(str(tmp_path / "in" / f"part={i}"))
+        stream = spark.readStream.schema(row.schema).parquet(str(tmp_path / "in" / "part=*"))
+        ingest.stream(stream, layout, str(tmp_path / "drop"), "drop", "drop", "at", "30 minutes").awaitTermination()
+        if i == 2:
+            assert layout.points().where("pid > 700000").count() == 2
+    assert sorted(r["pid"] for r in layout.points().where("pid > 700000").select("pid").collect()) == [700_001, 700_002, 700_004]
+    with pytest.raises(ValueError, match="late_policy"):
+        ingest.stream(stream, layout, str(tmp_path / "x"), "x", "keep")
+
+
+def faded(spark, tmp_path, name, **options):
     stream = spark.readStream.schema("block long, cycle long").parquet(str(tmp_path / "log"))
-    q = ingest.faded_cells(stream).writeStream.format("memory").queryName("faded").outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    q = ingest.faded_cells(stream, **options).writeStream.format("memory").queryName(name).outputMode("update").option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start()
     q.awaitTermination()
-    assert sorted(tuple(r) for r in spark.table("faded").collect()) == [(1, 2, 1.5), (2, 1, 1.0)]
+    return sorted(tuple(r) for r in spark.table(name).collect())
+
+
+def test_faded_cells_as_a_stream(spark, tmp_path):
+    spark.createDataFrame([(1, 0), (1, 0), (1, 2), (2, 1)], "block long, cycle long").coalesce(1).write.parquet(str(tmp_path / "log"))
+    assert faded(spark, tmp_path, "faded", order="add_then_decay") == [(1, 2, 1.5), (2, 1, 1.0)]
+    assert faded(spark, tmp_path, "faded_later") == [(1, 2, 2.0), (2, 1, 1.0)]
+
+
+def test_heat_windows_as_a_stream(spark, tmp_path):
+    rows = [(1, "2024-01-01 00:10:00"), (1, "2024-01-01 00:20:00"), (2, "2024-01-01 01:10:00"), (2, "2024-01-01 05:00:00")]
+    log = spark.createDataFrame(rows, "user_id long, ts string").withColumn("ts", F.col("ts").cast("timestamp"))
+    log.coalesce(1).write.parquet(str(tmp_path / "log"))
+    stream = spark.readStream.schema(log.schema).parquet(str(tmp_path / "log"))
+    ingest.heat(stream, watermark="30 minutes").writeStream.format("memory").queryName("heat").outputMode("append").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination()
+    assert sorted((str(r["begin"]), r["n"]) for r in spark.table("heat").collect()) == [("2024-01-01 00:00:00", 2), ("2024-01-01 01:00:00", 1)]
 
 
 def test_layout_as_a_data_source(spark, points, layout):

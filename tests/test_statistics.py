@@ -107,6 +107,18 @@ def test_under_three_queries_never_split():
     assert done and all(model.prefix.count(r) > 5 for r in model.tiling.leaves.values())
 
 
+def test_the_blind_policy_takes_the_median():
+    rng = np.random.default_rng(3)
+    prefix, log = PrefixGrid(rng.integers(0, 9, (N, M))), OverlapGrid(N, M)
+    for q in rects(rng, 30):
+        log.add(q)
+    for r in rects(rng, 20):
+        half, blind, best = median_split(prefix, r), best_split(prefix, log, r, "median"), best_split(prefix, log, r, "exhaustive")
+        assert (half is None) == (blind is None)
+        if blind:
+            assert (blind[1].axis, blind[1].line) == (half.axis, half.line) and blind[0] <= best[0]
+
+
 def test_exhaustive_search_is_at_least_as_good():
     rng = np.random.default_rng(10)
     p, o = PrefixGrid(counts(11)), OverlapGrid(N, M)
