@@ -20,8 +20,12 @@ empty text: its only id is the end mark. A null id is kept. Other columns are no
 
 from __future__ import annotations
 
+import itertools
+import json
 import re
+import struct
 import zlib
+from collections import defaultdict
 from dataclasses import dataclass
 
 import numpy as np
@@ -41,17 +45,99 @@ BLOCK = 16
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 
-#: Stands between chunks among ids; no id is that large, nor do two ids make it.
-_MARK = b"\xff\xff\xff\xff"
+#: Chunks of more characters are encoded one by one.
+LONG = 64
+#: No pair.
+_NONE = np.int64(np.iinfo(np.int64).max)
+
+
+class _Ids(dict):
+    """Ids of pieces as bytes; a new piece is encoded by the library's model, in the characters that the model's text has for bytes."""
+
+    def __init__(self, inner):
+        super().__init__()
+        self.model = inner.model
+        self.signs = {c: "".join(s for s, _ in inner.pre_tokenizer.pre_tokenize_str(chr(c))) for c in (*range(0x21, 0x7F), *range(0xA1, 0x100))}
+        self.same = all(s == chr(c) for c, s in self.signs.items() if c < 0x80)
+
+    def __missing__(self, piece: str) -> bytes:
+        found = self.model.tokenize(piece if self.same and piece.isascii() else piece.translate(self.signs))
+        ids = self[piece] = struct.pack(f"<{len(found)}I", *[t.id for t in found])
+        return ids
+
+
+class _Merges:
+    """Pair merges of many pieces at once, as the library's model makes them: in each piece the pair of the least rank, the first of equal ones, until none is left."""
+
+    def __init__(self, first: np.ndarray, last: np.ndarray, merges: dict[tuple[int, int], int], size: int):
+        """first, last: ids of bytes, and of bytes at a piece's end; merges: from pairs, by rank, to their ids, which are below size."""
+        self.first, self.last, self.size, self.into = first, last, size, np.array([*merges.values()], np.int64)
+        pairs = np.array([a * size + b for a, b in merges], np.int64)
+        self.rank = np.argsort(pairs)
+        self.pairs = pairs[self.rank]
+
+    @staticmethod
+    def of(inner, signs: dict[int, str]) -> _Merges | None:
+        """None for a model that is not one of plain merges of bytes."""
+        model = json.loads(inner.to_str())["model"]
+        if model["type"] != "BPE" or model.get("dropout") or model.get("continuing_subword_prefix") or model.get("ignore_merges") or not model["merges"]:
+            return None
+        vocab, mark = model["vocab"], model.get("end_of_word_suffix") or ""
+        first, last = np.zeros((2, 256), np.int64)
+        for c, text in signs.items():
+            raw = chr(c).encode()
+            if len(raw) != len(text) or any(t not in vocab or t + mark not in vocab for t in text):
+                return None
+            for b, t in zip(raw, text, strict=True):
+                first[b], last[b] = vocab[t], vocab[t + mark]
+        pairs = [p.split(" ") if isinstance(p, str) else p for p in model["merges"]]
+        merges = {(vocab[a], vocab[b]): vocab[a + b] for a, b in pairs}
+        return _Merges(first, last, merges, max(vocab.values()) + 1) if len(merges) == len(pairs) else None
+
+    def _keys(self, left: np.ndarray, right: np.ndarray, place: np.ndarray) -> np.ndarray:
+        """The pairs' ranks before their places, or _NONE."""
+        pair = left * self.size + right
+        at = np.minimum(np.searchsorted(self.pairs, pair), len(self.pairs) - 1)
+        return np.where(self.pairs[at] == pair, self.rank[at] << 32 | place, _NONE)
+
+    def __call__(self, raw: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """For each byte the id of the token that begins there, or -1. Pieces are raw[begin:end]; only blanks may lie between them."""
+        ids = np.where(raw == 32, -1, self.first[raw])
+        ids[end - 1] = self.last[raw[end - 1]]
+        opens, closes = np.zeros((2, len(raw)), bool)
+        opens[begin], closes[end - 1] = True, True
+        key = np.full(len(raw), _NONE)
+        at = np.flatnonzero((ids >= 0) & ~closes)
+        key[at] = self._keys(ids[at], ids[at + 1], at)
+        before, after = np.arange(len(raw)) - 1, np.arange(len(raw)) + 1
+        while len(begin):
+            least = np.minimum.reduceat(key, begin)  # no pair is left in bytes between pieces that go on
+            going = least < _NONE
+            begin, least = begin[going], least[going]
+            at = least & 0xFFFFFFFF
+            gone = after[at]
+            ids[at], ids[gone] = self.into[least >> 32], -1
+            key[at], key[gone] = _NONE, _NONE
+            closes[at], after[at] = closes[gone], after[gone]
+            right = at[~closes[at]]
+            before[after[right]] = right
+            key[right] = self._keys(ids[right], ids[after[right]], right)
+            right = at[~opens[at]]
+            left = before[right]
+            key[left] = self._keys(ids[left], ids[right], left)
+        return ids
 
 
 class ChunkedTokenizer:
-    """Ids by the tokenizers library, each piece encoded once and kept.
-
-    For a tokenizer that drops white space, writes small letters and marks a piece's last token.
-    A text falls into chunks at white space, a chunk into pieces; ``memory`` bounds what is kept
-    (so many chunks, twice as many pieces). Texts with rare white space or control characters go to the library whole, as do
-    chunks with letters beyond Latin ones or with what may be a special token.
+    """Ids as the tokenizers library gives them, each chunk of text encoded once and kept.
+
+    For a tokenizer that drops white space, writes small letters and merges within a piece. A text
+    falls into chunks at white space, a chunk into pieces. Each chunk has a place, by which its ids
+    are found in one array; ``memory`` bounds what is kept between calls (so many chunks, twice as
+    many pieces). New chunks' pieces are merged together with the merges of the tokenizer's file.
+    The library itself encodes the pieces of long chunks and of other models, texts with rare white
+    space or control characters, and chunks with letters beyond Latin ones or with what may be a
+    special token.
     """
 
     def __init__(self, path: str, memory: int = 400_000):
@@ -60,60 +146,78 @@ class ChunkedTokenizer:
         self.inner = Tokenizer.from_file(path)
         self.inner.no_truncation()
         self.inner.no_padding()
-        self.memory, self.chunks, self.pieces = memory, {}, {}
+        self.memory = memory
         self.odd = re.compile("[\\x00-\\x08\\x0e-\\x1f\\x7f-\\xa0\\u1680\\u2000-\\u200f\\u2028-\\u202f\\u205f\\u2060\\u3000\\ufeff]")
         self.plain = re.compile("(?:(?!<\\|)[!-~\\xa1-\\xff])+")
-        self.split = regex.compile(PIECES + "| ")
-        vocab = self.inner.get_vocab(True)
-        self.last = np.zeros(max(vocab.values()) + 1, bool)
-        self.last[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
+        self.beyond = re.compile("[^\\x00-\\xff]|<\\|")
+        self.split = regex.compile(PIECES)
+        self.pieces = _Ids(self.inner)
+        self.merges = _Merges.of(self.inner, self.pieces.signs)
+        self.kinds = np.array([0 if chr(c).isspace() else 1 if regex.match(r"\p{L}", chr(c)) else 2 if regex.match(r"\p{N}", chr(c)) else 3 for c in range(256)])
+        self.forget()
 
     def forget(self) -> None:
-        self.chunks, self.pieces = {}, {}
+        """The empty chunk, at place 0, stands for the end mark."""
+        self.pieces.clear()
+        self.places: defaultdict[str, int] = defaultdict(itertools.count().__next__, {})
+        self.places[""]
+        self.ids, self.begin, self.count, self.used = np.zeros(1 << 16, "<u4"), np.array([0]), np.array([1]), 1
 
     def encode(self, texts: list[str | None], end: int) -> list[np.ndarray]:
         """Ids of each text, with the end mark."""
-        split = [None if self.odd.search(t or "") else (t or "").split() for t in texts]
-        present = set().union(*(ws for ws in split if ws))
-        known = self.chunks
-        new = [c for c in present if c not in known]
-        if len(known) + len(new) > self.memory:
-            known.clear()
-            new = list(present)
-        self._learn(new)
-        tail, out = np.array([end], "<u4").tobytes(), []
-        for t, ws in zip(texts, split, strict=True):
-            if ws is None:
-                out.append(np.array([*self.inner.encode(t, add_special_tokens=False).ids, end], "<u4"))
-            else:
-                out.append(np.frombuffer(b"".join([*map(known.__getitem__, ws), tail]), "<u4"))
-        return out
+        if len(self.places) > self.memory or len(self.pieces) > 2 * self.memory:
+            self.forget()
+        split = [None if self.odd.search(t or "") else [*(t or "").split(), ""] for t in texts]
+        before, words = len(self.places), [len(ws or ()) for ws in split]
+        at = np.fromiter(map(self.places.__getitem__, itertools.chain.from_iterable(filter(None, split))), np.int64, sum(words))
+        self._learn([*itertools.islice(reversed(self.places), len(self.places) - before)][::-1])
+        self.ids[0] = end
+        count = self.count[at]
+        edge = np.concatenate([[0], np.cumsum(count)])
+        found = self.ids[np.repeat(self.begin[at] - edge[:-1], count) + np.arange(edge[-1])]
+        text = edge[np.cumsum([0, *words])].tolist()
+        return [np.array([*self.inner.encode(t, add_special_tokens=False).ids, end], "<u4") if ws is None else found[a:b] for t, ws, a, b in zip(texts, split, text[:-1], text[1:], strict=True)]
 
     def _learn(self, chunks: list[str]) -> None:
-        """All chunks as one text: pieces and the blanks between chunks become ids and marks, which are then split at the marks."""
-        plain = [c for c in chunks if self.plain.fullmatch(c)]
-        if len(plain) < len(chunks):
-            self.chunks.update((c, self._whole(c)) for c in chunks if not self.plain.fullmatch(c))
-        if not plain:
-            return
-        cut, known = self.split.findall(" ".join(plain).lower()), self.pieces
-        present = set(cut)
-        new = [p for p in present if p not in known]
-        if len(known) + len(new) > 2 * self.memory:
-            known.clear()
-            new = list(present)
-        known[" "] = _MARK
-        for i in range(0, len(new), 1000):
-            some = [p for p in new[i : i + 1000] if p != " "]
-            ids = np.array(self.inner.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
-            ends = (np.flatnonzero(self.last[ids]) + 1) * 4
-            if len(ends) == len(some):
-                raw = ids.tobytes()
-                known.update((p, raw[a:b]) for p, a, b in zip(some, [0, *ends[:-1].tolist()], ends.tolist(), strict=True))
-            else:  # a piece's end can't be told from the ids
-                known.update((p, self._whole(p)) for p in some)
-        ids_of = b"".join(map(known.__getitem__, cut)).split(_MARK)
-        self.chunks.update(zip(plain, ids_of, strict=True))
+        """Ids of new chunks, whose places follow the last ones."""
+        slow = np.zeros(len(chunks), bool)
+        if self.merges is None or self.beyond.search(" ".join(chunks)) or max(map(len, chunks), default=0) > LONG:
+            slow[:] = [self.merges is None or len(c) > LONG or not self.plain.fullmatch(c) for c in chunks]
+        raw = [self._cut(c.lower()) if self.plain.fullmatch(c) else self._whole(c) for c in itertools.compress(chunks, slow)]
+        ids, fast = self._merged(" ".join(itertools.compress(chunks, ~slow)).lower()) if not slow.all() else (np.zeros(0, "<u4"), [])
+        ids = np.concatenate([ids, np.frombuffer(b"".join(raw), "<u4")])
+        count = np.concatenate([fast, [len(r) // 4 for r in raw]]).astype(np.int64)
+        own = np.concatenate([np.flatnonzero(~slow), np.flatnonzero(slow)])
+        while len(self.ids) < self.used + len(ids):
+            self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
+        self.ids[self.used : self.used + len(ids)] = ids
+        begin = self.used + np.cumsum(count) - count
+        back = np.argsort(own)
+        self.begin, self.count = np.concatenate([self.begin, begin[back]]), np.concatenate([self.count, count[back]])
+        self.used += len(ids)
+
+    def _merged(self, joined: str) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of plain chunks in small letters with blanks between, one after the other; and how many each has."""
+        sign = np.frombuffer(f" {joined}   ".encode("latin-1"), np.uint8)
+        kind = self.kinds[sign]
+        first = kind > 0
+        first[1:] &= (kind[1:] != kind[:-1]) | (kind[1:] == 2)
+        mark = np.flatnonzero((sign == 39) & first)  # endings after an apostrophe, as in PIECES
+        b, c = sign[mark + 1], sign[mark + 2]
+        size = np.where(np.isin(b, [*b"stmd"]), 2, np.where((b == 114) & (c == 101) | (b == 118) & (c == 101) | (b == 108) & (c == 108), 3, 0))
+        mark, size = mark[size > 0], size[size > 0]
+        first[mark + 1] = False
+        first[mark + size] = kind[mark + size] > 0
+        final = np.flatnonzero((kind[:-1] > 0) & (first[1:] | (kind[1:] == 0)))
+        place = np.cumsum(np.concatenate([[0], 1 + (sign > 127)]))  # of each character among the bytes
+        raw = np.frombuffer(f" {joined}   ".encode(), np.uint8)
+        ids = self.merges(raw, place[:-1][first], place[final + 1])
+        on = ids >= 0
+        gaps = np.flatnonzero(raw == 32)[: joined.count(" ") + 2]
+        return ids[on].astype("<u4"), np.diff(np.cumsum(on)[gaps])
+
+    def _cut(self, chunk: str) -> bytes:
+        return self.pieces[chunk] if chunk.isalpha() else b"".join([*map(self.pieces.__getitem__, self.split.findall(chunk))])
 
     def _whole(self, text: str) -> bytes:
         return np.array(self.inner.encode(text, add_special_tokens=False).ids, "<u4").tobytes()

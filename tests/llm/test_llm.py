@@ -56,6 +56,20 @@ def test_packing_is_a_partition_of_all_ids(docs, texts):
     assert pieces["length"].sum() > 0.95 * 2048 * pieces["sequence_id"].nunique()
 
 
+def test_chunks_are_merged_together_as_the_library_does():
+    """Plain chunks never ask the library piece by piece, which took most of the packing's time."""
+    path = vocabulary("word_bpe_49k.json")
+    tok, coder, rng = Tokenizer.from_file(path), packing.ChunkedTokenizer(path, memory=500), random.Random(3)
+    plain = ["".join(rng.choice("aAeinrstdlmoßéÑ'.,!#0²½ \n") for _ in range(rng.randrange(200))) for _ in range(300)]
+    odd = [*ODD, "ll're'S ''t 'lx x'", "long" * 40, "“quoted” <|x <| Ж1"]
+    odd += ["".join(rng.choice("abs't<|Ж“\x85́ ́") for _ in range(30)) for _ in range(200)]
+    real, coder.inner = coder.inner, None
+    got = coder.encode(plain, 7)
+    coder.inner = real
+    for texts, found in ((plain, got), (odd, coder.encode(odd, 7)), (plain[:9] + odd, coder.encode(plain[:9] + odd, 7)), ([], coder.encode([], 7))):
+        assert [x.tolist() for x in found] == [[*tok.encode(t or "", add_special_tokens=False).ids, 7] for t in texts]
+
+
 def test_packed_sequences_hold_the_ids(docs):
     path = vocabulary("word_bpe_49k.json")
     some = docs.where("doc_id < 20")
