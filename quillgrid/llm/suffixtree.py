@@ -61,16 +61,21 @@ def symbols(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"\0".join([b"", *parts, b""]), np.uint8), np.cumsum([0, *[len(p) + 1 for p in parts]])
 
 
-def grams(s: np.ndarray, depth: int = DEPTH) -> np.ndarray:
-    """For each symbol but the first: it and the ``depth`` before it as an integer, the latest in the highest byte; before a text's start there are end marks only."""
-    n = len(s) - 1
-    padded = np.concatenate([np.zeros(depth, np.uint8), s])
-    key = s[1:].astype(np.uint64) << np.uint64(8 * depth)
-    alive = np.ones(n, bool)
+def grams(s: np.ndarray, depth: int = DEPTH, bits: int = 8) -> np.ndarray:
+    """For each symbol but the first: it and the ``depth`` before it as an integer, the latest in the highest bits; before a text's start there are end marks only."""
+
+    def wide(n):  # runs of n symbols, from every place
+        if n == 1:
+            return np.concatenate([np.zeros(depth, np.uint8), s[:1], s[1:]]).astype(np.uint64)
+        half = 1 << (n - 1).bit_length() - 1
+        long, short = wide(half), wide(n - half) if n < 2 * half else None
+        short = long if short is None else short
+        return long[n - half :] << np.uint64(bits * (n - half)) | short[: len(long) - n + half]
+
+    key, marks = wide(depth + 1)[1:], np.flatnonzero(s == 0)
     for d in range(1, depth + 1):
-        b = np.where(alive, padded[depth + 1 - d : depth + 1 - d + n], 0)
-        alive &= b != 0
-        key |= b.astype(np.uint64) << np.uint64(8 * (depth - d))
+        at = marks[marks < len(s) - d] + d - 1
+        key[at] &= np.uint64((1 << 64) - (1 << bits * (depth + 1 - d)))
     return key
 
 
@@ -86,6 +91,17 @@ def _distinct(keys: np.ndarray) -> np.ndarray:
     return keys[np.concatenate([[True], keys[1:] != keys[:-1]])] if len(keys) else keys
 
 
+def _counted(keys: np.ndarray, others: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct integers of both, ascending, and how often each is among the first."""
+    keys = np.sort(keys)
+    edge = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
+    n, keys = np.diff(np.append(edge, len(keys))), keys[edge]
+    all_ = _distinct(np.concatenate([keys, others]))
+    out = np.zeros(len(all_), np.int64)
+    out[np.searchsorted(all_, keys)] = n
+    return all_, out
+
+
 def _lower(keys: np.ndarray, n: np.ndarray, steps: int) -> list[tuple[np.ndarray, np.ndarray]]:
     """Counts of arcs at the last ``steps`` + 1 depths, from those of the deepest."""
     out = [(keys, n)]
@@ -96,13 +112,18 @@ def _lower(keys: np.ndarray, n: np.ndarray, steps: int) -> list[tuple[np.ndarray
 
 def _dealt(keys: np.ndarray, depth: int, shards: int) -> Iterator[tuple[int, np.ndarray]]:
     """Shards and the places of their keys, by the latest TOP symbols of the context, so a shard knows all next symbols of its longer contexts."""
-    latest = keys >> np.uint64(8 * (depth - TOP)) & np.uint64((1 << 8 * TOP) - 1)
+    yield from _by_latest(keys >> np.uint64(8 * (depth - TOP)) & np.uint64((1 << 8 * TOP) - 1), shards)
+
+
+def _by_latest(latest: np.ndarray, shards: int) -> Iterator[tuple[int, np.ndarray]]:
     yield from _grouped((mix64(latest) % np.uint64(shards)).astype(np.int64))
 
 
 def _grouped(shard: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    if shard.max(initial=0) < 1 << 16:
+        shard = shard.astype(np.uint16)  # numpy sorts these by radix
     order = np.argsort(shard, kind="stable")
-    edge = np.flatnonzero(np.diff(shard[order], prepend=-1))
+    edge = np.flatnonzero(np.diff(shard[order].astype(np.int64), prepend=-1))
     for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(order)], strict=True):
         yield int(shard[order[a]]), order[a:b]
 
@@ -181,11 +202,12 @@ class SuffixTree:
         return tree
 
 
-def gram_blocks(s: np.ndarray, depth: int, step: int = 1 << 20) -> Iterator[tuple[int, np.ndarray]]:
-    """grams(s, depth) in blocks of ``step``: the place of the first, and the block."""
-    for a in range(0, len(s) - 1, step):
+def gram_blocks(s: np.ndarray, depth: int, step: int = 1 << 20, bits: int = 8, cuts: list[int] | None = None) -> Iterator[tuple[int, np.ndarray]]:
+    """grams(s, depth, bits) in blocks of ``step``, or from cut to cut: the place of the first, and the block."""
+    cuts = [*range(0, len(s) - 1, step), len(s) - 1] if cuts is None else cuts
+    for a, b in zip(cuts[:-1], cuts[1:], strict=True):
         back = min(a, depth)
-        yield a, grams(s[a - back : a + step + 1], depth)[back:]
+        yield a, grams(s[a - back : b + 1], depth, bits)[back:]
 
 
 class Chunk:
@@ -203,35 +225,77 @@ class Chunk:
         parts = [b" ".join((t or "").encode().translate(_LOWER).split()) for t in texts]
         return b"\0".join([b"", *parts, b""]), np.cumsum([0, *[len(p) + 1 for p in parts]])
 
+    def text(self, a: int, n: int) -> np.ndarray:
+        """The texts of the n symbols after the one at a."""
+        return np.cumsum(self.symbols[a : a + n] == 0) + (np.searchsorted(self.ends, a) - 1)
+
     def grams(self, depth: int) -> tuple[np.ndarray, np.ndarray]:
-        """Distinct grams, ascending, and how often they occur in training texts. Ranges of them are summed apart, which bounds the working memory."""
+        """Distinct grams, ascending, and how often they occur in training texts. Ranges of them are sorted apart, which bounds the working memory."""
         cuts = _CUTS << np.uint64(8 * depth)
-        ranges: list[list] = [[(np.zeros(0, np.uint64), np.zeros(0, np.int64))] for _ in range(len(cuts) + 1)]
-
-        def put(keys, n):
-            at = [0, *np.searchsorted(keys, cuts).tolist(), len(keys)]
-            for own, a, b in zip(ranges, at[:-1], at[1:], strict=True):
-                own.append((keys[a:b].copy(), n[a:b].copy()))
-                if sum(len(k) for k, _ in own[1:]) > 250_000:
-                    own[:] = [_summed(*map(np.concatenate, zip(*own, strict=True)))]
-
+        ranges: list[list[list]] = [[[np.zeros(0, np.uint64)], [np.zeros(0, np.uint64)]] for _ in range(len(cuts) + 1)]
         for a, keys in gram_blocks(self.symbols, depth):
-            learns = ~self.held[np.searchsorted(self.ends, np.arange(a + 1, a + 1 + len(keys)), "left") - 1]
-            put(*np.unique(keys[learns], return_counts=True))
-            rest = _distinct(keys[~learns])
-            put(rest, np.zeros(len(rest), np.int64))
-        summed = [_summed(*map(np.concatenate, zip(*own, strict=True))) for own in ranges]
-        return np.concatenate([k for k, _ in summed]), np.concatenate([n for _, n in summed])
-
-    def distinct(self, depth: int) -> np.ndarray:
-        """Distinct grams, ascending."""
+            learns = ~self.held[self.text(a, len(keys))]
+            for kind, some in enumerate((np.sort(keys[learns]), _distinct(keys[~learns]))):
+                at = [0, *np.searchsorted(some, cuts).tolist(), len(some)]
+                for own, a_, b_ in zip(ranges, at[:-1], at[1:], strict=True):
+                    own[kind].append(some[a_:b_].copy())
+        found = []
+        for own in ranges:
+            keys, n = _counted(*map(np.concatenate, own))
+            own.clear()
+            found.append((keys, n.astype(np.uint32)))
+        return np.concatenate([k for k, _ in found]), np.concatenate([n for _, n in found])
+
+    def coded(self, depth: int) -> tuple[np.ndarray, np.ndarray, int]:
+        """Symbols numbered in order, the symbols by number, and the bits of a number."""
+        there = np.bincount(self.symbols, minlength=256) > 0
+        there[0] = True
+        bits = max(1, int(there.sum() - 1).bit_length())
+        return (np.cumsum(there) - 1).astype(np.uint8)[self.symbols], np.flatnonzero(there).astype(np.uint64), bits
+
+    def distinct(self, depth: int, coded: np.ndarray | None = None, bits: int = 8) -> np.ndarray:
+        """Distinct grams, ascending, of the symbols or their numbers."""
         found: list = []
-        for _, keys in gram_blocks(self.symbols, depth):
+        for _, keys in gram_blocks(self.symbols if coded is None else coded, depth, bits=bits):
             found.append(_distinct(keys))
             if sum(map(len, found[1:])) > 2_500_000:
                 found = [_distinct(np.concatenate(found))]
         return _distinct(np.concatenate(found))
 
+    def sums(self, depth: int, shards: int, answers) -> np.ndarray:
+        """By text, the sum of its symbols' values; answers(shard): those of its distinct grams, ascending.
+
+        A block's grams and the numbers of their texts, in the bits that grams leave free, are sorted
+        together. Where symbols are too many for that, grams are sorted by their places.
+        """
+        codes, symbol, bits = self.coded(depth)
+        keys = self.distinct(depth, codes, bits)
+        latest = np.zeros(len(keys), np.uint64)
+        for d in range(TOP):
+            latest |= symbol[keys >> np.uint64(bits * (depth - 1 - d)) & np.uint64((1 << bits) - 1)] << np.uint64(8 * (TOP - 1 - d))
+        value = np.empty(len(keys), np.float32)
+        for i, at in _by_latest(latest, shards):
+            value[at] = answers(i)
+        del latest
+        n, free = len(self.held), 64 - bits * (depth + 1)
+        out = np.zeros(n)
+        if free < 6:
+            for a, some in gram_blocks(codes, depth, bits=bits):
+                unique, place = np.unique(some, return_inverse=True)
+                out += np.bincount(self.text(a, len(some)), value[np.searchsorted(keys, unique)][place].astype(np.float64), n)
+            return out
+        cuts = np.unique([*range(0, len(codes) - 1, 1 << 20), *self.ends[:-1][:: 1 << min(free, 20)].tolist(), len(codes) - 1]).tolist()
+        for a, some in gram_blocks(codes, depth, bits=bits, cuts=cuts):
+            text = self.text(a, len(some))
+            some = some << np.uint64(free) | (text - text[0]).astype(np.uint64)
+            some.sort()
+            key = some >> np.uint64(free)
+            edge = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+            each = np.repeat(value[np.searchsorted(keys, key[edge])].astype(np.float64), np.diff(np.append(edge, len(key))))
+            sums = np.bincount((some & np.uint64((1 << free) - 1)).astype(np.int64), each)
+            out[text[0] : text[0] + len(sums)] += sums
+        return out
+
     def words(self, step: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
         """Hashes of all tokens, ends included; and the text of each."""
         gaps = self.raw == 32
@@ -293,8 +357,7 @@ def top_tree(cut: DataFrame, least: int, divergence: float, depth: int) -> Suffi
                 chunk = _chunk(held, ends, body)
                 learns = ~chunk.held
                 for a, keys in gram_blocks(chunk.symbols, TOP - 1):
-                    text = np.searchsorted(chunk.ends, np.arange(a + 1, a + 1 + len(keys)), "left") - 1
-                    found.append(np.unique(keys[learns[text]].astype(np.uint32), return_counts=True))
+                    found.append(np.unique(keys[learns[chunk.text(a, len(keys))]].astype(np.uint32), return_counts=True))
                 found = [_summed(*map(np.concatenate, zip(*found, strict=True)))]
         if found:
             keys, n = found[0]
@@ -348,8 +411,9 @@ def requests(cut: DataFrame, depth: int, shards: int) -> DataFrame:
                 texts = _chunk(held, ends, body)
                 keys, n = texts.grams(depth)
                 words, owner = texts.words()
-                words, place = np.unique(words, return_inverse=True)
-                word_n = np.bincount(place, ~texts.held[owner], len(words)).astype("<u4")
+                learns = ~texts.held[owner]
+                words, word_n = _counted(words[learns], words[~learns])
+                word_n = word_n.astype("<u4")
                 rows = {i: [_packed(keys[at]), _pressed(n[at].astype("<u4")), b"", b""] for i, at in _dealt(keys, depth, shards)}
                 for i, at in _grouped((words % np.uint64(shards)).astype(np.int64)):
                     rows.setdefault(i, [b"", b"", b"", b""])[2:] = [_packed(words[at]), _pressed(word_n[at])]
@@ -423,15 +487,7 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
             c = count[place]
             sums, known, tokens = np.bincount(owner, np.log10(c + 0.1), n), np.bincount(owner[c > 0], minlength=n), np.bincount(owner, minlength=n)
             del words, owner, unique, place, c, count
-            keys = texts.distinct(depth)
-            value = np.empty(len(keys), np.float32)
-            for i, at in _dealt(keys, depth, shards):
-                value[at] = _opened(answers[i][0], "<f4")
-            scores = np.zeros(n)
-            for a, some in gram_blocks(texts.symbols, depth):
-                unique, place = np.unique(some, return_inverse=True)
-                text = np.searchsorted(texts.ends, np.arange(a + 1, a + 1 + len(some)), "left") - 1
-                scores += np.bincount(text, value[np.searchsorted(keys, unique)][place].astype(np.float64), n)
+            scores = texts.sums(depth, shards, lambda i: _opened(answers[i][0], "<f4"))
             ids = table.column("ids").combine_chunks().slice(own, 1).flatten()
             yield scored(ids, texts.held, tokens, known, sums, scores, [None] * n, [None] * n)
 

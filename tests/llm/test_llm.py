@@ -491,6 +491,28 @@ def test_suffix_tree_keeps_rare_contexts_of_a_large_corpus(spark):
     assert apart[6] > 0.9 and apart[14] > 0.9  # y or k by what is six symbols back
 
 
+@pytest.mark.parametrize("letters", ["ab ", "abc xyzß日本\n\0\x01", " ".join(map(chr, range(1, 2500)))])
+def test_chunks_sort_grams_with_their_texts(letters):
+    """Counts and sums by text without argsorts, where symbols leave free bits (the first two) and where they don't."""
+    rng = random.Random(7)
+    texts = [None, "", *("".join(rng.choice(letters) for _ in range(rng.randrange(60))) for _ in range(700))]
+    held = np.array([rng.random() < 0.3 for _ in texts])
+    chunk = suffixtree.Chunk(*suffixtree.Chunk.of(texts), held)
+    naive, owner = [], []
+    for i, t in enumerate(texts):
+        plain = b" ".join((t or "").encode().lower().replace(b"\0", b"\1").split()) + b"\0"
+        padded = bytes(7) + plain
+        naive += [int.from_bytes(padded[j : j + 8], "little") for j in range(len(plain))]
+        owner += [i] * len(plain)
+    seen, learned = collections.Counter(naive), collections.Counter(k for k, i in zip(naive, owner, strict=True) if not held[i])
+    keys, n = chunk.grams(7)
+    assert keys.tolist() == sorted(seen) and n.tolist() == [learned[k] for k in sorted(seen)]
+    value = {k: rng.random() for k in seen}
+    answers = {i: np.array([value[int(k)] for k in keys[at]], "<f4") for i, at in suffixtree._dealt(keys, 7, 3)}
+    sums = np.bincount(owner, [value[k] for k in naive], len(texts))
+    assert np.allclose(chunk.sums(7, 3, answers.__getitem__), sums, atol=1e-5)
+
+
 def test_viterbi_shortcut_equals_the_full_programme():
     rng = np.random.default_rng(4)
     model = langid.LanguageModel(("a", "b", "c"), np.zeros((16, 3), np.float32), np.ones((len(langid.SCRIPTS), 3), bool))
