@@ -7,8 +7,9 @@ words, Viterbi finds the labels of highest total score less a penalty for each s
 in a row are a span. The text's language is the one with the most letters.
 
 Most texts need no dynamic programme: with g the gain of each word's best other language over the
-text's best one, no detour pays if no run of words gains more than one switch, the least that a
-detour costs. Only other texts are solved word by word, to the same result.
+text's best one, no detour pays if no run of words gains as much as two switches, and no run at the
+text's start or end as much as one, the least that such detours cost. Only other texts are solved
+word by word, to the same result.
 
 Learning takes a sample of about ``per_language`` texts of each language (those whose hash is under
 a threshold from the language's count), so its size doesn't grow with the data; a text's language
@@ -17,7 +18,9 @@ may be unknown (null). Text that is null or has no letter gets ``und`` and score
 
 from __future__ import annotations
 
+import itertools
 import re
+from collections import defaultdict
 from dataclasses import dataclass
 
 import numpy as np
@@ -127,50 +130,60 @@ class Labeller:
 
     def __init__(self, model: LanguageModel, penalty: float = 15.0, memory: int = 300_000):
         self.model, self.penalty, self.memory = model, penalty, memory
+        self.by_sign: dict[str, int] = {}
         self.forget()
 
     def forget(self) -> None:
-        self.place: dict[str, int] = {}
+        self.place: defaultdict[str, int] = defaultdict(itertools.count().__next__)
+        self.known = 0
         self.scores = np.zeros((1024, len(self.model.languages)), np.float32)
         self.letters = np.zeros(1024, np.int64)
 
+    def script(self, word: str) -> int:
+        """script_of(word), remembered by first signs that are letters."""
+        found = self.by_sign.get(word[0])
+        if found is None:
+            found = script_of(word)
+            if _LETTER.match(word):
+                self.by_sign[word[0]] = found
+        return found
+
     def learn(self, words: list[str]) -> None:
-        """Scores of new words; those without a letter, or with none of the candidates' scripts, have the same score in all languages."""
-        base, n = len(self.place), len(words)
+        """Scores of new words, which have the next places; those without a letter, or with none of the candidates' scripts, have the same score in all languages."""
+        base, n = self.known, len(words)
         while len(self.scores) < base + n:
             self.scores, self.letters = np.concatenate([self.scores, np.zeros_like(self.scores)]), np.concatenate([self.letters, np.zeros_like(self.letters)])
         rows, counts = gram_rows(words, self.model.table.shape[0])
         got = np.add.reduceat(self.model.table[rows], np.cumsum(counts) - counts, axis=0) if n else np.zeros((0, len(self.model.languages)))
-        for i, w in enumerate(words):
-            self.place[w] = base + i
-            script = script_of(w)
-            self.letters[base + i] = 0 if script == -2 else len(w)
-            fits = self.model.allowed[script] if script >= 0 else None
+        script = np.fromiter(map(self.script, words), np.int64, n)
+        for i in np.unique(script).tolist():
+            fits = self.model.allowed[i] if i >= 0 else None
             if fits is None or not fits.any():
-                got[i] = 0
+                got[script == i] = 0
             elif not fits.all():
-                got[i] = np.where(fits, got[i], -1e4)
-        self.scores[base : base + n] = got - got.max(1, keepdims=True)
+                got[np.ix_(script == i, ~fits)] = -1e4
+        self.letters[base : base + n] = np.where(script == -2, 0, np.fromiter(map(len, words), np.int64, n))
+        self.scores[base : base + n] = got - got.max(1, keepdims=True, initial=-np.inf)
+        self.known += n
 
     def words(self, texts: list[str | None]) -> list[np.ndarray]:
         """Places of each text's words in the memory."""
-        split = [(t or "").lower().split() for t in texts]
-        new = {w for ws in split for w in ws if w not in self.place}
-        if len(self.place) + len(new) > self.memory:
+        if len(self.place) > self.memory:
             self.forget()
-            new = {w for ws in split for w in ws}
-        self.learn([w for w in new])
-        return [np.fromiter(map(self.place.__getitem__, ws), np.int64, len(ws)) for ws in split]
+        split = [(t or "").lower().split() for t in texts]
+        places = [np.fromiter(map(self.place.__getitem__, ws), np.int64, len(ws)) for ws in split]
+        self.learn([*itertools.islice(reversed(self.place), len(self.place) - self.known)][::-1])
+        return places
 
     def path(self, scores: np.ndarray) -> np.ndarray:
         """The label of each word: highest total score less the switches' penalties."""
-        total = scores.sum(0)
-        best = int(total.argmax())
+        best = int(scores.sum(0, dtype=np.float64).argmax())
         if scores.shape[1] == 1:
             return np.zeros(len(scores), np.int64)
         others = np.delete(scores, best, axis=1).max(1) - scores[:, best]
         run = np.concatenate([[0.0], np.cumsum(others, dtype=np.float64)])
-        if (run - np.minimum.accumulate(run)).max() <= self.penalty:
+        one = self.penalty * (1 - 1e-4)  # sums are rounded, and what ties is left to the programme
+        if max(run.max(), run[-1] - run.min()) < one and (run - np.minimum.accumulate(run)).max() < 2 * one:
             return np.full(len(scores), best)
         return viterbi(scores, self.penalty)
 
@@ -178,6 +191,8 @@ class Labeller:
 def viterbi(scores: np.ndarray, penalty: float) -> np.ndarray:
     """The usual dynamic programme, by word; ties to the earlier language, and to no switch."""
     n, k = scores.shape
+    if k <= 16:
+        return _few(scores, penalty)
     back = np.zeros((n, k), np.int64)
     stay = np.arange(k)
     total = scores[0].astype(np.float64)
@@ -194,6 +209,28 @@ def viterbi(scores: np.ndarray, penalty: float) -> np.ndarray:
     return out
 
 
+def _few(scores: np.ndarray, penalty: float) -> np.ndarray:
+    """The programme for few languages, in plain numbers: per word the languages that switch, and from which one."""
+    rows = scores.tolist()
+    total, moves = rows[0], [None]
+    for row in rows[1:]:
+        most = max(total)
+        switch = most - penalty
+        if min(total) >= switch:
+            moves.append(None)
+            total = [t + s for t, s in zip(total, row, strict=True)]
+        else:
+            moves.append((total.index(most), [t < switch for t in total]))
+            total = [(t if t >= switch else switch) + s for t, s in zip(total, row, strict=True)]
+    out = np.zeros(len(rows), np.int64)
+    at = total.index(max(total))
+    for i in range(len(rows) - 1, -1, -1):
+        out[i] = at
+        if moves[i] and moves[i][1][at]:
+            at = moves[i][0]
+    return out
+
+
 def label(df: DataFrame, model: LanguageModel, penalty: float = 15.0, text_col: str = "text", out_col: str = "language", spans: bool = True) -> DataFrame:
     """df with a struct column out_col: lang, score (the share of letters in spans of that language), spans (lang, first_word, n_words)."""
     ship(df.sparkSession)

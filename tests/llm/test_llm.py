@@ -526,6 +526,35 @@ def test_viterbi_shortcut_equals_the_full_programme():
         assert value(s, labeller.path(s)) == pytest.approx(value(s, langid.viterbi(s, 4.0)))
 
 
+def test_programme_for_few_languages_equals_the_usual_one():
+    """In plain numbers with up to 16 languages, over arrays beyond; more columns that never win change nothing."""
+    rng = np.random.default_rng(5)
+    for _ in range(300):
+        s = -(rng.random((rng.integers(1, 40), rng.integers(2, 6))) * rng.choice([1, 5, 20])).astype(np.float32)
+        for j in range(0, len(s), 8):
+            s[j : j + 8, rng.integers(s.shape[1])] = 0
+        many = np.concatenate([s, np.full((len(s), 20), -1e4, np.float32)], axis=1)
+        assert (langid._few(s, 4.0) == langid.viterbi(many, 4.0)).all()
+
+
+def test_words_are_scored_together():
+    """Scripts by first letters; places by first sight, beyond the memory too; without languages all is unknown."""
+    rng = np.random.default_rng(6)
+    allowed = np.zeros((len(langid.SCRIPTS), 2), bool)
+    allowed[0], allowed[2, 1] = True, True
+    model = langid.LanguageModel(("a", "b"), rng.random((64, 2), np.float32), allowed)
+    labeller = langid.Labeller(model, memory=3)
+    for texts in (["ab слово 12", None, "Ab é ab", "1a λόγος"], ["x y z w"], ["ab 日本 12"]):
+        for t, at in zip(texts, labeller.words(texts), strict=True):
+            for w, scores, letters in zip((t or "").lower().split(), labeller.scores[at], labeller.letters[at], strict=True):
+                rows, _ = langid.gram_rows([w], 64)
+                script = langid.script_of(w)
+                want = {0: model.table[rows].sum(0), 2: np.array([-1e4, model.table[rows].sum(0)[1]])}.get(script, np.zeros(2))
+                assert np.allclose(scores, want - want.max(), atol=1e-2 if script == 2 else 1e-5) and letters == (0 if script == -2 else len(w))
+    nothing = langid.Labeller(langid.LanguageModel((), np.zeros((64, 0), np.float32), np.zeros((len(langid.SCRIPTS), 0), bool)))
+    assert [len(x) for x in nothing.words(["a b", None])] == [2, 0]
+
+
 def test_languages_held_out_and_mixed(spark, empty):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     held = F.crc32(F.col("doc_id").cast("string")) % 3 == 1
