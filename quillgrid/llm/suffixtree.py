@@ -17,7 +17,9 @@ log10 probability of all its symbols, each by its longest state.
    log10 probabilities (32-bit floats) and its words with their training counts.
 4. A chunk's texts meet the answers and are scored.
 
-So each chunk's distinct grams are shuffled once, and their answers once. A shard holds its summed arcs and
+So each chunk's distinct grams are shuffled once, and their answers once. A chunk's grams are made and
+sorted in ranges by their latest symbol, so besides its bytes (thrice) and what is distinct a worker holds
+one range: 2 million grams and those of one symbol. A shard holds its summed arcs and
 the packed requests for its contexts in memory; its size is fixed by ``tree_bytes``, but the requests for
 one latest TOP symbols all go to one shard.
 
@@ -50,8 +52,8 @@ REACH = 7
 TOP = 3
 _SYMBOLS = bytes([1, *(b + 32 if 65 <= b <= 90 else b for b in range(1, 256))])
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
-#: Symbols at which the ranges of grams begin that are summed apart.
-_CUTS = np.array([32, 33, 97, 101, 105, 110, 114, 116], np.uint64)
+#: How many grams a range holds that is sorted at once, besides those of its last symbol; and of how many symbols working arrays are made.
+_RANGE, _STEP = 1 << 21, 1 << 20
 _END_WORD = np.uint64(0xE5D0E5D0E5D0E5D1)
 
 
@@ -86,17 +88,32 @@ def _summed(keys: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return keys[edge], np.add.reduceat(n, edge) if len(edge) else n[:0]
 
 
+def _merged(pieces: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    """_summed() of all pieces, which leave the list as soon as they are copied."""
+    keys, n = np.concatenate([k for k, _ in pieces]), np.concatenate([n for _, n in pieces])
+    pieces.clear()
+    order = np.argsort(keys, kind="stable")
+    n = n[order]
+    del order
+    keys.sort()
+    edge = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
+    return keys[edge], np.add.reduceat(n, edge) if len(edge) else n[:0]
+
+
 def _distinct(keys: np.ndarray) -> np.ndarray:
-    keys = np.sort(keys)
+    return _firsts(np.sort(keys))
+
+
+def _firsts(keys: np.ndarray) -> np.ndarray:
+    """Distinct integers of an ascending array."""
     return keys[np.concatenate([[True], keys[1:] != keys[:-1]])] if len(keys) else keys
 
 
 def _counted(keys: np.ndarray, others: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct integers of both, ascending, and how often each is among the first."""
-    keys = np.sort(keys)
+    """Distinct integers of two ascending arrays, ascending, and how often each is among the first."""
     edge = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
     n, keys = np.diff(np.append(edge, len(keys))), keys[edge]
-    all_ = _distinct(np.concatenate([keys, others]))
+    all_ = _distinct(np.concatenate([keys, _firsts(others)]))
     out = np.zeros(len(all_), np.int64)
     out[np.searchsorted(all_, keys)] = n
     return all_, out
@@ -110,13 +127,23 @@ def _lower(keys: np.ndarray, n: np.ndarray, steps: int) -> list[tuple[np.ndarray
     return out
 
 
-def _dealt(keys: np.ndarray, depth: int, shards: int) -> Iterator[tuple[int, np.ndarray]]:
-    """Shards and the places of their keys, by the latest TOP symbols of the context, so a shard knows all next symbols of its longer contexts."""
-    yield from _by_latest(keys >> np.uint64(8 * (depth - TOP)) & np.uint64((1 << 8 * TOP) - 1), shards)
-
+def _dealt(keys: np.ndarray, depth: int, shards: int, symbol: np.ndarray | None = None) -> Iterator[tuple[int, np.ndarray]]:
+    """Shards and the places of their keys, by the latest TOP symbols of the context, so a shard knows all next symbols of its longer contexts.
 
-def _by_latest(latest: np.ndarray, shards: int) -> Iterator[tuple[int, np.ndarray]]:
-    yield from _grouped((mix64(latest) % np.uint64(shards)).astype(np.int64))
+    Ascending keys of one next symbol and latest TOP symbols are neighbours, so runs of them are dealt. symbol: symbols by their numbers, if keys have these.
+    """
+    down, starts = np.uint64(8 * (depth - TOP)), [np.zeros(min(1, len(keys)), np.int64)]
+    for a in range(1, len(keys), _STEP):
+        some = keys[a - 1 : a + _STEP] >> down
+        starts.append(np.flatnonzero(some[1:] != some[:-1]) + a)
+    starts = np.concatenate(starts)
+    latest = keys[starts] >> down & np.uint64((1 << 8 * TOP) - 1)
+    if symbol is not None:
+        latest = sum(symbol[latest >> np.uint64(8 * d) & np.uint64(255)] << np.uint64(8 * d) for d in range(TOP))
+    sizes = np.diff(np.append(starts, len(keys)))
+    for i, own in _grouped((mix64(latest) % np.uint64(shards)).astype(np.int64)):
+        ends = np.cumsum(sizes[own])
+        yield i, np.arange(ends[-1]) + np.repeat(starts[own] - ends + sizes[own], sizes[own])
 
 
 def _grouped(shard: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
@@ -210,14 +237,66 @@ def gram_blocks(s: np.ndarray, depth: int, step: int = 1 << 20, bits: int = 8, c
         yield a, grams(s[a - back : b + 1], depth, bits)[back:]
 
 
+def _tally(x: np.ndarray) -> np.ndarray:
+    """How often each byte occurs, without an array of wider numbers for all."""
+    return sum((np.bincount(x[a : a + _STEP], minlength=256) for a in range(0, len(x), _STEP)), np.zeros(256, np.int64))
+
+
+def _mapped(table: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Bytes by a table of bytes."""
+    out = np.empty(len(x), np.uint8)
+    for a in range(0, len(x), _STEP):
+        out[a : a + _STEP] = table[x[a : a + _STEP]]
+    return out
+
+
+def _windows(s: np.ndarray, a: int, places: np.ndarray, depth: int) -> np.ndarray:
+    """grams(s, depth)[a + places], where places are fewer than _STEP, read from the text as integers of eight symbols."""
+    block = np.concatenate([np.zeros(max(0, REACH - 1 - a), np.uint8), s[max(0, a - REACH + 1) : a + _STEP + 1]])
+    keys = np.ndarray(len(block) - REACH, "<u8", block, strides=(1,))[places]
+    odd = np.flatnonzero(keys - np.uint64(0x0101010101010101) & ~keys & np.uint64(0x8080808080808080))  # those that hold an end mark
+    some = keys[odd]
+    for j in range(1, REACH + 1):
+        ended = some >> np.uint64(8 * (REACH - j)) & np.uint64(255) == 0
+        some[ended] &= np.uint64((1 << 64) - (1 << 8 * (REACH + 1 - j)))
+    keys[odd] = some
+    keys >>= np.uint64(8 * (REACH - depth))
+    return keys
+
+
+def gram_ranges(s: np.ndarray, depth: int, kind: np.ndarray | None = None) -> Iterator[list[np.ndarray]]:
+    """grams(s, depth) in ranges by their latest symbol, each sorted; apart for both kinds (booleans), if these are given. Only one range is held at a time."""
+    kinds, counts = 1 + (kind is not None), _tally(s[1:])
+    of = (np.cumsum(counts) - counts) // max(_RANGE, len(s) >> 6) * kinds  # 66 ranges at most
+    own = _mapped(of.astype(np.uint8), s[1:])
+    if kind is not None:
+        own += kind.view(np.uint8)
+    sizes = _tally(own)
+    for r in np.unique(of[counts > 0]).tolist():
+        out = []
+        for k in range(r, r + kinds):
+            keys, n = np.empty(sizes[k], np.uint64), 0
+            for a in range(0, len(own) if sizes[k] else 0, _STEP):
+                places = np.flatnonzero(own[a : a + _STEP] == k)
+                keys[n : n + len(places)] = _windows(s, a, places, depth)
+                n += len(places)
+            keys.sort()
+            out.append(keys)
+        yield out
+
+
 class Chunk:
-    """Some texts: their symbols, where the end marks are, and which texts are held out."""
+    """Some texts: their bytes, where the end marks are, and which texts are held out."""
 
     def __init__(self, body: bytes, ends: np.ndarray, held: np.ndarray):
-        raw = np.frombuffer(body, np.uint8)
-        self.raw, self.ends, self.held = raw, ends, held
-        self.symbols = np.maximum(raw, 1)
-        self.symbols[ends] = 0
+        self.body, self.raw, self.ends, self.held = body, np.frombuffer(body, np.uint8), ends, held
+
+    @property
+    def symbols(self) -> np.ndarray:
+        """A new array of them."""
+        out = np.maximum(self.raw, 1)
+        out[self.ends] = 0
+        return out
 
     @staticmethod
     def of(texts: list[str | None]) -> tuple[bytes, np.ndarray]:
@@ -227,40 +306,31 @@ class Chunk:
 
     def text(self, a: int, n: int) -> np.ndarray:
         """The texts of the n symbols after the one at a."""
-        return np.cumsum(self.symbols[a : a + n] == 0) + (np.searchsorted(self.ends, a) - 1)
+        first, last = np.searchsorted(self.ends, [a, a + n])
+        steps = np.zeros(n, np.int64)
+        steps[self.ends[first:last] - a] = 1
+        steps[:1] += first - 1
+        return np.cumsum(steps)
 
     def grams(self, depth: int) -> tuple[np.ndarray, np.ndarray]:
-        """Distinct grams, ascending, and how often they occur in training texts. Ranges of them are sorted apart, which bounds the working memory."""
-        cuts = _CUTS << np.uint64(8 * depth)
-        ranges: list[list[list]] = [[[np.zeros(0, np.uint64)], [np.zeros(0, np.uint64)]] for _ in range(len(cuts) + 1)]
-        for a, keys in gram_blocks(self.symbols, depth):
-            learns = ~self.held[self.text(a, len(keys))]
-            for kind, some in enumerate((np.sort(keys[learns]), _distinct(keys[~learns]))):
-                at = [0, *np.searchsorted(some, cuts).tolist(), len(some)]
-                for own, a_, b_ in zip(ranges, at[:-1], at[1:], strict=True):
-                    own[kind].append(some[a_:b_].copy())
-        found = []
-        for own in ranges:
-            keys, n = _counted(*map(np.concatenate, own))
-            own.clear()
-            found.append((keys, n.astype(np.uint32)))
-        return np.concatenate([k for k, _ in found]), np.concatenate([n for _, n in found])
-
-    def coded(self, depth: int) -> tuple[np.ndarray, np.ndarray, int]:
-        """Symbols numbered in order, the symbols by number, and the bits of a number."""
-        there = np.bincount(self.symbols, minlength=256) > 0
+        """Distinct grams, ascending, and how often they occur in training texts."""
+        keys, n = zip(*self.gram_counts(depth), strict=True)
+        return np.concatenate(keys), np.concatenate(n)
+
+    def gram_counts(self, depth: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """grams() in ranges."""
+        for learned, others in gram_ranges(self.symbols, depth, np.repeat(self.held, np.diff(self.ends))):
+            keys, n = _counted(learned, others)
+            yield keys, n.astype(np.uint32)
+
+    def coded(self) -> tuple[np.ndarray, np.ndarray, int]:
+        """Symbols numbered in order, the symbols by number (256 places), and the bits of a number."""
+        codes = self.symbols
+        there = _tally(codes) > 0
         there[0] = True
-        bits = max(1, int(there.sum() - 1).bit_length())
-        return (np.cumsum(there) - 1).astype(np.uint8)[self.symbols], np.flatnonzero(there).astype(np.uint64), bits
-
-    def distinct(self, depth: int, coded: np.ndarray | None = None, bits: int = 8) -> np.ndarray:
-        """Distinct grams, ascending, of the symbols or their numbers."""
-        found: list = []
-        for _, keys in gram_blocks(self.symbols if coded is None else coded, depth, bits=bits):
-            found.append(_distinct(keys))
-            if sum(map(len, found[1:])) > 2_500_000:
-                found = [_distinct(np.concatenate(found))]
-        return _distinct(np.concatenate(found))
+        symbol = np.zeros(256, np.uint64)
+        symbol[: there.sum()] = np.flatnonzero(there)
+        return _mapped((np.cumsum(there) - 1).astype(np.uint8), codes), symbol, max(1, int(there.sum() - 1).bit_length())
 
     def sums(self, depth: int, shards: int, answers) -> np.ndarray:
         """By text, the sum of its symbols' values; answers(shard): those of its distinct grams, ascending.
@@ -268,15 +338,17 @@ class Chunk:
         A block's grams and the numbers of their texts, in the bits that grams leave free, are sorted
         together. Where symbols are too many for that, grams are sorted by their places.
         """
-        codes, symbol, bits = self.coded(depth)
-        keys = self.distinct(depth, codes, bits)
-        latest = np.zeros(len(keys), np.uint64)
-        for d in range(TOP):
-            latest |= symbol[keys >> np.uint64(bits * (depth - 1 - d)) & np.uint64((1 << bits) - 1)] << np.uint64(8 * (TOP - 1 - d))
+        codes, symbol, bits = self.coded()
+        keys = np.concatenate([_firsts(some) for (some,) in gram_ranges(codes, depth)])
         value = np.empty(len(keys), np.float32)
-        for i, at in _by_latest(latest, shards):
+        for i, at in _dealt(keys, depth, shards, symbol):
             value[at] = answers(i)
-        del latest
+        if bits < 8:
+            for a in range(0, len(keys), _STEP):
+                wide, some = keys[a : a + _STEP], np.zeros(len(keys[a : a + _STEP]), np.uint64)
+                for d in range(depth + 1):
+                    some |= (wide >> np.uint64(8 * d) & np.uint64(255)) << np.uint64(bits * d)
+                wide[:] = some
         n, free = len(self.held), 64 - bits * (depth + 1)
         out = np.zeros(n)
         if free < 6:
@@ -284,7 +356,7 @@ class Chunk:
                 unique, place = np.unique(some, return_inverse=True)
                 out += np.bincount(self.text(a, len(some)), value[np.searchsorted(keys, unique)][place].astype(np.float64), n)
             return out
-        cuts = np.unique([*range(0, len(codes) - 1, 1 << 20), *self.ends[:-1][:: 1 << min(free, 20)].tolist(), len(codes) - 1]).tolist()
+        cuts = np.unique([*range(0, len(codes) - 1, _STEP), *self.ends[:-1][:: 1 << min(free, 20)].tolist(), len(codes) - 1]).tolist()
         for a, some in gram_blocks(codes, depth, bits=bits, cuts=cuts):
             text = self.text(a, len(some))
             some = some << np.uint64(free) | (text - text[0]).astype(np.uint64)
@@ -296,21 +368,24 @@ class Chunk:
             out[text[0] : text[0] + len(sums)] += sums
         return out
 
-    def words(self, step: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
-        """Hashes of all tokens, ends included; and the text of each."""
-        gaps = self.raw == 32
-        gaps[self.ends] = True
-        gaps = np.flatnonzero(gaps)
-        cuts = np.unique(gaps[np.minimum(np.searchsorted(gaps, np.arange(0, len(self.raw) + step, step)), len(gaps) - 1)])
-        n = len(self.held)
-        words, owner = [np.full(n, _END_WORD)], [np.arange(n)]
-        for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-            own = gaps[slice(*np.searchsorted(gaps, [a, b + 1]))] - a
-            starts, ends = own[:-1] + 1, own[1:]
+    def words(self, step: int = 1 << 19) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Hashes of all tokens, ends first, and the text of each, in blocks of about ``step`` bytes; texts ascend in a block."""
+        n, a = len(self.held), 0
+        yield np.full(n, _END_WORD), np.arange(n, dtype=np.int32)
+        while a < len(self.raw) - 1:
+            first = np.searchsorted(self.ends, a)
+            last = np.searchsorted(self.ends, min(a + step, len(self.raw) - 1))
+            b = int(self.ends[last])
+            if (blank := self.body.find(b" ", a + step, b)) >= 0:
+                b = blank
+            gaps = self.raw[a : b + 1] == 32
+            gaps[self.ends[first : last + 1][self.ends[first : last + 1] <= b] - a] = True
+            gaps = np.flatnonzero(gaps)
+            starts, ends = gaps[:-1] + 1, gaps[1:]
             full = starts < ends
-            words.append(span_hashes(self.raw[a : b + 1], starts[full], ends[full]))
-            owner.append(np.searchsorted(self.ends, starts[full] + a, "left") - 1)
-        return np.concatenate(words), np.concatenate(owner)
+            starts, ends = starts[full], ends[full]
+            yield span_hashes(self.raw[a : b + 1], starts, ends), (np.searchsorted(self.ends, starts + a, "left") - 1).astype(np.int32)
+            a = b
 
 
 def chunks_of(docs: DataFrame, held_out: Column, chunk_bytes: int, id_col: str | None, text_col: str) -> DataFrame:
@@ -343,6 +418,13 @@ def chunks_of(docs: DataFrame, held_out: Column, chunk_bytes: int, id_col: str |
     return materialize(texts.mapInArrow(run, f"chunk long, ids array<{kind.simpleString()}>, held binary, ends binary, body binary"))
 
 
+def _rows(batches, *columns: str) -> Iterator[tuple]:
+    """Rows of batches, one at a time."""
+    for batch in batches:
+        for i in range(batch.num_rows):
+            yield tuple(batch.column(c)[i].as_py() for c in columns)
+
+
 def _chunk(held: bytes, ends: bytes, body: bytes) -> Chunk:
     return Chunk(zstandard.ZstdDecompressor().decompress(body), _opened(ends, "<i8"), np.frombuffer(held, np.uint8) > 0)
 
@@ -352,13 +434,12 @@ def top_tree(cut: DataFrame, least: int, divergence: float, depth: int) -> Suffi
 
     def count(batches):
         found: list = []
-        for batch in batches:
-            for held, ends, body in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                chunk = _chunk(held, ends, body)
-                learns = ~chunk.held
-                for a, keys in gram_blocks(chunk.symbols, TOP - 1):
-                    found.append(np.unique(keys[learns[chunk.text(a, len(keys))]].astype(np.uint32), return_counts=True))
-                found = [_summed(*map(np.concatenate, zip(*found, strict=True)))]
+        for held, ends, body in _rows(batches, "held", "ends", "body"):
+            chunk = _chunk(held, ends, body)
+            learns = ~chunk.held
+            for a, keys in gram_blocks(chunk.symbols, TOP - 1):
+                found.append(np.unique(keys[learns[chunk.text(a, len(keys))]].astype(np.uint32), return_counts=True))
+            found = [_merged(found)]
         if found:
             keys, n = found[0]
             for part, at in _grouped((keys >> np.uint32(8 * (TOP - 2)) & np.uint32(255)).astype(np.int64)):
@@ -384,9 +465,9 @@ def _counts(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
         held.append((keys[n > 0], n[n > 0]))
         size += len(held[-1][0])
         if size > 4_000_000:
-            held = [_summed(*map(np.concatenate, zip(*held, strict=True)))]
+            held = [_merged(held)]
             size = len(held[0][0]) // 2
-    return _summed(*map(np.concatenate, zip(*held, strict=True)))
+    return _merged(held)
 
 
 def _longer(keys: np.ndarray, n: np.ndarray, depth: int, least: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -401,24 +482,41 @@ def _longer(keys: np.ndarray, n: np.ndarray, depth: int, least: int) -> list[tup
     return out
 
 
+def _word_counts(texts: Chunk) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct words, ascending, and how often they occur in training texts."""
+    found, size = [(np.zeros(0, np.uint64), np.zeros(0, np.int64))], 0
+    for words, owner in texts.words():
+        held = texts.held[owner]
+        found.append(_counted(np.sort(words[~held]), np.sort(words[held])))
+        size += len(found[-1][0])
+        if size > _RANGE:
+            found = [_merged(found)]
+            size = len(found[0][0]) // 2
+    return _merged(found)
+
+
 def requests(cut: DataFrame, depth: int, shards: int) -> DataFrame:
     """shard, chunk, keys, n, words, word_n: each chunk's distinct grams and words with their counts in its training texts, dealt to shards and sorted."""
 
     def ask(batches):
         release()
-        for batch in batches:
-            for chunk, held, ends, body in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                texts = _chunk(held, ends, body)
-                keys, n = texts.grams(depth)
-                words, owner = texts.words()
-                learns = ~texts.held[owner]
-                words, word_n = _counted(words[learns], words[~learns])
-                word_n = word_n.astype("<u4")
-                rows = {i: [_packed(keys[at]), _pressed(n[at].astype("<u4")), b"", b""] for i, at in _dealt(keys, depth, shards)}
-                for i, at in _grouped((words % np.uint64(shards)).astype(np.int64)):
-                    rows.setdefault(i, [b"", b"", b"", b""])[2:] = [_packed(words[at]), _pressed(word_n[at])]
-                cols = list(zip(*rows.values(), strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(list(rows), pa.int32()), pa.array([chunk] * len(rows), pa.int64()), *(pa.array(c, pa.binary()) for c in cols)], names=["shard", "chunk", "keys", "n", "words", "word_n"])
+        for chunk, held, ends, body in _rows(batches, "chunk", "held", "ends", "body"):
+            texts = _chunk(held, ends, body)
+            dealt: dict[int, list] = {}
+            for keys, n in texts.gram_counts(depth):  # ranges ascend, so what a shard gets of them in turn does, too
+                for i, at in _dealt(keys, depth, shards):
+                    dealt.setdefault(i, []).append((keys[at], n[at]))
+            rows = {}
+            for i in list(dealt):
+                keys, n = map(np.concatenate, zip(*dealt.pop(i), strict=True))
+                rows[i] = [_packed(keys), _pressed(n.astype("<u4")), b"", b""]
+            release()
+            words, word_n = _word_counts(texts)
+            del texts
+            for i, at in _grouped((words % np.uint64(shards)).astype(np.int64)):
+                rows.setdefault(i, [b"", b"", b"", b""])[2:] = [_packed(words[at]), _pressed(word_n[at].astype("<u4"))]
+            cols = list(zip(*rows.values(), strict=True))
+            yield pa.RecordBatch.from_arrays([pa.array(list(rows), pa.int32()), pa.array([chunk] * len(rows), pa.int64()), *(pa.array(c, pa.binary()) for c in cols)], names=["shard", "chunk", "keys", "n", "words", "word_n"])
 
     asked = cut.select("chunk", "held", "ends", "body").mapInArrow(ask, "shard int, chunk long, keys binary, n binary, words binary, word_n binary")
     return asked.repartition(shards, "shard").sortWithinPartitions("shard")
@@ -477,17 +575,25 @@ def score(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: s
                 continue
             own = int(np.flatnonzero(table.column("body").is_valid().to_numpy())[0])
             texts = _chunk(*(table.column(c)[own].as_py() for c in ("held", "ends", "body")))
-            answers = {i: (p, c) for i, p, c in zip(*(table.column(c).to_pylist() for c in ("shard", "p", "counts")), strict=True) if i is not None}
-            words, owner = texts.words()
-            unique, place = np.unique(words, return_inverse=True)
+            answers = {i: row for row, i in enumerate(table.column("shard").to_pylist()) if i is not None}
+            blocks = list(texts.words())
+            unique = _distinct(np.concatenate([_distinct(words) for words, _ in blocks]))
             count = np.zeros(len(unique), np.int64)
             for i, at in _grouped((unique % np.uint64(shards)).astype(np.int64)):
-                count[at] = _opened(answers[i][1], "<i8")
-            n = len(texts.held)
-            c = count[place]
-            sums, known, tokens = np.bincount(owner, np.log10(c + 0.1), n), np.bincount(owner[c > 0], minlength=n), np.bincount(owner, minlength=n)
-            del words, owner, unique, place, c, count
-            scores = texts.sums(depth, shards, lambda i: _opened(answers[i][0], "<f4"))
+                count[at] = _opened(table.column("counts")[answers[i]].as_py(), "<i8")
+            sums, known, tokens = np.zeros(n := len(texts.held)), np.zeros(n, np.int64), np.zeros(n, np.int64)
+            for words, owner in blocks:
+                if len(words):
+                    some, place = np.unique(words, return_inverse=True)
+                    c = count[np.searchsorted(unique, some)]
+                    first, owner = owner[0], owner - owner[0]
+                    span = slice(first, first + owner[-1] + 1)
+                    sums[span] += np.bincount(owner, np.log10(c + 0.1)[place])
+                    known[span] += np.bincount(owner[(c > 0)[place]], minlength=owner[-1] + 1)
+                    tokens[span] += np.bincount(owner)
+            del blocks, unique, count
+            release()
+            scores = texts.sums(depth, shards, lambda i: _opened(table.column("p")[answers[i]].as_py(), "<f4"))
             ids = table.column("ids").combine_chunks().slice(own, 1).flatten()
             yield scored(ids, texts.held, tokens, known, sums, scores, [None] * n, [None] * n)
 

@@ -7,6 +7,7 @@ import hashlib
 import math
 import random
 import re
+import tracemalloc
 import zlib
 
 import numpy as np
@@ -513,6 +514,46 @@ def test_chunks_sort_grams_with_their_texts(letters):
     assert np.allclose(chunk.sums(7, 3, answers.__getitem__), sums, atol=1e-5)
 
 
+def test_chunks_hold_one_range_of_grams_at_a_time():
+    """All grams of a chunk take eight times its bytes, all of its symbols as 64-bit numbers, too."""
+    rng = np.random.default_rng(9)
+    words = ["".join(rng.choice(list("abcdefghijklmnop"), 6)) for _ in range(200)]
+    texts = [" ".join(rng.choice(words, 300_000))] * 6
+    chunk = suffixtree.Chunk(*suffixtree.Chunk.of(texts), np.array([False] * 5 + [True]))
+    sizes = [len(t) + 1 for t in texts]
+    tracemalloc.start()
+    try:
+        keys, n = chunk.grams(7)
+        most = [tracemalloc.get_traced_memory()[1]]
+        answers = {i: np.ones(len(at), "<f4") for i, at in suffixtree._dealt(keys, 7, 3)}
+        tracemalloc.reset_peak()
+        sums = chunk.sums(7, 3, answers.__getitem__)
+        most.append(tracemalloc.get_traced_memory()[1])
+    finally:
+        tracemalloc.stop()
+    assert n.sum() == sum(sizes[:5]) and sums.tolist() == sizes
+    assert max(most) < 8 * sum(sizes), most
+
+
+def test_grams_in_ranges_and_words_in_blocks_equal_those_at_once(monkeypatch):
+    rng = random.Random(10)
+    texts = [None, "", "x" * 300, *("".join(rng.choice("abc xyzß日本\0\x01") for _ in range(rng.randrange(90))) for _ in range(80)), ""]
+    chunk = suffixtree.Chunk(*suffixtree.Chunk.of(texts), np.array([rng.random() < 0.3 for _ in texts]))
+    kind = np.repeat(chunk.held, np.diff(chunk.ends))
+    whole = [np.concatenate(x).tolist() for x in zip(*chunk.words(1 << 30), strict=True)]
+    assert whole[1].count(0) == 1 and len(set(whole[0])) > 100
+    for step in (60, 700):
+        assert [np.concatenate(x).tolist() for x in zip(*chunk.words(step // 50), strict=True)] == whole
+        monkeypatch.setattr(suffixtree, "_STEP", step)
+        monkeypatch.setattr(suffixtree, "_RANGE", step)
+        for depth in (3, 5, 7):
+            all_ = suffixtree.grams(chunk.symbols, depth)
+            learned, others = map(np.concatenate, zip(*suffixtree.gram_ranges(chunk.symbols, depth, kind), strict=True))
+            assert learned.tolist() == sorted(all_[~kind].tolist()) and others.tolist() == sorted(all_[kind].tolist())
+        dealt = dict(suffixtree._dealt(learned, 7, 5))
+        assert np.array_equal(np.sort(np.concatenate(list(dealt.values()))), np.arange(len(learned)))
+
+
 def test_viterbi_shortcut_equals_the_full_programme():
     rng = np.random.default_rng(4)
     model = langid.LanguageModel(("a", "b", "c"), np.zeros((16, 3), np.float32), np.ones((len(langid.SCRIPTS), 3), bool))
